@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from wavegrid.llm.exact_dedup import exact_dedup
+from wavegrid.llm.jaccard_join import jaccard_components
 from wavegrid.llm.packing import pack_documents
 from wavegrid.llm.shard import shard_by_bytes
 from wavegrid.llm.substring_dedup import substring_dedup
@@ -35,6 +36,10 @@ def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "n_words", "n_removed", F.sha2("kept_text", 256).alias("kept_sha256"))
 
 
+def op8_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_components(table(spark, sf_dir, "documents"), size=3, keep_per_100=90)
+
+
 def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = pack_documents(table(spark, sf_dir, "documents"), public_path("byte_bpe_50k.json"))
     return out.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
@@ -46,7 +51,7 @@ def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op4_exact_dedup, op7_substring_dedup, op9_packing, op10_token_files)}
+    return {f.__name__: f for f in (op1_sharding, op4_exact_dedup, op7_substring_dedup, op8_jaccard_join, op9_packing, op10_token_files)}
 
 
 OP4_SQL = """
