@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from wavegrid.llm.embedding_dedup import embedding_links
 from wavegrid.llm.exact_dedup import exact_dedup
 from wavegrid.llm.jaccard_join import jaccard_components
 from wavegrid.llm.packing import pack_documents
@@ -26,6 +27,10 @@ def op1_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "size", crc.alias("text_crc32"), "law", "shard", "slot", "grown_shard")
 
 
+def op2_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_links(table(spark, sf_dir, "embeddings"), threshold=0.93)
+
+
 def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = exact_dedup(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return out.select("doc_id", "keep_id", "group_size", "kept", "text_sha256")
@@ -51,7 +56,7 @@ def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op4_exact_dedup, op7_substring_dedup, op8_jaccard_join, op9_packing, op10_token_files)}
+    return {f.__name__: f for f in (op1_sharding, op2_embedding_dedup, op4_exact_dedup, op7_substring_dedup, op8_jaccard_join, op9_packing, op10_token_files)}
 
 
 OP4_SQL = """
