@@ -11,6 +11,7 @@ from wavegrid.llm.embedding_dedup import embedding_links
 from wavegrid.llm.exact_dedup import exact_dedup
 from wavegrid.llm.jaccard_join import jaccard_components
 from wavegrid.llm.packing import pack_documents
+from wavegrid.llm.quality import fit_quality, score_quality
 from wavegrid.llm.shard import shard_by_bytes
 from wavegrid.llm.substring_dedup import substring_dedup
 from wavegrid.llm.token_files import read_token_files, write_token_files
@@ -31,6 +32,13 @@ def op2_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embedding_links(table(spark, sf_dir, "embeddings"), threshold=0.93)
 
 
+def op3_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    model = fit_quality(docs, table(spark, sf_dir, "labels"))
+    held_out = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 == 2
+    return score_quality(docs, model).select("doc_id", held_out.alias("held_out"), "score", "predicted")
+
+
 def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = exact_dedup(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return out.select("doc_id", "keep_id", "group_size", "kept", "text_sha256")
@@ -56,7 +64,7 @@ def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op2_embedding_dedup, op4_exact_dedup, op7_substring_dedup, op8_jaccard_join, op9_packing, op10_token_files)}
+    return {f.__name__: f for f in (op1_sharding, op2_embedding_dedup, op3_quality, op4_exact_dedup, op7_substring_dedup, op8_jaccard_join, op9_packing, op10_token_files)}
 
 
 OP4_SQL = """
