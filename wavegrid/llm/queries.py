@@ -9,8 +9,10 @@ from pyspark.sql import functions as F
 
 from wavegrid.llm.embedding_dedup import embedding_links
 from wavegrid.llm.exact_dedup import exact_dedup
+from wavegrid.llm.html_text import extract_text
 from wavegrid.llm.jaccard_join import jaccard_components
 from wavegrid.llm.packing import pack_documents
+from wavegrid.llm.pieces import decode_pieces, encode_nbest
 from wavegrid.llm.quality import fit_quality, score_quality
 from wavegrid.llm.shard import shard_by_bytes
 from wavegrid.llm.substring_dedup import substring_dedup
@@ -44,6 +46,17 @@ def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "keep_id", "group_size", "kept", "text_sha256")
 
 
+def op5_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The two best segmentations of every document, each decoded again."""
+    model = public_path("piece_bpe_32k.model")
+    out = decode_pieces(encode_nbest(table(spark, sf_dir, "documents"), model, n=2), model)
+    return out.select("doc_id", "rank", "score", "n_pieces", F.crc32("ids").alias("ids_crc32"), F.crc32(F.col("decoded_text").cast("binary")).alias("text_crc32"))
+
+
+def op6_html(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return extract_text(table(spark, sf_dir, "pages").select("page_id", "html"))
+
+
 def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = substring_dedup(table(spark, sf_dir, "documents"), window=20)
     return out.select("doc_id", "n_words", "n_removed", F.sha2("kept_text", 256).alias("kept_sha256"))
@@ -64,7 +77,7 @@ def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_sharding, op2_embedding_dedup, op3_quality, op4_exact_dedup, op7_substring_dedup, op8_jaccard_join, op9_packing, op10_token_files)}
+    return {f.__name__: f for f in (op1_sharding, op2_embedding_dedup, op3_quality, op4_exact_dedup, op5_pieces, op6_html, op7_substring_dedup, op8_jaccard_join, op9_packing, op10_token_files)}
 
 
 OP4_SQL = """
