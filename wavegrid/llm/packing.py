@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 
 from wavegrid.llm.tokens import encode_in_parts
 
-POOL = 2048
+POOL = 512
 
 
 class Pool:

@@ -18,6 +18,7 @@ EDGE = re.compile(r"(?<=\S)[ \n](?=\S)")
 #: White space other than space and line feed; a text that holds any is cut with more care.
 ODD_ASCII = "\t\v\f\r\x1c\x1d\x1e\x1f\0"
 ODD_WIDE = "\x85\xa0\u1680\u2000\u2001\u2002\u2003\u2004\u2005\u2006\u2007\u2008\u2009\u200a\u2028\u2029\u202f\u205f\u3000"
+MARKS = (".", ",", ";", ":", "!", "?")
 FIRST = "\0"  # before the key of a piece that is not preceded by a space or line feed
 
 
@@ -46,17 +47,23 @@ class PieceCache:
     The key of a piece is the piece without its leading space; a leading line feed stays; any other piece gets FIRST.
     """
 
-    def __init__(self, path: str, limit: int = 1_000_000):
+    def __init__(self, path: str, limit: int = 1_500_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.marks = sorted({t.content[:2] for t in self.tokenizer.get_added_tokens_decoder().values()})
         self.limit = limit
-        size = self.tokenizer.get_vocab_size()
-        tokens = [self.tokenizer.id_to_token(i) or "" for i in range(size)]
-        self.width = np.array([len(t.removesuffix("</w>")) for t in tokens], np.int64)  # bytes that each id stands for
-        self.keeps_space = int(self.width[self.tokenizer.encode(" a", add_special_tokens=False).ids].sum()) - 1
+        one = lambda text: self.tokenizer.pre_tokenizer.pre_tokenize_str(text)
+        self.keeps_space = any(p.startswith(one("a b")[1][0][:-1]) and len(p) > 1 for p, _ in one("a b")[1:])
+        # how the byte-level step writes each byte, read off the tokenizer itself
+        self.space, self.feed = (one("a b")[1][0][:-1], one("a\nb")[1][0]) if self.keeps_space else ("", "")
+        self.letters = {}
+        for high in (0xC2, 0xC3):
+            for low in range(0x80, 0xC0):
+                char = bytes((high, low)).decode()
+                if char.isalpha():
+                    self.letters |= dict(zip((high, low), "".join(p for p, _ in one(char)), strict=True))
         self.clear()
 
     def clear(self) -> None:
@@ -75,31 +82,44 @@ class PieceCache:
         self.start[self.pieces + 1 : more + 1] = self.used + np.cumsum(lens)
         self.used, self.pieces = need, more
 
-    def _ids(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        ids = [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
-        lens = np.fromiter(map(len, ids), np.int64, len(ids))
-        return np.fromiter(itertools.chain.from_iterable(ids), np.uint32, int(lens.sum())), lens
+    def _plain(self, key: str) -> list[str] | None:
+        """The pre-tokens of a word of Latin letters and perhaps one mark after it, as the model takes them; else None."""
+        lead = key[0]
+        word = key[1:] if lead in "\0\n" else key
+        mark = word[-1:] if word[-1:] in MARKS else ""
+        word = word[:-1] if mark else word
+        if not word.isalpha():
+            return None
+        if not word.isascii():
+            if max(word) >= "\u0100":
+                return None
+            word = (word if self.keeps_space else word.lower()).encode().decode("latin-1").translate(self.letters)
+        elif not self.keeps_space:
+            word = word.lower()
+        if self.keeps_space and lead not in "\0\n":
+            word = self.space + word
+        out = [word, mark] if mark else [word]
+        return [self.feed, *out] if self.keeps_space and lead == "\n" else out
 
     def _learn(self) -> None:
-        """Encodes the new pieces: plain ASCII words in a row (the ids' widths tell where each ends), others one by one."""
+        """Encodes the new pieces: plain words by the tokenizer's model alone, others by the whole tokenizer."""
         fresh, self.number.fresh = self.number.fresh, []
-        for a in range(0, len(fresh), 2000):
-            part = fresh[a : a + 2000]
-            row = [k for k in part if k.isascii() and k[0] not in "\0\n"]
-            flat, (total,) = self._ids([" " + " ".join(row)]) if row else (np.zeros(0, np.uint32), (0,))
-            ends = np.cumsum(np.fromiter(map(len, row), np.int64, len(row)) + self.keeps_space)
-            at = np.searchsorted(np.cumsum(self.width[flat]), ends) + 1
-            lens = np.diff(at, prepend=0)
-            if len(row) < len(part):
-                other, other_lens = self._ids([k[1:] if k[0] == FIRST else k if k[0] == "\n" else " " + k for k in part if not (k.isascii() and k[0] not in "\0\n")])
-                plain = np.fromiter((k.isascii() and k[0] not in "\0\n" for k in part), bool, len(part))
-                both = np.empty(len(part), np.int64)
-                both[plain], both[~plain] = lens, other_lens
-                own = np.repeat(plain, both)
-                merged = np.empty(len(own), np.uint32)
-                merged[own], merged[~own] = flat, other
-                flat, lens = merged, both
-            self._append(flat, lens)
+        ids: list[list[int] | None] = []
+        other: list[str] = []
+        model = self.tokenizer.model.tokenize
+        for key in fresh:
+            parts = self._plain(key)
+            if parts is None:
+                other.append(key[1:] if key[0] == FIRST else key if key[0] == "\n" else " " + key)
+                ids.append(None)
+            elif len(parts) == 1:
+                ids.append([t.id for t in model(parts[0])])
+            else:
+                ids.append([t.id for p in parts for t in model(p)])
+        rest = iter(self.tokenizer.encode_batch_fast(other, add_special_tokens=False))
+        ids = [next(rest).ids if i is None else i for i in ids]
+        lens = np.fromiter(map(len, ids), np.int64, len(ids))
+        self._append(np.fromiter(itertools.chain.from_iterable(ids), np.uint32, int(lens.sum())), lens)
 
     def _keys(self, text: str) -> list[str] | None:
         """None: the text must be encoded whole."""
