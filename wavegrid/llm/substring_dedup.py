@@ -106,7 +106,7 @@ def _anchor_rows(window: int):
                 hash_, key, place = hash_[order], key[order], place[order]
                 # repeats need no meeting: they are dealt out by their own place, so no bucket is hot
                 own = mix(key.view(np.uint64) * np.uint64(ODD_B) + place.astype(np.uint64)).view(np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(np.where(kind == REPEAT, own, hash_)), pa.array(hash_), pa.array(key), pa.array(place.astype(np.int32)), pa.array(kind)], ["b", "k", "id", "place", "kind"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.where(kind == REPEAT, own, hash_)), pa.array(hash_, mask=kind != REPEAT), pa.array(key), pa.array(place.astype(np.int32)), pa.array(kind)], ["b", "k", "id", "place", "kind"])
 
     return run
 
@@ -125,7 +125,7 @@ class WindowIndex:
     def _write_run(self, rows: DataFrame) -> str:
         name = f"anchor_run_{uuid.uuid4().hex}"
         dealt = rows.repartition(self.buckets, "b")
-        dealt.write.bucketBy(self.buckets, "b").sortBy("b").option("path", fresh_path(self.spark, "anchor-run")).format("parquet").saveAsTable(name)
+        dealt.write.bucketBy(self.buckets, "b").sortBy("b").option("compression", "zstd").option("path", fresh_path(self.spark, "anchor-run")).format("parquet").saveAsTable(name)
         return name
 
     def add(self, docs: DataFrame) -> DataFrame:
@@ -133,7 +133,7 @@ class WindowIndex:
         rows = docs.mapInArrow(_anchor_rows(self.window), "b long, k long, id long, place int, kind byte")
         name = self._write_run(rows)
         run = self.spark.table(name)
-        cols = ("k", "id", "place")
+        cols = (F.coalesce("k", "b").alias("k"), "id", "place")  # a first row's hash is its bucket key
         keys = run.where(F.col("kind") < REPEAT)
         often = keys.withColumn("n", F.expr("count(1) over (partition by b)"))
         found = run.where(F.col("kind") == REPEAT).select(*cols).unionByName(often.where((F.col("n") > 1) | (F.col("kind") == FIRST_OF_MANY)).select(*cols))
