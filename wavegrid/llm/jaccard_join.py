@@ -7,11 +7,11 @@ Distance is 1 - |A n B| / |A u B|, a metric. Two documents link when it is at mo
   everything within reach of every pivot (measured: README). The first level therefore takes single shingles as pivots: in an order of all
   shingles (not hot before hot, long before short, then by hash), a point belongs to the region of its first shingle and is
   replicated to those of its next floor(eps * n) ones; points within eps of each other must share one of these.
-* Inside a region, document pivots. A region of up to `leaf` points is joined directly. A larger one takes its least
-  point as pivot, and gets exact distances d(x, p). Points within eps of p are linked and settled. The others, U, go on, with those
-  settled points that the triangle inequality cannot rule out as their partners: if u in U is at least r from p and r <= 2 eps, the settled
-  points with d >= r - eps. That smaller region takes its next pivot, and so on. A region all of whose points are already in one
-  component is done.
+* Inside a region, document pivots. Regions with the same points are kept once. Each region takes `pivots` of its points as
+  pivots, from outside its largest component where there are such, and gets exact distances of its points to them. All links of a
+  pivot are then known, so it leaves. What is left goes on to the next round, with four times as many pivots, unless all of it is in one component; pairs
+  within a component and pairs that the triangle inequality rules out (distances to the region's first pivot that differ by more
+  than eps) are not compared. Near copies mostly become one component in the first round; small regions are done in it.
 
 Every round is a few DataFrame jobs over all regions at once; every decision is exact.
 
@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from wavegrid.llm.common import WordHasher, connected_components, durable, lookup_by_key, partitions, rolling
+from wavegrid.llm.common import WordHasher, connected_components, durable, lookup_by_key, mix, partitions, rolling
 
 NULL_ID = -(2**63)
 ODD = 0x9E3779B97F4A7C15
@@ -112,16 +112,46 @@ def _prefixes(size: int, keep_per_100: int, hot):
     return run
 
 
-def _sets(size: int):
+def _bits(ids: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """Two places of each id in a bitmap of `size` bits (a power of two)."""
+    h = mix(ids.view(np.uint64))
+    return (h & np.uint64(size - 1)).astype(np.int64), ((h >> np.uint64(32)) & np.uint64(size - 1)).astype(np.int64)
+
+
+def id_filter(ids: DataFrame, count: int, most: int = 1 << 27) -> np.ndarray:
+    """A bitmap that has every id of `ids` (column id) and few others; at most 16 MB whatever the data: past that it lets more through."""
+    size = min(most, 1 << max(16, (24 * count).bit_length()))
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingler = Shingler(size)
         for batch in batches:
-            ids, texts = batch.column(0), batch.column(1).to_pylist()
-            for a in range(0, len(texts), 500):
-                sets = [shingler(t)[0] for t in texts[a : a + 500]]
+            places = np.unique(np.concatenate(_bits(batch.column(0).to_numpy(), size)))
+            word, bit = places >> 6, np.uint64(1) << (places & 63).astype(np.uint64)
+            cut = np.flatnonzero(np.concatenate([[True], word[1:] != word[:-1]])) if len(word) else word
+            bits = np.bitwise_or.reduceat(bit, cut) if len(word) else bit
+            yield pa.RecordBatch.from_arrays([pa.array(word[cut]), pa.array(bits.view(np.int64))], ["word", "bits"])
+
+    out = np.zeros(size >> 6, np.uint64)
+    rows = ids.select("id").mapInArrow(run, "word long, bits long").groupBy("word").agg(F.bit_or("bits").alias("bits")).toPandas()
+    out[rows["word"].to_numpy(np.int64)] = rows["bits"].to_numpy(np.int64).view(np.uint64)
+    return out
+
+
+def _sets(size: int, wanted):
+    """The sets of documents that the bitmap has; others end here, so that no text is shuffled."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shingler, bitmap = Shingler(size), wanted.value
+        for batch in batches:
+            ids = batch.column(0).to_numpy()
+            places = _bits(ids, len(bitmap) << 6)
+            pick = np.flatnonzero(np.logical_and(*(((bitmap[p >> 6] >> (p & 63).astype(np.uint64)) & np.uint64(1)).astype(bool) for p in places)))
+            texts = batch.column(1)
+            for a in range(0, len(pick), 500):
+                own = pick[a : a + 500]
+                sets = [shingler(texts[i].as_py())[0] for i in own.tolist()]
                 ends = np.concatenate([[0], np.cumsum(np.fromiter(map(len, sets), np.int64, len(sets)))]).astype(np.int32)
                 flat = np.concatenate([np.zeros(0, np.uint64), *sets]).view(np.int64)
-                yield pa.RecordBatch.from_arrays([ids.slice(a, len(sets)), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))], ["id", "shingles"])
+                yield pa.RecordBatch.from_arrays([pa.array(ids[own]), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))], ["id", "shingles"])
 
     return run
 
@@ -134,7 +164,24 @@ def _distances(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return both.select("x", "y", "common", (F.size("sx") + F.size("sy") - F.col("common")).alias("union"))
 
 
-def jaccard_components(docs: DataFrame, size: int = 3, keep_per_100: int = 90, leaf: int = 8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def _distinct_regions(region: DataFrame) -> DataFrame:
+    """One region of each set of points: near copies share most of their regions, and one is enough."""
+    mark = region.groupBy("k").agg(F.count(F.lit(1)).alias("g"), F.sum(F.xxhash64("id").cast("decimal(20,0)")).alias("s"), F.bit_xor(F.xxhash64("id", F.lit(1))).alias("x"))
+    kept = durable(mark.where("g > 1").groupBy("g", "s", "x").agg(F.min("k").alias("k")).select("k", "g"), "distinct-regions")
+    return lookup_by_key(region, kept, "k", "g").where("g IS NOT NULL").drop("g")
+
+
+def _pivots(region: DataFrame, most: int) -> DataFrame:
+    """Up to `most` points of each region (k, g, pivots), first those outside its largest component: no sort holds a region."""
+    size = region.groupBy("k", "c").agg(F.count(F.lit(1)).alias("m"))
+    top = durable(size.groupBy("k").agg(F.max(F.struct("m", "c")).alias("t"), F.sum("m").alias("g")).select("k", F.col("t.c").alias("top"), "g"), "region-tops")
+    rows = lookup_by_key(region, top, "k", "g").withColumns({"late": F.col("c") == F.col("top"), "salt": F.pmod(F.xxhash64("id"), F.lit(32))})
+    some = rows.withColumn("r", F.expr("row_number() over (partition by k, salt order by late, id)")).where(F.col("r") <= most)
+    some = some.withColumn("r", F.expr("row_number() over (partition by k order by late, id)")).where(F.col("r") <= most)
+    return some.groupBy("k", "g").agg(F.array_sort(F.collect_list(F.struct("r", "id", "n", "c", "d"))).alias("pivots"))
+
+
+def jaccard_components(docs: DataFrame, size: int = 3, keep_per_100: int = 90, pivots: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: id_col, n_shingles, component_id; links at a Jaccard similarity of keep_per_100 / 100 or more."""
     spark = docs.sparkSession
     eps = 1 - keep_per_100 / 100
@@ -153,41 +200,37 @@ def jaccard_components(docs: DataFrame, size: int = 3, keep_per_100: int = 90, l
     met = dealt.withColumn("g", F.expr("count(1) over (partition by k, spread)")).where("hot OR g > 1").select("k", "node", "n")
     region = durable(met.join(classes.select("node", "rep"), "node").select("k", F.col("rep").alias("id"), "n"), "shingle-regions")
 
-    points = region.select("id").distinct()
-    sets = durable(rows.join(points, "id", "left_semi").mapInArrow(_sets(size), "id long, shingles array<long>"), "shingle-sets")
-    links, component = [], None
+    region = region.select("k", "id", "n", F.col("id").alias("c"), F.lit(None).cast("double").alias("d"))
+    component, most = None, pivots
     while True:
-        pivot = region.groupBy("k").agg(F.min(F.struct("id", "n")).alias("p"), F.count(F.lit(1)).alias("g")).where("g > 1")
-        pivot = durable(pivot.select("k", F.col("p.id").alias("p"), F.col("p.n").alias("pn"), "g"), "region-pivots")
-        placed = lookup_by_key(region, pivot, "k", "g").where("g IS NOT NULL")
-        small = placed.where(F.col("g") <= leaf).select("k", "id", "n")
-        near = lambda a, b, keep: f"least({a}, {b}) * 100 >= greatest({a}, {b}) * {keep}"  # noqa: E731  sizes alone bound the distance
-        direct = small.alias("a").join(small.alias("b"), "k").where("a.id < b.id").where(near("a.n", "b.n", keep_per_100)).select(F.col("a.id").alias("x"), F.col("b.id").alias("y"))
-        large = placed.where(F.col("g") > leaf)
-        to_pivot = large.where("id <> p").where(near("n", "pn", 2 * keep_per_100 - 100)).select(F.col("p").alias("x"), F.col("id").alias("y"))
-        found = durable(_distances(direct.unionByName(to_pivot).distinct(), sets), "pair-distances")
-        linked = found.where(F.col("common") * 100 >= F.col("union") * keep_per_100)
-        links.append(linked.select(F.col("x").alias("a"), F.col("y").alias("b")))
-        if large.isEmpty():
+        region = durable(_distinct_regions(region), "open-regions")
+        pivot = durable(_pivots(region, most), "region-pivots")
+        if pivot.isEmpty():
             break
-        apart = found.select(F.col("x").alias("p"), F.col("y").alias("id"), (1 - F.col("common") / F.col("union")).alias("d"), (F.col("common") * 100 >= F.col("union") * keep_per_100).alias("settled"))
-        told = large.where("id <> p").join(apart, ["p", "id"], "left").withColumn("settled", F.coalesce("settled", F.lit(False)))
-        told = durable(told.select("k", "id", "n", "d", "settled", "g"), "region-distances")
-        reach = told.where("NOT settled").groupBy("k").agg(F.min(F.coalesce("d", F.lit(1.0))).alias("r"), F.first("g").alias("g"))
-        merged = links[0]
-        for x in links[1:]:
-            merged = merged.unionByName(x)
-        component = connected_components(merged, "joined-so-far")
-        ahead = lookup_by_key(told.drop("g"), durable(reach, "region-reach"), "k", "g").where("r IS NOT NULL")
-        ahead = ahead.where((~F.col("settled")) | ((F.col("r") <= 2 * eps + 1e-9) & (F.col("d") >= F.col("r") - eps - 1e-9)))
-        ahead = ahead.select("k", "id", "n").join(component, "id", "left").withColumn("component", F.coalesce("component", "id"))
-        open_ = durable(ahead, "open-regions")
-        mixed = open_.groupBy("k").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count(F.lit(1)).alias("g")).where("lo < hi")
-        region = durable(lookup_by_key(open_, durable(mixed, "mixed-regions"), "k", "g").where("g IS NOT NULL").select("k", "id", "n"), "shingle-regions")
-    merged = links[0]
-    for x in links[1:]:
-        merged = merged.unionByName(x)
-    component = connected_components(merged, "joined").withColumnRenamed("id", "rep")
+        placed = lookup_by_key(region, pivot, "k", "g").where("g IS NOT NULL")
+        met = placed.select("id", "n", "c", "d", F.explode("pivots").alias("p"))
+        met = met.where("id <> p.id AND c <> p.c").where(f"least(n, p.n) * 100 >= greatest(n, p.n) * {keep_per_100}")
+        met = met.where(F.col("d").isNull() | F.col("p.d").isNull() | (F.abs(F.col("d") - F.col("p.d")) <= eps + 1e-9))
+        pairs = durable(met.select(F.least("id", "p.id").alias("x"), F.greatest("id", "p.id").alias("y")).distinct(), "near-pairs")
+        ends = pairs.select(F.col("x").alias("id")).unionByName(pairs.select(F.col("y").alias("id")))
+        bitmap = spark.sparkContext.broadcast(id_filter(ends, 2 * pairs.count()))
+        sets = rows.mapInArrow(_sets(size, bitmap), "id long, shingles array<long>")
+        found = durable(_distances(pairs, sets), "pair-distances")
+        links = found.where(F.col("common") * 100 >= F.col("union") * keep_per_100).select(F.col("x").alias("a"), F.col("y").alias("b"))
+        known = component.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(links) if component is not None else links
+        component = durable(connected_components(known, "joined"), "joined-components")
+        # pivots are settled: all their links are known; so is a region whose other points are in one component
+        rest = placed.where(~F.exists("pivots", lambda p: p["id"] == F.col("id")))
+        first = rest.select("k", "id", "n", "d", F.col("pivots")[0]["id"].alias("f"))
+        far = found.select(F.col("x").alias("u"), F.col("y").alias("w"), (1 - F.col("common") / F.col("union")).alias("e"))
+        far = far.unionByName(far.select(F.col("w").alias("u"), F.col("u").alias("w"), "e"))
+        told = first.join(far, (F.col("id") == F.col("u")) & (F.col("f") == F.col("w")), "left") if most == pivots else first.withColumn("e", F.lit(None).cast("double"))
+        told = told.select("k", "id", "n", F.coalesce("d", "e").alias("d")).join(component, "id", "left").select("k", "id", "n", F.coalesce("component", "id").alias("c"), "d")
+        told = durable(told, "told-regions")
+        mixed = told.groupBy("k").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.count(F.lit(1)).alias("g")).where("lo < hi").select("k", "g")
+        region = lookup_by_key(told, durable(mixed, "mixed-regions"), "k", "g").where("g IS NOT NULL").select("k", "id", "n", "c", "d")
+        most *= 4
+    component = component.withColumnRenamed("id", "rep") if component is not None else classes.select("rep", F.col("rep").alias("component")).limit(0)
     whole = durable(classes.join(component, "rep", "left").select("node", F.coalesce("component", "rep").alias("component_id"), "copies"), "class-components")
     out = lookup_by_key(members, whole, "node", "copies")
     out = out.select(F.nullif("id", F.lit(NULL_ID)).alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("component_id", "id").alias("component_id"))
