@@ -89,8 +89,8 @@ def queries() -> tuple[dict, dict]:
     region_sql = f"SELECT ni, nk, p, CASE WHEN {cost.strips(m)} <= seconds THEN 'strips' ELSE 'bands' END AS winner, {cost.strips(m)} / seconds AS ratio FROM ({_best_sql(region)}) b"
     regions = lambda s, d: O.enumerate_bands(O.workloads(s, [1200, 5040], [8, 24], factors)).select("ni", "nk", "p", F.expr(f"case when {cost.strips(m)} <= seconds then 'strips' else 'bands' end").alias("winner"), F.expr(f"{cost.strips(m)} / seconds").alias("ratio"))
     q["region_map_h9"], o["region_map_h9"] = regions, region_sql
-    change = Window.partitionBy("ni", "p").orderBy("nk")
-    q["region_breakpoints"] = lambda s, d: regions(s, d).withColumn("before", F.lag("winner").over(change)).where("before <> winner").groupBy("ni", "p").agg(F.min("nk").alias("first_nk"))
+    change = lambda: Window.partitionBy("ni", "p").orderBy("nk")
+    q["region_breakpoints"] = lambda s, d: regions(s, d).withColumn("before", F.lag("winner").over(change())).where("before <> winner").groupBy("ni", "p").agg(F.min("nk").alias("first_nk"))
     o["region_breakpoints"] = f"SELECT ni, p, min(nk) AS first_nk FROM (SELECT *, lag(winner) OVER (PARTITION BY ni, p ORDER BY nk) AS was FROM ({region_sql}) r) x WHERE was <> winner GROUP BY ni, p"
 
     given = [(30, 24), (720, 1500), (357, 1000), (50, 11), (50, 25), (2000, 64), (80, 25)]

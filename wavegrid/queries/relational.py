@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from wavegrid.sources import grids as G
 
@@ -76,7 +77,7 @@ def queries() -> tuple[dict, dict]:
 
     add("correlated_subquery", correlated, f"WITH c AS ({sql['g1']}) SELECT i, j, v FROM c a WHERE v = (SELECT max(v) FROM c b WHERE b.i = a.i)")
 
-    @F.udtf(returnType="b: bigint, s: bigint")
+    @F.udtf(returnType=T.StructType().add("b", T.LongType()).add("s", T.LongType()))
     class Tiles:
         def eval(self, ni: int, nk: int, sk: int, si: int):
             for b in range(nk // sk):
@@ -85,13 +86,13 @@ def queries() -> tuple[dict, dict]:
 
     add("udtf_tiles", lambda s, d: Tiles(F.lit(64), F.lit(16), F.lit(2), F.lit(4)), "SELECT b, unnest(range(b * 2 // 4, (64 + (b + 1) * 2 - 2) // 4 + 1)) AS s FROM (SELECT unnest(range(8)) AS b) x")
 
-    @F.pandas_udf("double")
+    @F.pandas_udf(T.DoubleType())
     def peak(v: pd.Series) -> pd.Series:
         return v.map(max)
 
     add("pandas_udf", lambda s, d: G.grid_rows(s, d, "g4").select("i", peak("vals").alias("peak")), f"SELECT i, max(v) AS peak FROM ({sql['g4']}) x GROUP BY i")
 
-    @F.pandas_udf("double")
+    @F.pandas_udf(T.DoubleType())
     def spread(v: pd.Series) -> float:
         return float(v.max() - v.min())
 

@@ -27,13 +27,13 @@ def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> tuple[dict, dict]:
     q: dict = {}
     o: dict = {}
-    hour = F.expr("cast((unix_timestamp(window.start) - 1704067200) div 3600 as bigint)")
-    q["stream_tumbling_grid"] = lambda s, d: R.run_to_end(R.window_counts(_events(s, d), "1 hour"), "complete").select(hour.alias("i"), "j", "n")
+    hour = lambda: F.expr("cast((unix_timestamp(window.start) - 1704067200) div 3600 as bigint)")
+    q["stream_tumbling_grid"] = lambda s, d: R.run_to_end(R.window_counts(_events(s, d), "1 hour"), "complete").select(hour().alias("i"), "j", "n")
     o["stream_tumbling_grid"] = "SELECT floor((epoch(ts) - 1704067200) / 3600)::bigint AS i, user_id % 8 AS j, count(*) AS n FROM events GROUP BY 1, 2"
-    q["stream_sliding_grid"] = lambda s, d: R.run_to_end(R.window_counts(_events(s, d), "2 hours", "1 hour"), "complete").select(hour.alias("i"), "j", "n")
+    q["stream_sliding_grid"] = lambda s, d: R.run_to_end(R.window_counts(_events(s, d), "2 hours", "1 hour"), "complete").select(hour().alias("i"), "j", "n")
     o["stream_sliding_grid"] = "SELECT floor((epoch(ts) - 1704067200) / 3600)::bigint - k AS i, user_id % 8 AS j, count(*) AS n FROM events, (SELECT unnest(range(2)) AS k) x GROUP BY 1, 2"
-    begin = F.expr("cast(unix_timestamp(session_window.start) as bigint)")
-    q["stream_sessions"] = lambda s, d: R.run_to_end(R.sessions(_events(s, d), "6 hours"), "complete").select(begin.alias("begin"), "user_id", "n")
+    begin = lambda: F.expr("cast(unix_timestamp(session_window.start) as bigint)")
+    q["stream_sessions"] = lambda s, d: R.run_to_end(R.sessions(_events(s, d), "6 hours"), "complete").select(begin().alias("begin"), "user_id", "n")
     o["stream_sessions"] = """WITH e AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOURS THEN 0 ELSE 1 END AS new FROM events),
 s AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM e)
 SELECT floor(epoch(min(ts)))::bigint AS begin, user_id, count(*) AS n FROM s GROUP BY user_id, g"""
