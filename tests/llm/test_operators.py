@@ -234,7 +234,8 @@ def test_tokens_are_the_tokenizers(name):
     r = random.Random(1)
     letters = " \n\t a.B1'sé́ <|Σ　-ß,"
     texts = ["".join(r.choice(letters) for _ in range(r.randint(0, 30))) for _ in range(3000)] + ["", None, "a<|endoftext|>b", "don't 's", "a\n\nb  c", "日本 x"]
-    want = [Tokenizer.from_file(public_path(name)).encode(t or "", add_special_tokens=False).ids for t in texts]
+    tok = Tokenizer.from_file(public_path(name))
+    want = [tok.encode(t or "", add_special_tokens=False).ids for t in texts]
     got = []
     for _, _, flat, counts in encode_in_parts(public_path(name), texts):
         got += [p.tolist() for p in np.split(flat, np.cumsum(counts)[:-1])]
