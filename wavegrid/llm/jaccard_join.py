@@ -11,7 +11,7 @@ Distance is 1 - |A n B| / |A u B|, a metric. Two documents link when it is at mo
   pivots, from outside its largest component where there are such, and gets exact distances of its points to them. All links of a
   pivot are then known, so it leaves. What is left goes on to the next round, with four times as many pivots, unless all of it is in one component; pairs
   within a component and pairs that the triangle inequality rules out (distances to the region's first pivot that differ by more
-  than eps) are not compared. Near copies mostly become one component in the first round; small regions are done in it.
+  than eps) are not compared, nor are pairs whose parity bits differ too much. Near copies mostly become one component in the first round; small regions are done in it.
 
 Every round is a few DataFrame jobs over all regions at once; every decision is exact.
 
@@ -36,6 +36,8 @@ from wavegrid.llm.common import WordHasher, connected_components, durable, looku
 NULL_ID = -(2**63)
 ODD = 0x9E3779B97F4A7C15
 HOT_LIMIT = 1_000_000  # entries of the list of hot shingles (8 MB); a shorter list costs time, never a link
+HOT_LINE = 50  # documents; fixed, so that regions of unrelated documents do not grow with the corpus
+PARITY_BITS = 512
 
 
 class Shingler:
@@ -67,8 +69,14 @@ class Shingler:
         return hashes[pick], hot[pick]
 
 
+def _parity(hashes: np.ndarray) -> np.ndarray:
+    """Bit b: whether an odd number of the set's hashes falls on b. Sets differ in at least as many elements as these differ in bits."""
+    odd = np.bincount((hashes & np.uint64(PARITY_BITS - 1)).astype(np.int64), minlength=PARITY_BITS) & 1
+    return np.packbits(odd.astype(np.uint8)).view(np.int64)
+
+
 def _survey(size: int):
-    """Per document its set's size and 128-bit digest; per Arrow batch its frequent shingles."""
+    """Per document its set's size, 128-bit digest and parity bits; per Arrow batch its frequent shingles."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler = Shingler(size)
@@ -76,12 +84,13 @@ def _survey(size: int):
             sets = [shingler(t)[0] for t in batch.column(1).to_pylist()]
             n = np.fromiter(map(len, sets), np.int64, len(sets))
             digest = [xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None for s in sets]
-            rows = pa.RecordBatch.from_arrays([batch.column(0), pa.array(n), pa.array(digest, pa.binary()), pa.nulls(len(n), pa.int64())], ["id", "n", "node", "k"])
-            yield rows
+            bits = np.stack([_parity(s) for s in sets]) if sets else np.zeros((0, PARITY_BITS // 64), np.int64)
+            parity = pa.ListArray.from_arrays(pa.array(np.arange(len(sets) + 1, dtype=np.int32) * bits.shape[1]), pa.array(bits.ravel()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n), pa.array(digest, pa.binary()), parity, pa.nulls(len(n), pa.int64())], ["id", "n", "node", "parity", "k"])
             seen, count = np.unique(np.concatenate([np.zeros(0, np.uint64), *sets]), return_counts=True)
             often = count >= 3
             m = int(often.sum())
-            yield pa.RecordBatch.from_arrays([pa.nulls(m, pa.int64()), pa.array(count[often].astype(np.int64)), pa.nulls(m, pa.binary()), pa.array(seen[often].view(np.int64))], ["id", "n", "node", "k"])
+            yield pa.RecordBatch.from_arrays([pa.nulls(m, pa.int64()), pa.array(count[often].astype(np.int64)), pa.nulls(m, pa.binary()), pa.nulls(m, parity.type), pa.array(seen[often].view(np.int64))], ["id", "n", "node", "parity", "k"])
 
     return run
 
@@ -156,6 +165,14 @@ def _sets(size: int, wanted):
     return run
 
 
+def _within_reach(pairs: DataFrame, classes: DataFrame, keep_per_100: int) -> DataFrame:
+    """pairs (x, y) without those whose parity bits differ in more places than sets of a linked pair can differ in elements."""
+    ends = [classes.select(F.col("rep").alias(e), F.col("n").alias(f"n{e}"), F.col("parity").alias(f"p{e}")) for e in "xy"]
+    both = pairs.join(ends[0], "x").join(ends[1], "y")
+    apart = sum((F.bit_count(F.col("px")[i].bitwiseXOR(F.col("py")[i])) for i in range(PARITY_BITS // 64)), F.lit(0))
+    return both.where(apart * (100 + keep_per_100) <= (F.col("nx") + F.col("ny")) * (100 - keep_per_100)).select("x", "y")
+
+
 def _distances(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """pairs (x, y) with `common` and `union`: exact counts."""
     left = sets.select(F.col("id").alias("x"), F.col("shingles").alias("sx"))
@@ -186,13 +203,12 @@ def jaccard_components(docs: DataFrame, size: int = 3, keep_per_100: int = 90, p
     spark = docs.sparkSession
     eps = 1 - keep_per_100 / 100
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_ID)).alias("id"), F.col(text_col).alias("text"))
-    survey = durable(rows.mapInArrow(_survey(size), "id long, n long, node binary, k long"), "shingle-survey")
+    survey = durable(rows.mapInArrow(_survey(size), "id long, n long, node binary, parity array<long>, k long"), "shingle-survey")
     members = survey.where("k IS NULL").select("id", "n", "node")
-    total = members.count()
-    line = max(50, total // 1000)
-    often = survey.where("k IS NOT NULL").groupBy("k").agg(F.sum("n").alias("c")).where(F.col("c") >= line).orderBy(F.desc("c"), "k").limit(HOT_LIMIT)
+    often = survey.where("k IS NOT NULL").groupBy("k").agg(F.sum("n").alias("c")).where(F.col("c") >= HOT_LINE).orderBy(F.desc("c"), "k").limit(HOT_LIMIT)
     hot = np.sort(np.array([r.k for r in often.collect()], np.int64).view(np.uint64))
-    classes = durable(members.where("node IS NOT NULL").groupBy("node").agg(F.min("id").alias("rep"), F.first("n").alias("n"), F.count(F.lit(1)).alias("copies")), "shingle-classes")
+    same = survey.where("k IS NULL AND node IS NOT NULL").groupBy("node")
+    classes = durable(same.agg(F.min("id").alias("rep"), F.first("n").alias("n"), F.first("parity").alias("parity"), F.count(F.lit(1)).alias("copies")), "shingle-classes")
 
     prefix = rows.select("text").mapInArrow(_prefixes(size, keep_per_100, spark.sparkContext.broadcast(hot)), "k long, hot boolean, node binary, n long")
     dealt = prefix.repartition(partitions(spark), "k", F.when(F.col("hot"), F.col("node")))  # hot regions spread by point
@@ -211,7 +227,8 @@ def jaccard_components(docs: DataFrame, size: int = 3, keep_per_100: int = 90, p
         met = placed.select("id", "n", "c", "d", F.explode("pivots").alias("p"))
         met = met.where("id <> p.id AND c <> p.c").where(f"least(n, p.n) * 100 >= greatest(n, p.n) * {keep_per_100}")
         met = met.where(F.col("d").isNull() | F.col("p.d").isNull() | (F.abs(F.col("d") - F.col("p.d")) <= eps + 1e-9))
-        pairs = durable(met.select(F.least("id", "p.id").alias("x"), F.greatest("id", "p.id").alias("y")).distinct(), "near-pairs")
+        pairs = met.select(F.least("id", "p.id").alias("x"), F.greatest("id", "p.id").alias("y")).distinct()
+        pairs = durable(_within_reach(pairs, classes, keep_per_100), "near-pairs")
         ends = pairs.select(F.col("x").alias("id")).unionByName(pairs.select(F.col("y").alias("id")))
         bitmap = spark.sparkContext.broadcast(id_filter(ends, 2 * pairs.count()))
         sets = rows.mapInArrow(_sets(size, bitmap), "id long, shingles array<long>")
