@@ -7,6 +7,7 @@ Distance is 1 - |A n B| / |A u B|, a metric. Two documents link when it is at mo
   everything within reach of every pivot (measured: README). The first level therefore takes single shingles as pivots: in an order of all
   shingles (not hot before hot, long before short, then by hash), a point belongs to the region of its first shingle and is
   replicated to those of its next floor(eps * n) ones; points within eps of each other must share one of these.
+  Regions are then split by size: steps of the logarithm, each point in its own step and the next, as linked sizes are at most one apart.
 * Inside a region, document pivots. Regions with the same points are kept once. Each region takes `pivots` of its points as
   pivots, from outside its largest component where there are such, and gets exact distances of its points to them. All links of a
   pivot are then known, so it leaves. What is left goes on to the next round, with four times as many pivots, unless all of it is in one component; pairs
@@ -23,6 +24,7 @@ table gives an empty result. Other columns are not read.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -216,6 +218,8 @@ def jaccard_components(docs: DataFrame, size: int = 3, keep_per_100: int = 90, p
     met = dealt.withColumn("g", F.expr("count(1) over (partition by k, spread)")).where("hot OR g > 1").select("k", "node", "n")
     region = durable(met.join(classes.select("node", "rep"), "node").select("k", F.col("rep").alias("id"), "n"), "shingle-regions")
 
+    step = F.floor(F.log("n") * (0.999 / -math.log(keep_per_100 / 100))) if keep_per_100 < 100 else F.col("n")  # sizes that can link are at most one step apart
+    region = region.withColumn("step", F.explode(F.array(step, step + 1))).withColumn("k", F.xxhash64("k", "step"))
     region = region.select("k", "id", "n", F.col("id").alias("c"), F.lit(None).cast("double").alias("d"))
     component, most = None, pivots
     while True:
