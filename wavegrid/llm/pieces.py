@@ -38,17 +38,34 @@ BYTE_COST = 25.0
 
 
 class _Known(dict):
-    """Units met before: (least cost, its ids as little-endian 32-bit bytes, loss of the second best or infinity)."""
+    """Units met before: (least cost, its ids as little-endian 32-bit bytes, loss of the second best or infinity).
 
-    def __init__(self, pieces: Pieces):
+    A unit is remembered from its second time on, as many occur once. Two generations bound the memory: units not met
+    during a whole generation are forgotten.
+    """
+
+    def __init__(self, pieces: Pieces, most: int = 200_000):
         super().__init__()
-        self.pieces = pieces
+        self.pieces, self.most, self.before, self.once = pieces, most, {}, bytearray(1 << 22)
 
     def __missing__(self, unit: str) -> tuple[float, bytes, float]:
-        best, *more = self.pieces.unit_nbest(unit, 2)
-        found = self[unit] = (best[0], _bytes(best[1]), more[0][0] - best[0] if more else math.inf)
+        found = self.before.get(unit)
+        if found is None:
+            best, *more = self.pieces.unit_nbest(unit, 2)
+            found = (best[0], _bytes(best[1]), more[0][0] - best[0] if more else math.inf)
+        at = hash(unit) & 0x3FFFFF
+        if self.once[at]:
+            self[unit] = found
+        self.once[at] = 1
         return found
 
+    def turn(self) -> None:
+        """Begins a generation when this one is full."""
+        if len(self) > self.most:
+            self.before = dict(self)
+            self.once = bytearray(1 << 22)
+            self.clear()
+
 
 def _bytes(ids: tuple[int, ...]) -> bytes:
     return struct.pack(f"<{len(ids)}I", *ids)
@@ -144,8 +161,7 @@ class Pieces:
         if not text:
             return [(0.0, b"")]
         units = self.units.findall(MARK + text.replace(" ", MARK))
-        if len(self.known) > 1_000_000:
-            self.known.clear()
+        self.known.turn()
         costs, ids, losses = zip(*map(self.known.__getitem__, units), strict=True)
         cost = math.fsum(costs)
         picks: list[tuple[float, dict[int, bytes]]] = [(0.0, {})]
