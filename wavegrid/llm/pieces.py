@@ -195,9 +195,9 @@ def encode_nbest(docs: DataFrame, model_path: str, n: int = 2, scores: str = "zi
         pieces = pieces_of(model_path, scores)
         gc.disable()  # nothing here is cyclic; walking the dictionaries again and again takes half the time
         for batch in batches:
-            keys, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for a in range(0, len(texts), 200):
-                rows = [(key, r + 1, s, len(ids) // 4, ids) for key, t in zip(keys[a : a + 200], texts[a : a + 200], strict=True) for r, (s, ids) in enumerate(pieces.nbest(t, n))]
+            for a in range(0, batch.num_rows, 200):  # no list holds a whole batch's texts
+                keys, texts = (c.to_pylist() for c in batch.slice(a, 200).columns)
+                rows = [(key, r + 1, s, len(ids) // 4, ids) for key, t in zip(keys, texts, strict=True) for r, (s, ids) in enumerate(pieces.nbest(t, n))]
                 cols = zip(*rows, strict=True)
                 kinds = (pa.int64(), pa.int32(), pa.float64(), pa.int64(), pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], ["id", "rank", "score", "n_pieces", "ids"])
@@ -213,8 +213,10 @@ def decode_pieces(encoded: DataFrame, model_path: str, ids_col: str = "ids") ->
         pieces = pieces_of(model_path)
         at = names.index(ids_col)
         for batch in batches:
-            texts = [None if b is None else pieces.decode(np.frombuffer(b, "<u4").tolist()) for b in batch.column(at).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(texts, pa.string())], [*names, "decoded_text"])
+            for a in range(0, batch.num_rows, 200):
+                part = batch.slice(a, 200)
+                texts = [None if b is None else pieces.decode(np.frombuffer(b, "<u4").tolist()) for b in part.column(at).to_pylist()]
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(texts, pa.string())], [*names, "decoded_text"])
 
     encoded = encoded.drop("decoded_text")
     names = list(encoded.columns)
