@@ -356,6 +356,18 @@ def test_rendering(html, want):
     assert render(html)[0].rstrip() == want
 
 
+@pytest.mark.parametrize("html,want", [
+    ("<!doctype html><head><title>t</title><p>whole article", "whole article"), ("<html><head><meta charset=utf-8><h1>h</h1>x", "h\n\nx"), ("<head><title>t</title> words <b>x</b>", "words x"),
+    ("<head><noscript><img src=i></noscript><style>a{}</style>\n<link rel=x><template><p>no</template></head>y", "y"), ("<ul><li>a<head><li>b</ul>", "- a\n- b"), ("<head>&#32;<title>t</title></br>x", "x"),
+    ("a<svg/>b", "ab"), ("<p>a<svg viewBox='0 0 1 1'><path d='M0 0'/><title/><style/></svg>b", "ab"), ("<svg><path><p>after", "after"), ("<svg><title>abc</svg><p>after", "after"),
+    ("a<svg><title>no</title>no<g><text>label <tspan>one</tspan></text></g><text><![CDATA[2 < 3 &amp;]]></text><defs><text>no</text></defs></svg>b", "a label one 2 < 3 &amp; b"),
+    ("<p><svg><foreignObject><p>in</p><div/>side</foreignObject></svg>out", "in\n\nside\nout"), ("<svg><text display='none'>no</text><text>a<text>b</text></text>no</svg>c", "a b c"),
+    ("so <math><mi>x</mi><mo>=</mo><mn>1</mn><mspace/><annotation>no</annotation></math>, then", "so x=1, then"), ("<math><mtext>a<b>b</b></mtext></math>c", "abc"), ("<math/>x", "x"), ("<div><math><mrow>a</div>b", "a\nb"), ("<svg><text id=a/>in</text></svg>", "in"),
+    ("<map name=m><area href=x><p>list</map>", "list"), ("<details><summary>s</summary><svg><text>no</text></svg><math><mi>no</mi></math></details>z", "s\nz"), ("<svg hidden><text>no</text></svg><p hidden><svg><text>no</text></svg></p>y", "y")])
+def test_implied_head_and_foreign_elements(html, want):
+    assert render(html)[0].strip() == want
+
+
 def test_pages(spark):
     deep = "<div>" * 20000 + "x"
     rows = [(1, "<p>a", "t"), (2, None, "t"), (3, "", "t"), (None, deep, "t")]

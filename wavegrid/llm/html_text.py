@@ -5,6 +5,9 @@ ends the item before it, a cell that stands in no row opens one, end tags close
 
 * hidden: head, script, style, template and other elements that are never shown; `hidden`; display:none or
   visibility:hidden in a style attribute; hidden inputs; closed details but for their summary; closed dialogs; comments;
+* an open head ends at the first tag that may not stand in it, or at text;
+* of svg the text and foreignObject elements are shown, unless they are only defined there (defs, symbol and the like); of math all but annotations and
+  phantoms. In both a slash closes an element, and an HTML tag that can't stand there ends them;
 * white space collapses, except in pre and textarea; br is a line end; blocks stand on lines of their own, paragraphs,
   headings, lists, tables and the like with an empty line around them;
 * list items get a dash or their number (start, value and reversed are kept) and are indented by depth;
@@ -29,7 +32,12 @@ from pyspark.sql import types as T
 
 # Element groups of HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-NEVER = frozenset("head script style template noscript iframe object audio video canvas svg math datalist noframes applet map title".split())
+NEVER = frozenset("head script style template noscript iframe object audio video canvas datalist noframes applet title".split())
+IN_HEAD = frozenset("head base basefont bgsound link meta title noscript noframes style script template".split())
+FOREIGN_NEVER = NEVER | frozenset("defs symbol clippath mask pattern marker lineargradient radialgradient filter metadata desc annotation annotation-xml mphantom".split())
+MATH_TEXT = frozenset("mi mo mn ms mtext".split())
+HTML_INSIDE = MATH_TEXT | frozenset("foreignobject desc title annotation-xml".split())  # elements of svg and math that hold HTML
+LEAVES_FOREIGN = frozenset("b big blockquote body br center code dd div dl dt em embed h1 h2 h3 h4 h5 h6 head hr i img li listing menu meta nobr ol p pre ruby s small span strong strike sub sup table tt u ul var".split())
 RAW = frozenset("script style textarea title xmp noframes iframe noembed".split())
 SPACED = frozenset("p h1 h2 h3 h4 h5 h6 blockquote ul ol dl pre table figure fieldset hr menu dir article section form".split())
 BLOCK = SPACED | frozenset("html body div header footer main nav aside address li dt dd tr caption figcaption legend details summary center hgroup search dialog optgroup option".split())
@@ -39,6 +47,7 @@ SECTIONS = frozenset("thead tbody tfoot".split())
 
 TAG = re.compile(r"""<(?:!--(.*?)(?:--!?>|\Z)|(/?)([a-zA-Z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*)>|[!?/][^>]*(?:>|\Z))""", re.S)
 ATTR = re.compile(r"""([^\s"'<>/=]+)(?:\s*=\s*("[^"]*"|'[^']*'|[^\s"'=<>`]+))?""")
+UNQUOTED_SLASH = re.compile(r"""=\s*[^\s"'<>=`]*/\Z""")  # the slash is the end of a value
 HIDES = re.compile(r"display\s*:\s*none|visibility\s*:\s*(?:hidden|collapse)", re.I)
 WIDEST = 80
 
@@ -134,7 +143,7 @@ def _attrs(text: str) -> dict[str, str]:
 class Renderer:
     def __init__(self):
         self.page = Page()
-        self.open: list[list] = []  # [tag, hidden from here, what it restores]
+        self.open: list[list] = []  # [tag, hidden from here, what it restores, svg or math or nothing]
         self.hidden = 0
         self.pre = 0
         self.grids: list[tuple[Grid, Page]] = []
@@ -148,17 +157,41 @@ class Renderer:
         for e in reversed(self.open):
             if e[0] == tag:
                 return True
-            if e[0] in stop:
+            if e[0] in stop or e[3] and e[0] in HTML_INSIDE:
                 return False
         return False
 
+    def _foreign(self, also: frozenset[str] = frozenset()) -> str:
+        """svg or math where what comes next belongs to it; `also` names elements that hold HTML but are asked for themselves."""
+        if not self.open or not self.open[-1][3] or self.open[-1][0] in HTML_INSIDE - also:
+            return ""
+        return self.open[-1][3]
+
+    def _leave_head(self) -> None:
+        while self.open and self.open[-1][0] == "head":
+            self._close()
+
     def _pop_to(self, tag: str) -> None:
         while self.open:
             if self._close() == tag:
                 return
 
-    def start(self, tag: str, raw_attrs: str) -> None:
+    def start(self, tag: str, raw_attrs: str) -> bool:
+        """Whether it is an HTML element (with text to its end tag if it is one of RAW)."""
         attrs = _attrs(raw_attrs)
+        if tag not in IN_HEAD:
+            self._leave_head()
+        elif tag == "head" and self.open and self.open[-1][0] == "head":
+            return True
+        kind = self._foreign(MATH_TEXT if tag in ("mglyph", "malignmark") else frozenset())
+        if kind and (tag in LEAVES_FOREIGN or tag == "font" and not attrs.keys().isdisjoint(("color", "face", "size"))):
+            while self._foreign():
+                self._close()
+        elif kind or tag in ("svg", "math"):
+            self._push_foreign(tag, attrs, tag if tag in ("svg", "math") and not kind else kind)
+            if raw_attrs.endswith("/") and not UNQUOTED_SLASH.search(raw_attrs):
+                self._close()
+            return False
         if tag in ENDS_P and self._has("p", TABLE_PARTS):
             self._pop_to("p")
         if tag == "li" and self._has("li", TABLE_PARTS | {"ul", "ol", "menu"}):
@@ -188,6 +221,28 @@ class Renderer:
         elif tag == "body" and self._has("head", frozenset()):
             self._pop_to("head")
         self._push(tag, attrs)
+        return True
+
+    def _push_foreign(self, tag: str, attrs: dict[str, str], kind: str) -> None:
+        hide = tag in FOREIGN_NEVER or "style" in attrs and bool(HIDES.search(attrs["style"])) or attrs.get("display") == "none" or attrs.get("visibility") in ("hidden", "collapse")
+        hide = int(hide or "hidden" in attrs or bool(self.open) and self.open[-1][2] == "shut")
+        if kind == "svg" and tag == "svg":
+            hide += 1  # but for its text
+        elif kind == "svg" and tag in ("text", "foreignobject"):
+            holder = next(e[0] for e in reversed(self.open) if e[0] in ("svg", "text", "foreignobject"))
+            hide -= holder == "svg"
+        self.open.append([tag, hide, None, kind])
+        self.count[tag] = self.count.get(tag, 0) + 1
+        self.hidden += hide
+        if not self.hidden:
+            self._part(tag)
+
+    def _part(self, tag: str) -> None:
+        """Parts of a drawing or formula that stand apart."""
+        if tag == "mtr":
+            self.page.block(1)
+        elif tag in ("text", "foreignobject", "mtd"):
+            self.page.flow(" ")
 
     def _push(self, tag: str, attrs: dict[str, str]) -> None:
         hide = tag in NEVER or "hidden" in attrs or tag == "dialog" and "open" not in attrs or "style" in attrs and bool(HIDES.search(attrs["style"]))
@@ -202,7 +257,7 @@ class Renderer:
                 elif tag == "input" and attrs.get("type", "text").lower() in ("submit", "button", "reset") and attrs.get("value"):
                     page.flow(f" {attrs['value']} ")
             return
-        entry = [tag, hide or shut, None]
+        entry = [tag, hide or shut, None, ""]
         self.open.append(entry)
         self.count[tag] = self.count.get(tag, 0) + 1
         self.hidden += entry[1]
@@ -254,9 +309,13 @@ class Renderer:
             entry[2] = "shut"
 
     def _close(self) -> str:
-        tag, hid, kept = self.open.pop()
+        tag, hid, kept, kind = self.open.pop()
         self.count[tag] -= 1
         was_hidden, self.hidden = self.hidden, self.hidden - hid
+        if kind:
+            if not was_hidden:
+                self._part(tag)
+            return tag
         if tag in ("td", "th", "caption") and isinstance(kept, Page):
             cell, self.page = self.page, kept
             if not was_hidden and self.grids:
@@ -296,6 +355,19 @@ class Renderer:
         return tag
 
     def end(self, tag: str) -> None:
+        if self.open and self.open[-1][3]:
+            if tag in ("br", "p"):
+                while self._foreign():
+                    self._close()
+            else:
+                for e in reversed(self.open):
+                    if not e[3]:
+                        break
+                    if e[0] == tag:
+                        self._pop_to(tag)
+                        return
+        if tag == "br":
+            self._leave_head()
         if tag in ("td", "th", "tr", "caption") or tag in SECTIONS:
             if self._has(tag, frozenset(["table"])):
                 self._pop_to(tag)
@@ -308,6 +380,8 @@ class Renderer:
             self._pop_to(tag)
 
     def words(self, text: str) -> None:
+        if self.open and self.open[-1][0] == "head" and unescape(text).strip(" \t\n\r\f"):
+            self._leave_head()
         if self.hidden or self.open and self.open[-1][2] == "shut":
             return
         if "&" in text:
@@ -329,13 +403,16 @@ class Renderer:
             at = m.end()
             tag = m[3]
             if not tag:
+                if self.open and self.open[-1][3] and m[0].startswith("<![CDATA["):
+                    stop = html.find("]]>", m.start())
+                    self.words(html[m.start() + 9 : stop if stop >= 0 else n].replace("&", "&amp;"))
+                    at = stop + 3 if stop >= 0 else n
                 continue
             tag = tag.lower()
             if m[2]:
                 self.end(tag)
                 continue
-            self.start(tag, m[4])
-            if tag in RAW:
+            if self.start(tag, m[4]) and tag in RAW:
                 close = re.compile(rf"</{re.escape(tag)}(?=[\s/>])[^>]*>", re.I).search(html, at)
                 stop = close.start() if close else n
                 self.words(html[at:stop])
