@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from wavegrid.llm.common import durable
+from wavegrid.llm.common import durable, row_keys
 from wavegrid.llm.exact_dedup import exact_dedup
 from wavegrid.llm.jaccard_join import jaccard_components
 from wavegrid.llm.packing import pack_documents
@@ -30,9 +30,13 @@ def exact_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near copies (five-word shingles, similarity 0.8 or more) the document with the least id stays."""
-    out = jaccard_components(docs, size=5, keep_per_100=80)
-    return docs.join(out.where("doc_id = component_id").select("doc_id"), "doc_id", "left_semi").select(*docs.columns)
+    """Of each group of near copies (five-word shingles, similarity 0.8 or more) the document with the least id stays.
+
+    Each row is a document of its own, whatever its id; null ids come before all others, and rows that share an id are ordered by their texts' hashes.
+    """
+    rows, key = row_keys(docs, "doc_id", "text")
+    out = jaccard_components(rows, size=5, keep_per_100=80, id_col=key)
+    return rows.join(out.where(F.col(key) == F.col("component_id")).select(key), key, "left_semi").select(*docs.columns)
 
 
 def passage_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

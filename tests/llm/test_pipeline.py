@@ -5,6 +5,22 @@ import random
 import corpus_pipeline as P
 
 
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
+
+
+def table(spark, rows):
+    return spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows], SCHEMA).repartition(3)
+
+
+def test_near_copies_without_ids(spark, tmp_path):
+    r = random.Random(1)
+    one, two, alone, other, ninth = ([f"{r.randrange(10**6)}" for _ in range(120)] for _ in range(5))
+    near = lambda w, at: " ".join([*w[:at], "zzz", *w[at + 1 :]])
+    docs = [(None, " ".join(alone)), (None, " ".join(other)), (None, " ".join(one)), (5, near(one, 0)), (9, near(one, 119)), (7, " ".join(two)), (7, " ".join(two)), (8, near(two, 0)), (9, " ".join(ninth))]
+    got = [(x.doc_id, x.text) for x in P.near_stage(spark, table(spark, docs), str(tmp_path)).collect()]
+    assert sorted(got, key=str) == sorted([docs[i] for i in (0, 1, 2, 5, 8)], key=str)
+
+
 def test_pipeline(spark, tmp_path):
     r = random.Random(0)
     words = ["".join(r.choice("abcdefgh") for _ in range(r.randint(2, 8))) for _ in range(2000)]
