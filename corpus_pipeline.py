@@ -41,9 +41,10 @@ def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def passage_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Passages of 40 words or more that an earlier document, or the same one, already has are cut out; texts that lose none stay as they are."""
-    cut = substring_dedup(docs, window=40).where("n_removed > 0").select("doc_id", "kept_text")
+    rows, key = row_keys(docs, "doc_id", "text")
+    cut = substring_dedup(rows, window=40, id_col=key).where("n_removed > 0").select(key, "kept_text")
     text = F.coalesce("kept_text", "text")
-    found = docs.join(cut, "doc_id", "left").where((F.col("kept_text").isNull()) | (F.col("kept_text") != ""))
+    found = rows.join(cut, key, "left").where((F.col("kept_text").isNull()) | (F.col("kept_text") != ""))
     return found.withColumn("n_chars", F.when(F.col("kept_text").isNull(), F.col("n_chars")).otherwise(F.length(text).cast("long"))).withColumn("text", text).select(*docs.columns)
 
 

@@ -147,6 +147,17 @@ def test_substrings(docs, rows, none, batches, fan_in):
     assert substring_dedup(none, batches=1).count() == 0
 
 
+def test_substrings_of_rows_that_share_ids(spark):
+    r = random.Random(5)
+    a, b, c, d, e, f = (" ".join(f"{r.randrange(10**6)}" for _ in range(n)) for n in (30, 90, 25, 25, 5, 40))
+    rows = [(None, f"{a} {a}"), (None, b), (None, "short"), (None, f"{c} {d}"), (None, f"{c} {e}"), (3, f"{f} {f}"), (3, f"{e} {b[:40]}"), (3, None), (4, f)]
+    got = sorted(((x.doc_id, x.n_words, x.n_removed, x.kept_text) for x in substring_dedup(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), 20).collect()), key=str)
+    first_loses = next(x for x in got if x[1] == 50)[2] > 0  # one of the two with c keeps it
+    cut = {0: a, 5: f, 8: "", 3 if first_loses else 4: d if first_loses else e}
+    want = [(i, len((t or "").split()), len((t or "").split()) - len(cut.get(n, t or "").split()), cut.get(n, t or "")) for n, (i, t) in enumerate(rows)]
+    assert got == sorted(want, key=str)
+
+
 def test_index_is_incremental(spark, docs, rows):
     from pyspark.sql import functions as F
 

@@ -21,6 +21,15 @@ def test_near_copies_without_ids(spark, tmp_path):
     assert sorted(got, key=str) == sorted([docs[i] for i in (0, 1, 2, 5, 8)], key=str)
 
 
+def test_passages_of_shared_ids(spark, tmp_path):
+    r = random.Random(2)
+    passage, *rest = (" ".join(f"{r.randrange(10**6)}" for _ in range(60)) for _ in range(9))
+    docs = [(None, f"{rest[0]} {passage}"), (None, rest[1]), (7, f"{rest[2]} {passage} {rest[3]}"), (7, rest[4]), (8, passage), (9, rest[5])]
+    got = [(x.doc_id, x.text, x.n_chars) for x in P.passage_stage(spark, table(spark, docs), str(tmp_path)).collect()]
+    want = [docs[0], docs[1], (7, f"{rest[2]} {rest[3]}"), docs[3], docs[5]]
+    assert sorted(got, key=str) == sorted([(i, t, len(t)) for i, t in want], key=str)
+
+
 def test_pipeline(spark, tmp_path):
     r = random.Random(0)
     words = ["".join(r.choice("abcdefgh") for _ in range(r.randint(2, 8))) for _ in range(2000)]

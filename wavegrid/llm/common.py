@@ -53,12 +53,12 @@ def free_name(df: DataFrame, stem: str) -> str:
 def row_keys(docs: DataFrame, id_col: str, text_col: str) -> tuple[DataFrame, str]:
     """docs with a column of longs that no two rows share, in the order of ids with null ids first, and that column's name.
 
-    Ids that are all there and all differ are the keys. Otherwise the rows are numbered by id, then by a hash of the text, and written once.
+    Ids that are all there and all differ are the keys (longs: id_col itself). Otherwise the rows are numbered by id, then by a hash of the text, and written once.
     """
     key, tie, salt = (free_name(docs, stem) for stem in ("row_key", "row_tie", "row_salt"))
     own = F.col(id_col).cast("long")
     if not docs.select(own.alias("id")).groupBy("id").count().where("id IS NULL OR count > 1").count():
-        return docs.withColumn(key, own), key
+        return (docs, id_col) if docs.schema[id_col].dataType == T.LongType() else (docs.withColumn(key, own), key)
     order = [F.asc_nulls_first(key), F.asc(tie), F.asc(salt)]  # the salt spreads rows that are equal
     rows = docs.withColumns({key: own, tie: F.xxhash64(F.col(text_col)), salt: F.rand(0)})
     rows = rows.repartitionByRange(partitions(docs.sparkSession), *order).sortWithinPartitions(*order)

@@ -15,8 +15,8 @@ then smaller start) stays; words covered by a later one go. The work has three p
 Hot passages: anchors and windows that repeat within one Arrow batch are settled there and leave it once, so a
 passage that stands in a third of all documents has one row per batch, not one per document, in any group.
 
-Defined cases: null and empty texts have no words and are returned with zeros and an empty text. Null ids come before all
-others. Rows that share an id count as one document: what they have at the same place stays in each. An empty
+Defined cases: null and empty texts have no words and are returned with zeros and an empty text. Each row is a document of its
+own: null ids come before all others, and rows that share an id are ordered by a hash of their texts (equal ones in any order). An empty
 table gives an empty result. Other columns are not read.
 """
 
@@ -30,11 +30,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from wavegrid.llm.common import WordHasher, durable, fresh_path, mix, partitions, rolling, words_of
+from wavegrid.llm.common import WordHasher, durable, fresh_path, mix, partitions, rolling, row_keys, words_of
 
 GRAM = 10
 ODD_A, ODD_B, ODD_C = 0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9
-NULL_ID = -(2**63)
 FIRST, FIRST_OF_MANY, REPEAT = 0, 1, 2
 
 
@@ -240,14 +239,17 @@ def substring_dedup(docs: DataFrame, window: int = 20, batches: int = 2, fan_in:
     The table is loaded as `batches` batches of ascending ids, as it would be over time.
     """
     spark = docs.sparkSession
-    rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_ID)).alias("id"), F.col(text_col).alias("text"))
+    keyed, key = row_keys(docs.select(F.col(id_col).cast("long").alias("own"), F.col(text_col).alias("text")), "own", "text")
+    own = "id" if key == "own" else "own"  # one column less to shuffle where ids are the keys
+    # keys are never null; where Spark knows, both joins below read one exchange of the texts
+    rows = keyed.select(F.coalesce(F.col(key), F.lit(0)).alias("id"), "text", *(["own"] if own == "own" else []))
     bounds = rows.approxQuantile("id", [i / batches for i in range(1, batches)], 0.01) if batches > 1 else []
     index, low = WindowIndex(spark, window, fan_in), None
     for high in [*sorted({int(b) for b in bounds}), None]:
         part = rows if low is None else rows.where(F.col("id") >= low)
-        index.add(part if high is None else part.where(F.col("id") < high))
+        index.add((part if high is None else part.where(F.col("id") < high)).select("id", "text"))
         low = high
     placed = rows.repartition(partitions(spark), "id")
     spans = later_windows(placed, index.repeated(), window)
-    out = placed.join(spans, "id", "left").select("id", "text", "spans").mapInArrow(_removal(window), "id long, n_words long, n_removed long, kept_text string")
-    return out.select(F.nullif("id", F.lit(NULL_ID)).alias(id_col), "n_words", "n_removed", "kept_text")
+    out = placed.join(spans, "id", "left").select(own, "text", "spans").mapInArrow(_removal(window), "id long, n_words long, n_removed long, kept_text string")
+    return out.select(F.col("id").alias(id_col), "n_words", "n_removed", "kept_text")
