@@ -203,6 +203,14 @@ def test_embeddings(spark):
     assert embedding_links(df.limit(0)).count() == 0
 
 
+def test_embeddings_without_ids(spark):
+    near = [1.0] * 16
+    rows = [(None, near, 0), (5, [1.01] + near[1:], 0), (None, [1.0, -1.0] * 8, 0), (None, [1.01, -1.0] + [1.0, -1.0] * 7, 0), (None, [1.0] * 8 + [-1.0] * 8, 0), (None, None, 0)]
+    got = sorted(((x.vec_id, x.n_links, x.component_id, x.kept) for x in embedding_links(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")).collect()), key=str)
+    want = [(None, 1, 5, False), (5, 1, 5, True), (None, 1, None, True), (None, 1, None, False), (None, 0, None, True), (None, 0, None, True)]
+    assert got == sorted(want, key=str)
+
+
 def test_code_estimates_are_unbiased_and_bounded():
     r = np.random.default_rng(3)
     a = r.standard_normal((400, 64))

@@ -14,7 +14,8 @@ rounding error is added to the bound. Only the pairs that remain are computed fr
 * A band value that more than `block` points share is split into blocks, and blocks meet block by block in tasks of their own.
 
 Defined cases: null labels, null, empty or zero vectors and vectors with null or non-finite components link with nothing. Vectors
-of different lengths never link. Rows that share an id count as linked. An empty table gives an empty result. Other columns
+of different lengths never link. Rows that share an id count as linked. Null ids: each distinct vector is a point of its own, after all ids; a component
+without any id has a null component_id, and the rows of one of its vectors are kept. An empty table gives an empty result. Other columns
 are not read.
 """
 
@@ -156,7 +157,11 @@ def embedding_links(df: DataFrame, threshold: float = 0.93, miss: float = 1e-4,
     rows = rows.withColumn("key", F.when(usable(rows, "label", "v"), F.sha2(F.concat_ws("|", "label", F.col("v").cast("string")), 256)))
     good = rows.where("key IS NOT NULL")
     points = durable(good.groupBy("key").agg(F.min("id").alias("point"), F.count(F.lit(1)).alias("copies"), F.first("label").alias("label"), F.first("v").alias("v")), "vector-points")
-    bits, bands = bands_for(points.count(), threshold, miss)
+    found = points.agg(F.count(F.lit(1)).alias("all"), F.count("point").alias("named"), F.coalesce(F.max("point"), F.lit(0)).alias("top")).first()
+    top = F.lit(found["top"]).cast("long")
+    if found["named"] < found["all"]:  # vectors without an id come after all others
+        points = durable(points.withColumn("point", F.coalesce("point", top + 1 + F.monotonically_increasing_id())), "named-points")
+    bits, bands = bands_for(found["all"], threshold, miss)
     coded = durable(points.select("point", "label", "v").mapInArrow(_banded(bits, bands), CODED), "vector-codes")
     crowd = coded.groupBy("k").agg(F.count(F.lit(1)).alias("g")).where(F.col("g") > 1)
     crowd = durable(crowd, "vector-bands")
@@ -175,8 +180,10 @@ def embedding_links(df: DataFrame, threshold: float = 0.93, miss: float = 1e-4,
     degree = ends.groupBy("point").agg(F.sum("n").alias("far_links"))
     component = connected_components(links.select(F.col("x").alias("a"), F.col("y").alias("b")), "vector-components").withColumnRenamed("id", "point")
     facts = points.select("key", "point", "copies").join(degree, "point", "left").join(component, "point", "left")
-    facts = durable(facts.select("key", "copies", (F.col("copies") - 1 + F.coalesce("far_links", F.lit(0))).alias("n_links"), F.coalesce("component", "point").alias("component_id")), "vector-facts")
-    found = lookup_by_key(rows.select("id", "key").where("key IS NOT NULL"), facts, "key", "copies").select("id", "n_links", "component_id")
-    alone = rows.where("key IS NULL").select("id", F.lit(0).cast("long").alias("n_links"), F.col("id").alias("component_id"))
+    facts = durable(facts.select("key", "copies", (F.col("copies") - 1 + F.coalesce("far_links", F.lit(0))).alias("n_links"), F.coalesce("component", "point").alias("component_id"), (F.coalesce("component", "point") == F.col("point")).alias("first")), "vector-facts")
+    found = lookup_by_key(rows.select("id", "key").where("key IS NOT NULL"), facts, "key", "copies")
+    own = F.col("component_id") <= top
+    found = found.select("id", "n_links", F.when(own, F.col("component_id")).alias("component_id"), F.when(own, F.col("id").eqNullSafe(F.col("component_id"))).otherwise(F.col("first")).alias("kept"))
+    alone = rows.where("key IS NULL").select("id", F.lit(0).cast("long").alias("n_links"), F.col("id").alias("component_id"), F.lit(True).alias("kept"))
     out = found.unionByName(alone)
-    return out.select(F.col("id").alias(id_col), "n_links", "component_id", F.col("id").eqNullSafe(F.col("component_id")).alias("kept"))
+    return out.select(F.col("id").alias(id_col), "n_links", "component_id", "kept")
