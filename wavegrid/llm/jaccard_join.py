@@ -4,7 +4,7 @@ Distance is 1 - |A n B| / |A u B|, a metric. Two documents link when it is at mo
 
 * Copies first: documents with equal sets become one point.
 * Coarse regions. In a corpus nearly all distances are close to 1, so pivots drawn from the documents alone would put
-  everything within reach of every pivot (measured: README). The first level therefore takes single shingles as pivots: in an order of all
+  everything within reach of every pivot (README; the share is not measured). The first level therefore takes single shingles as pivots: in an order of all
   shingles (not hot before hot, long before short, then by hash), a point belongs to the region of its first shingle and is
   replicated to those of its next floor(eps * n) ones; points within eps of each other must share one of these.
   Regions are then split by size: steps of the logarithm, each point in its own step and the next, as linked sizes are at most one apart.
