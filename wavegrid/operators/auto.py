@@ -11,7 +11,7 @@ from wavegrid.operators import sweeps as S
 from wavegrid.operators import waves as W
 from wavegrid.plans.optimise import choose_strategy
 
-#: Cell time of the diagonal kernel; start-up of a wave (one shuffle stage); time to move a value. Measured by `calibrate` on 8 local cores.
+#: Cell time of the diagonal kernel; start-up of a wave (one shuffle stage); time to move a value. Measured on 8 local cores; no query repeats that yet.
 LOCAL = Profile("local", 9.7e-8, 0.35, 2e-8)
 
 
