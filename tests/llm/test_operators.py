@@ -186,6 +186,44 @@ def test_jaccard(docs, rows, none, size, keep):
         assert jaccard_components(none).count() == 0
 
 
+def shingle_links(rows, size, keep):
+    sets = []
+    for _, t, *_ in rows:
+        w = WORD.findall((t or "").translate(UP))
+        sets.append({tuple(w[p : p + size]) for p in range(max(1, len(w) - size + 1))} if w else set())
+    return sets, [(a, b) for a in range(len(sets)) for b in range(a) if sets[a] and sets[b] and 100 * len(sets[a] & sets[b]) >= keep * len(sets[a] | sets[b])]
+
+
+@pytest.mark.parametrize("size,keep,leaf,pivots", [(3, 90, 4, 2), (5, 80, 8, 3)])
+def test_jaccard_regions_of_pivots(spark, size, keep, leaf, pivots):
+    """A group far larger than a leaf: local counts, nearest pivots, windows, blocks."""
+    r = random.Random(3)
+    base, rows = [f"w{r.randrange(400)}" for _ in range(150)], corpus(80, 1)
+    for i in range(90):
+        words = list(base)
+        for _ in range(r.randint(0, 14)):
+            words[r.randrange(150)] = f"w{r.randrange(400)}"
+        rows.append((1000 + i, " ".join(words), "x", 1, "y"))
+    sets, links = shingle_links(rows, size, keep)
+    want = roots(range(len(rows)), links)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_components(spark.createDataFrame(rows, DOCS), size, keep, leaf, pivots).collect()}
+    assert got == {rows[i][0]: (len(sets[i]), rows[want[i]][0]) for i in range(len(rows))}
+
+
+def test_jaccard_of_null_and_repeated_ids(spark):
+    """Each row is a document of its own; a component has the least id that any of its rows has."""
+    r = random.Random(4)
+    a, b, c, d = ([f"{x}{r.randrange(900)}" for _ in range(3000 if x == "d" else 60)] for x in "abcd")
+    near = lambda w: [*w[:-1], "z"]
+    rows = [(5, a), (9, near(a)), (9, b), (12, near(b)), (None, c), (None, c), (1, near(c)), (None, d), (7, d[:10]), (7, d[:10])]
+    docs = spark.createDataFrame([(i, " ".join(w), 1) for i, w in rows], "doc_id long, text string, component_id int")
+    got = jaccard_components(docs, 3, 90)
+    assert got.columns == ["doc_id", "n_shingles", "component_id"]
+    key = lambda x: tuple((v is not None, v or 0) for v in x)
+    want = [(5, 58, 5), (9, 58, 5), (9, 58, 9), (12, 58, 9), (None, 58, 1), (None, 58, 1), (1, 58, 1), (None, len({*zip(d, d[1:], d[2:])}), None), (7, 8, 7), (7, 8, 7)]
+    assert sorted(map(tuple, got.collect()), key=key) == sorted(want, key=key)
+
+
 def test_embeddings(spark):
     r = np.random.default_rng(0)
     base = r.standard_normal((30, 16))

@@ -3,28 +3,30 @@
 Distance is 1 - |A n B| / |A u B|, a metric. Two documents link when it is at most eps.
 
 * Copies first: documents with equal sets become one point.
-* Coarse regions. In a corpus nearly all distances are close to 1, so pivots drawn from the documents alone would put
-  everything within reach of every pivot (README; the share is not measured). The first level therefore takes single shingles as pivots: in an order of all
-  shingles (not hot before hot, long before short, then by hash), a point belongs to the region of its first shingle and is
-  replicated to those of its next floor(eps * n) ones; points within eps of each other must share one of these.
-  Regions are then split by size: steps of the logarithm, each point in its own step and the next, as linked sizes are at most one apart.
-* Inside a region, document pivots. Regions with the same points are kept once. Each region takes `pivots` of its points as
-  pivots, from outside its largest component where there are such, and gets exact distances of its points to them. All links of a
-  pivot are then known, so it leaves. What is left goes on to the next round, with four times as many pivots, unless all of it is in one component; pairs
-  within a component and pairs that the triangle inequality rules out (distances to the region's first pivot that differ by more
-  than eps) are not compared, nor are pairs whose parity bits differ too much. Near copies mostly become one component in the first round; small regions are done in it.
-
-Every round is a few DataFrame jobs over all regions at once; every decision is exact.
+* What no ball of radius eps can reach leaves. All shingles have an order (rare words before frequent ones, by counts over all documents, then
+  by hash). A point shows its first floor(eps n) + L shingles; linked points must show at least min(L) of the same ones. So points
+  that share fewer with all others together are done, and points that share any are joined into groups (connected components of
+  the sharing); all links lie within groups.
+* Large groups are divided by a metric-space join. First once by the same rule with exact counts within the group, where a point
+  with more than floor(eps n) shingles of its own is done. Then by pivots: points of the group, with exact distances to all of its points.
+  Each point belongs to the region of its nearest pivot, or, if that is further than `reach`, to the outer region. By the
+  triangle inequality a point x has links into the region of pivot p only if d(x, p) <= min(least distance of x + 2 eps, reach + eps), and
+  into the outer region only if its least distance is above reach - eps; it is replicated there. Regions are groups of the
+  next round. Pivots leave, as all their links are known, and so do regions whose points all hang on one pivot.
+* Groups of at most `leaf` points, and regions that pivots no longer divide (in blocks, two blocks a task), are compared exactly: local counts rule out
+  points, the others meet in products of their membership matrices. Only a spanning forest of the links leaves a task.
+
+Shingles are 64-bit hashes, sets are equal when 128-bit digests of these are; everything else is exact, whatever the counts.
 
 Defined cases: words are runs of characters other than space and U+0009 to U+000D, A to Z lower-cased. Fewer words than
-`size`: the whole sequence is one shingle. Null and empty texts have no shingles and link with nothing. Null ids come before
-all others in the choice of the least id and are returned as null. Rows that share an id count as linked. An empty
-table gives an empty result. Other columns are not read.
+`size`: the whole sequence is one shingle. Null and empty texts have no shingles and link with nothing. Very long texts are used
+whole. Each row is a document of its own, also when ids are null or repeat: component_id is the least id among the rows
+that links reach, null if none has an id; null ids are returned as null. An empty table gives an empty result. Other columns are not read.
 """
 
 from __future__ import annotations
 
-import math
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -33,92 +35,102 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from wavegrid.llm.common import WordHasher, connected_components, durable, lookup_by_key, mix, partitions, rolling
+from wavegrid.llm.common import WordHasher, connected_components, durable, lookup_by_key, mix, partitions, rolling, row_keys
 
-NULL_ID = -(2**63)
 ODD = 0x9E3779B97F4A7C15
-HOT_LIMIT = 1_000_000  # entries of the list of hot shingles (8 MB); a shorter list costs time, never a link
-HOT_LINE = 50  # documents; fixed, so that regions of unrelated documents do not grow with the corpus
-PARITY_BITS = 512
+BINS = 18  # bits of a word's hash by which words are counted: at most 2**18 counts, whatever the data
+CROWD = 16  # shingles that more than 2**CROWD documents could share are dealt out by document too
+LEAF_WORDS = 1 << 20  # elements of all sets of a block
 
 
 class Shingler:
-    """Sorted distinct shingle hashes of texts, and each shingle's order (hot, shorter, hash): least first."""
+    """Sorted distinct shingle hashes of texts."""
 
-    def __init__(self, size: int, hot: np.ndarray | None = None):
-        self.size, self.hot, self.hasher = size, hot if hot is not None else np.zeros(0, np.uint64), WordHasher()
+    def __init__(self, size: int):
+        self.size, self.hasher = size, WordHasher(400_000)
 
-    def __call__(self, text: str | None) -> tuple[np.ndarray, np.ndarray]:
-        """(hashes, lengths in bytes), by hash."""
+    def __call__(self, text: str | None) -> np.ndarray:
+        return np.unique(self.windows(text)[0])
+
+    def windows(self, text: str | None) -> tuple[np.ndarray, np.ndarray, int]:
+        """(hashes of all shingles in place, hashes of the words, words in a shingle)."""
         words = text.encode().lower().split() if text else []
         if not words:
-            return np.zeros(0, np.uint64), np.zeros(0, np.int64)
+            return np.zeros(0, np.uint64), np.zeros(0, np.uint64), 1
         hashes = self.hasher(words)
-        lens = np.fromiter(map(len, words), np.int64, len(words))
         size = min(self.size, len(words))
-        whole = rolling(hashes, size, ODD + 2 * (self.size - size))
-        ends = np.concatenate([[0], np.cumsum(lens)])
-        found, at = np.unique(whole, return_index=True)
-        return found, (ends[size:] - ends[:-size])[at]
-
-    def first(self, hashes: np.ndarray, lens: np.ndarray, count: int) -> tuple[np.ndarray, np.ndarray]:
-        """The first `count` shingles in the order of all shingles, and which are hot."""
-        hot = np.zeros(len(hashes), bool)
-        if len(self.hot):
-            at = np.minimum(np.searchsorted(self.hot, hashes), len(self.hot) - 1)
-            hot = self.hot[at] == hashes
-        pick = np.lexsort((hashes, -lens, hot))[:count]
-        return hashes[pick], hot[pick]
+        return rolling(hashes, size, ODD + 2 * (self.size - size)), hashes, size
 
 
-def _parity(hashes: np.ndarray) -> np.ndarray:
-    """Bit b: whether an odd number of the set's hashes falls on b. Sets differ in at least as many elements as these differ in bits."""
-    odd = np.bincount((hashes & np.uint64(PARITY_BITS - 1)).astype(np.int64), minlength=PARITY_BITS) & 1
-    return np.packbits(odd.astype(np.uint8)).view(np.int64)
+def word_weights(rows: DataFrame) -> np.ndarray:
+    """For each bin of word hashes 16 log2(occurrences + 1), over all texts; bins only ever count too much."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts, seen = np.zeros(1 << BINS, np.int64), Counter()
 
-def _survey(size: int):
-    """Per document its set's size, 128-bit digest and parity bits; per Arrow batch its frequent shingles."""
+        def flush() -> None:
+            at = np.fromiter((xxhash.xxh3_64_intdigest(w) >> (64 - BINS) for w in seen), np.int64, len(seen))
+            np.add.at(counts, at, np.fromiter(seen.values(), np.int64, len(seen)))
+            seen.clear()
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingler = Shingler(size)
         for batch in batches:
-            sets = [shingler(t)[0] for t in batch.column(1).to_pylist()]
-            n = np.fromiter(map(len, sets), np.int64, len(sets))
-            digest = [xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None for s in sets]
-            bits = np.stack([_parity(s) for s in sets]) if sets else np.zeros((0, PARITY_BITS // 64), np.int64)
-            parity = pa.ListArray.from_arrays(pa.array(np.arange(len(sets) + 1, dtype=np.int32) * bits.shape[1]), pa.array(bits.ravel()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n), pa.array(digest, pa.binary()), parity, pa.nulls(len(n), pa.int64())], ["id", "n", "node", "parity", "k"])
-            seen, count = np.unique(np.concatenate([np.zeros(0, np.uint64), *sets]), return_counts=True)
-            often = count >= 3
-            m = int(often.sum())
-            yield pa.RecordBatch.from_arrays([pa.nulls(m, pa.int64()), pa.array(count[often].astype(np.int64)), pa.nulls(m, pa.binary()), pa.nulls(m, parity.type), pa.array(seen[often].view(np.int64))], ["id", "n", "node", "parity", "k"])
+            for text in batch.column(0):
+                if (text := text.as_py()) is not None:
+                    seen.update(text.encode().lower().split())
+                    if len(seen) > 200_000:
+                        flush()
+        flush()
+        at = np.flatnonzero(counts)
+        yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(counts[at])], ["bin", "n"])
+
+    found = rows.select("text").mapInArrow(run, "bin int, n long").groupBy("bin").agg(F.sum("n").alias("n")).toPandas()
+    out = np.zeros(1 << BINS, np.float64)
+    out[found["bin"].to_numpy(np.int64)] = found["n"].to_numpy(np.float64)
+    return np.rint(16 * np.log2(out + 1)).astype(np.uint16)
+
+
+def needed(n: int, keep_per_100: int) -> int:
+    """Least number of common elements of a set of n with any set that it links with."""
+    return -(-n * keep_per_100 // 100)
+
+
+def shares(n: int, keep_per_100: int) -> int:
+    """L of a set of n."""
+    need = needed(n, keep_per_100)
+    return min(4 + (n - need) // 4, need)
 
-    return run
 
+def _points(size: int, keep_per_100: int, weights):
+    """Per document its set's size and digest, the shingles it shows, those of them that a crowd may share, and how many must be shared."""
+    crowd = 16 * CROWD * size
 
-def _prefixes(size: int, keep_per_100: int, hot):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingler = Shingler(size, hot.value)
+        shingler, weight, least = Shingler(size), weights.value, {}
         for batch in batches:
-            done, nodes, counts, keys, marks = set(), [], [], [], []
-            for text in batch.column(0).to_pylist():
-                hashes, lens = shingler(text)
-                n = len(hashes)
-                if n:
-                    node = xxhash.xxh3_128_digest(hashes.tobytes())
-                    if node not in done:
-                        done.add(node)
-                        first, is_hot = shingler.first(hashes, lens, n - -(-n * keep_per_100 // 100) + 1)
-                        keys.append(first)
-                        marks.append(is_hot)
-                        nodes.append(node)
-                        counts.append(n)
-            each = np.fromiter(map(len, keys), np.int64, len(keys))
-            at = np.repeat(np.arange(len(keys)), each)
-            yield pa.RecordBatch.from_arrays([
-                pa.array(np.concatenate([np.zeros(0, np.uint64), *keys]).view(np.int64)), pa.array(np.concatenate([np.zeros(0, bool), *marks])),
-                pa.array(nodes, pa.binary()).take(pa.array(at)), pa.array(np.array(counts, np.int64)[at])], ["k", "hot", "node", "n"])
+            for a in range(0, batch.num_rows, 500):
+                ids, texts = batch.column(0).slice(a, 500), batch.column(1).slice(a, 500).to_pylist()
+                n, nodes, shown, crowded = [], [], [], []
+                for text in texts:
+                    every, words, own = shingler.windows(text)
+                    hashes = np.unique(every)
+                    m = len(hashes)
+                    n.append(m)
+                    nodes.append(xxhash.xxh3_128_digest(hashes.tobytes()) if m else None)
+                    some = many = hashes[:0]
+                    if m and m * 100 >= (m + 1) * keep_per_100:  # a different set can be near enough
+                        ends = np.concatenate([np.zeros(1, np.uint64), np.cumsum(weight[(words >> np.uint64(64 - BINS)).astype(np.int64)], dtype=np.uint64)])
+                        order = ((ends[own:] - ends[:-own]) << np.uint64(48)) | (every >> np.uint64(16))
+                        first = np.unique(order)
+                        last = first[min(m - needed(m, keep_per_100) + shares(m, keep_per_100), len(first)) - 1]
+                        pick = order <= last
+                        often = pick & (order >= np.uint64(crowd << 48))
+                        some, many = np.unique(every[pick & ~often]), np.unique(every[often])
+                    shown.append(some)
+                    crowded.append(many)
+                    if m not in least:
+                        least[m] = shares(needed(m, keep_per_100), keep_per_100)
+                lists = [pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(x) for x in xs])]).astype(np.int32)), pa.array(np.concatenate([np.zeros(0, np.uint64), *xs]).view(np.int64))) for xs in (shown, crowded)]
+                yield pa.RecordBatch.from_arrays([ids, pa.array(n, pa.int64()), pa.array(nodes, pa.binary()), *lists, pa.array([least[m] for m in n], pa.int32())], ["id", "n", "node", "shown", "crowded", "least"])
 
     return run
 
@@ -159,7 +171,7 @@ def _sets(size: int, wanted):
             texts = batch.column(1)
             for a in range(0, len(pick), 500):
                 own = pick[a : a + 500]
-                sets = [shingler(texts[i].as_py())[0] for i in own.tolist()]
+                sets = [shingler(texts[i].as_py()) for i in own.tolist()]
                 ends = np.concatenate([[0], np.cumsum(np.fromiter(map(len, sets), np.int64, len(sets)))]).astype(np.int32)
                 flat = np.concatenate([np.zeros(0, np.uint64), *sets]).view(np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array(ids[own]), pa.ListArray.from_arrays(pa.array(ends), pa.array(flat))], ["id", "shingles"])
@@ -167,92 +179,203 @@ def _sets(size: int, wanted):
     return run
 
 
-def _within_reach(pairs: DataFrame, classes: DataFrame, keep_per_100: int) -> DataFrame:
-    """pairs (x, y) without those whose parity bits differ in more places than sets of a linked pair can differ in elements."""
-    ends = [classes.select(F.col("rep").alias(e), F.col("n").alias(f"n{e}"), F.col("parity").alias(f"p{e}")) for e in "xy"]
-    both = pairs.join(ends[0], "x").join(ends[1], "y")
-    apart = sum((F.bit_count(F.col("px")[i].bitwiseXOR(F.col("py")[i])) for i in range(PARITY_BITS // 64)), F.lit(0))
-    return both.where(apart * (100 + keep_per_100) <= (F.col("nx") + F.col("ny")) * (100 - keep_per_100)).select("x", "y")
-
+def _linked(sets: list[np.ndarray], keep_per_100: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(members, their first one) of the components of two and more among sets, by exact comparison."""
+    n = np.fromiter(map(len, sets), np.int64, len(sets))
+    need = -(-n * keep_per_100 // 100)
+    _, at = np.unique(np.concatenate(sets), return_inverse=True)
+    own, alive = np.repeat(np.arange(len(sets)), n), n > 0
+    while True:  # elements that no other set has can't be common
+        count = np.bincount(at[alive[own]], minlength=int(at.max(initial=0)) + 1)
+        still = alive & (np.bincount(own, weights=count[at] > 1, minlength=len(sets)) >= need)
+        if (still == alive).all():
+            break
+        alive = still
+    points = np.flatnonzero(alive)
+    if len(points) < 2:
+        return
+    keep = alive[own] & (count[at] > 1)
+    row, col = (np.cumsum(alive) - 1)[own[keep]], np.unique(at[keep], return_inverse=True)[1]
+    order = np.argsort(col, kind="stable")
+    row, col = row[order], col[order]
+    common = np.zeros((len(points), len(points)), np.float32)
+    width = 1 + int(col.max())
+    for a in range(0, width, 4096):
+        lo, hi = np.searchsorted(col, [a, a + 4096])
+        part = np.zeros((len(points), min(4096, width - a)), np.float32)
+        part[row[lo:hi], col[lo:hi] - a] = 1
+        common += part @ part.T
+    common = common.astype(np.int64)
+    link = common * 100 >= (n[points][:, None] + n[points][None, :] - common) * keep_per_100
+    left = np.ones(len(points), bool)
+    for i in range(len(points)):
+        if left[i]:
+            reached, front = np.zeros(len(points), bool), np.zeros(len(points), bool)
+            front[i] = True
+            while front.any():
+                reached |= front
+                front = link[front].any(axis=0) & ~reached
+            left &= ~reached
+            if reached.sum() > 1:
+                yield points[reached], points[i]
+
+
+def _compared(keep_per_100: int):
+    """Rows sorted by (grp, i, j): the links' spanning forest of each."""
 
-def _distances(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """pairs (x, y) with `common` and `union`: exact counts."""
-    left = sets.select(F.col("id").alias("x"), F.col("shingles").alias("sx"))
-    right = sets.select(F.col("id").alias("y"), F.col("shingles").alias("sy"))
-    both = pairs.join(left, "x").join(right, "y").withColumn("common", F.size(F.array_intersect("sx", "sy")))
-    return both.select("x", "y", "common", (F.size("sx") + F.size("sy") - F.col("common")).alias("union"))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.Table] = []
+
+        def settle(t: pa.Table) -> Iterator[pa.RecordBatch]:
+            keys = [t[c].to_numpy() for c in ("grp", "i", "j")]
+            cut = np.flatnonzero(np.any([k[1:] != k[:-1] for k in keys], axis=0)) + 1 if t.num_rows > 1 else []
+            ids, lists = t["id"].to_numpy(), t["shingles"].combine_chunks()
+            flat, ends = lists.values.to_numpy(), lists.offsets.to_numpy()
+            one, other = [], []
+            for a, b in zip([0, *cut], [*cut, t.num_rows], strict=True):
+                if b - a > 1:
+                    for members, first in _linked([flat[ends[x] : ends[x + 1]] for x in range(a, b)], keep_per_100):
+                        one.append(ids[a + members[members != first]])
+                        other.append(np.full(len(members) - 1, ids[a + first]))
+            none = np.zeros(0, np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([none, *one])), pa.array(np.concatenate([none, *other]))], ["a", "b"])
 
+        for batch in batches:
+            if batch.num_rows:
+                t = pa.Table.from_batches([batch])
+                k, i, j = (t[c].to_numpy() for c in ("grp", "i", "j"))
+                last = int(np.flatnonzero((k != k[-1]) | (i != i[-1]) | (j != j[-1])).max(initial=-1)) + 1
+                if last:
+                    yield from settle(pa.concat_tables([*held, t.slice(0, last)]))
+                    held = []
+                held.append(t.slice(last))
+        if held:
+            yield from settle(pa.concat_tables(held))
 
-def _distinct_regions(region: DataFrame) -> DataFrame:
-    """One region of each set of points: near copies share most of their regions, and one is enough."""
-    mark = region.groupBy("k").agg(F.count(F.lit(1)).alias("g"), F.sum(F.xxhash64("id").cast("decimal(20,0)")).alias("s"), F.bit_xor(F.xxhash64("id", F.lit(1))).alias("x"))
-    kept = durable(mark.where("g > 1").groupBy("g", "s", "x").agg(F.min("k").alias("k")).select("k", "g"), "distinct-regions")
-    return lookup_by_key(region, kept, "k", "g").where("g IS NOT NULL").drop("g")
+    return run
 
 
-def _pivots(region: DataFrame, most: int) -> DataFrame:
-    """Up to `most` points of each region (k, g, pivots), first those outside its largest component: no sort holds a region."""
-    size = region.groupBy("k", "c").agg(F.count(F.lit(1)).alias("m"))
-    top = durable(size.groupBy("k").agg(F.max(F.struct("m", "c")).alias("t"), F.sum("m").alias("g")).select("k", F.col("t.c").alias("top"), "g"), "region-tops")
-    rows = lookup_by_key(region, top, "k", "g").withColumns({"late": F.col("c") == F.col("top"), "salt": F.pmod(F.xxhash64("id"), F.lit(32))})
-    some = rows.withColumn("r", F.expr("row_number() over (partition by k, salt order by late, id)")).where(F.col("r") <= most)
-    some = some.withColumn("r", F.expr("row_number() over (partition by k order by late, id)")).where(F.col("r") <= most)
-    return some.groupBy("k", "g").agg(F.array_sort(F.collect_list(F.struct("r", "id", "n", "c", "d"))).alias("pivots"))
+def _groups(rows: DataFrame, key: str) -> DataFrame:
+    """rows (key, id) to (id, grp): components of points that share a key, without points that share none."""
+    hubs = durable(rows.groupBy(key).agg(F.min("id").alias("hub"), F.count(F.lit(1)).alias("g")).where("g > 1"), "region-hubs")
+    star = lookup_by_key(rows, hubs, key, "g").where("hub < id").select(F.col("hub").alias("a"), F.col("id").alias("b"))
+    out = connected_components(star, "sharing").withColumnRenamed("component", "grp")
+    return out
 
 
-def jaccard_components(docs: DataFrame, size: int = 3, keep_per_100: int = 90, pivots: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def _sharing(points: DataFrame) -> DataFrame:
+    """Groups (id, grp) of points by the shingles that they show; points that share too few are left out."""
+    spark = points.sparkSession
+    first = points.where("node IS NOT NULL AND size(shown) + size(crowded) > 0").groupBy("node").agg(F.min("id").alias("id"), F.first("shown").alias("shown"), F.first("crowded").alias("crowded"), F.first("least").alias("least"))
+    each = F.concat(F.transform("shown", lambda k: F.struct(k.alias("k"), F.lit(False).alias("hot"))), F.transform("crowded", lambda k: F.struct(k.alias("k"), F.lit(True).alias("hot"))))
+    rows = first.select("id", "least", F.explode(each).alias("e")).select("id", "least", "e.k", F.when(F.col("e.hot"), F.col("id")).alias("spread"))
+    rows = rows.repartition(partitions(spark), "k", "spread").withColumn("g", F.expr("count(1) over (partition by k, spread)"))
+    rows = rows.where("g > 1 OR spread IS NOT NULL").select("k", "id", "least")
+    for step in range(2):
+        rows = rows.withColumn("m", F.expr("count(1) over (partition by id)")).where("m >= least").select("k", "id", "least")
+        rows = durable(rows, "shared-shingles")
+        if not step:
+            again = rows.groupBy("k").agg(F.count(F.lit(1)).alias("g")).where("g > 1")
+            rows = lookup_by_key(rows, durable(again, "shared-regions"), "k", "g").where("g IS NOT NULL").select("k", "id", "least")
+    return _groups(rows, "k")
+
+
+def _sized(rows: DataFrame, leaf: int) -> DataFrame:
+    """Per group its points, and the number of blocks that it takes to compare it."""
+    size = rows.groupBy("grp").agg(F.count(F.lit(1)).alias("g"), F.sum(F.size("shingles")).alias("words"))
+    blocks = F.ceil(F.greatest(F.col("g") / leaf, F.col("words") / LEAF_WORDS)).cast("int")
+    return durable(size.where("g > 1").withColumn("blocks", blocks), "group-sizes")
+
+
+def _compare(rows: DataFrame, keep_per_100: int) -> DataFrame:
+    """rows (grp, id, shingles, blocks): spanning forest of the links within groups; groups of several blocks meet block by block."""
+    rows = rows.withColumn("own", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    rows = rows.withColumn("other", F.explode(F.expr("sequence(0, blocks - 1)")))
+    rows = rows.select("grp", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "id", "shingles")
+    rows = rows.repartition(partitions(rows.sparkSession), "grp", "i", "j").sortWithinPartitions("grp", "i", "j")
+    return rows.mapInArrow(_compared(keep_per_100), "a long, b long")
+
+
+def _by_local_counts(rows: DataFrame, keep_per_100: int) -> DataFrame:
+    """rows (grp, id, shingles) in smaller groups: points that can share enough within their group, joined by their rarest common shingles there."""
+    each = rows.select("id", F.size("shingles").alias("n"), "grp", F.explode("shingles").alias("k")).select("id", "n", F.xxhash64("grp", "k").alias("k"))
+    count = durable(each.groupBy("k").agg(F.count(F.lit(1)).alias("g")).where("g > 1"), "local-counts")
+    each = lookup_by_key(each, count, "k", "g").where("g IS NOT NULL")
+    each = each.withColumns({"m": F.expr("count(1) over (partition by id)"), "r": F.expr("row_number() over (partition by id order by g, k)")})
+    spare = F.col("n") - F.ceil(F.col("n") * keep_per_100 / 100)  # elements that may be missing
+    shown = durable(each.where(F.col("m") >= F.col("n") - spare).where(F.col("r") <= spare + 1 - (F.col("n") - F.col("m"))).select("k", "id"), "local-shingles")
+    return rows.drop("grp").join(_groups(shown, "k"), "id")
+
+
+def _by_pivots(rows: DataFrame, keep_per_100: int, pivots: int, reach: float, turn: int) -> tuple[DataFrame, DataFrame]:
+    """rows (grp, id, shingles) to (regions as rows of new groups with `was`, the size of the group they come from; links of the pivots)."""
+    eps = 1 - keep_per_100 / 100 + 1e-9
+    order = "row_number() over (partition by grp{} order by xxhash64(id, %d), id)" % turn
+    some = rows.select("grp", "id").withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(64)))
+    some = some.withColumn("r", F.expr(order.format(", salt"))).where(F.col("r") <= pivots).withColumn("r", F.expr(order.format(""))).where(F.col("r") <= pivots)
+    some = some.join(rows.select("grp", "id", "shingles"), ["grp", "id"]).groupBy("grp").agg(F.sort_array(F.collect_list(F.struct("id", "shingles"))).alias("pivots"))
+    met = rows.join(durable(some, "group-pivots"), "grp")
+    common = F.transform("pivots", lambda p: F.size(F.array_intersect(F.col("shingles"), p["shingles"])))
+    met = met.withColumn("common", common).withColumn("union", F.zip_with("pivots", "common", lambda p, c: F.size(p["shingles"]) + F.size("shingles") - c))
+    met = met.withColumn("pivots", F.col("pivots")["id"]).withColumn("far", F.zip_with("common", "union", lambda c, u: 1 - c / u))
+    hit = F.filter(F.zip_with("pivots", F.zip_with("common", "union", lambda c, u: c * 100 >= u * keep_per_100), lambda p, yes: F.when(yes, p)), lambda p: p.isNotNull())
+    met = durable(met.withColumn("near", hit).select("grp", "id", "shingles", "was", "pivots", "far", "near", F.array_min("far").alias("d")), "pivot-distances")
+    links = met.select("id", F.explode("near").alias("b")).where("id <> b").select(F.col("id").alias("a"), "b")
+    rest = met.where(~F.array_contains("pivots", F.col("id"))).withColumn("c", F.coalesce(F.array_min("near"), "id"))
+    inside = F.least(F.col("d") + 2 * eps, F.lit(reach + eps))
+    cells = F.filter(F.transform("far", lambda x, j: F.when(x <= inside, j)), lambda j: j.isNotNull())
+    cells = F.when(F.col("d") > reach - eps, F.concat(cells, F.array(F.lit(-1)))).otherwise(cells)
+    rest = rest.select("id", "shingles", "was", "c", "grp", F.explode(cells).alias("cell")).withColumn("grp", F.xxhash64("grp", "cell", F.lit(turn))).drop("cell")
+    mixed = rest.groupBy("grp").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.count(F.lit(1)).alias("g")).where("lo < hi")
+    rest = lookup_by_key(rest, durable(mixed.select("grp", "g"), "mixed-regions"), "grp", "g").where("g IS NOT NULL")
+    return rest.select("grp", "id", "shingles", "was"), links
+
+
+def jaccard_links(rows: DataFrame, groups: DataFrame, size: int, keep_per_100: int, leaf: int, pivots: int, reach: float) -> DataFrame:
+    """Spanning links (a, b) of the points in groups (id, grp); rows has all texts by id."""
+    spark = rows.sparkSession
+    groups = durable(groups, "point-groups")
+    bitmap = spark.sparkContext.broadcast(id_filter(groups, groups.count()))
+    sets = rows.mapInArrow(_sets(size, bitmap), "id long, shingles array<long>")
+    now = durable(sets.join(groups, "id"), "point-sets")
+    links, turn = None, 0
+    while True:
+        sized = _sized(now, leaf)
+        now = lookup_by_key(now.drop("g", "words", "blocks"), sized, "grp", "g").where("g IS NOT NULL")
+        done = F.col("blocks") == 1
+        if turn > 1:  # pivots do not divide these any more
+            done = done | (F.col("g") > 0.5 * F.col("was"))
+        found = durable(_compare(now.where(done), keep_per_100), "compared-links")
+        links = found if links is None else links.unionByName(found)
+        if sized.where("blocks > 1").isEmpty():
+            return links
+        now = durable(now.where(~done), "large-groups")
+        if now.isEmpty():
+            return links
+        if not turn:
+            now = durable(_by_local_counts(now.select("grp", "id", "shingles"), keep_per_100), "local-groups")
+            now = now.withColumn("was", F.lit(None).cast("long"))
+        else:
+            now, known = _by_pivots(now.select("grp", "id", "shingles", F.col("g").alias("was")), keep_per_100, pivots, reach, turn)
+            now, links = durable(now, "pivot-regions"), links.unionByName(known)
+        turn += 1
+
+
+def jaccard_components(docs: DataFrame, size: int = 3, keep_per_100: int = 90, leaf: int = 1024, pivots: int = 6, reach: float = 0.5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per document: id_col, n_shingles, component_id; links at a Jaccard similarity of keep_per_100 / 100 or more."""
     spark = docs.sparkSession
-    eps = 1 - keep_per_100 / 100
-    rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_ID)).alias("id"), F.col(text_col).alias("text"))
-    survey = durable(rows.mapInArrow(_survey(size), "id long, n long, node binary, parity array<long>, k long"), "shingle-survey")
-    members = survey.where("k IS NULL").select("id", "n", "node")
-    often = survey.where("k IS NOT NULL").groupBy("k").agg(F.sum("n").alias("c")).where(F.col("c") >= HOT_LINE).orderBy(F.desc("c"), "k").limit(HOT_LIMIT)
-    hot = np.sort(np.array([r.k for r in often.collect()], np.int64).view(np.uint64))
-    same = survey.where("k IS NULL AND node IS NOT NULL").groupBy("node")
-    classes = durable(same.agg(F.min("id").alias("rep"), F.first("n").alias("n"), F.first("parity").alias("parity"), F.count(F.lit(1)).alias("copies")), "shingle-classes")
-
-    prefix = rows.select("text").mapInArrow(_prefixes(size, keep_per_100, spark.sparkContext.broadcast(hot)), "k long, hot boolean, node binary, n long")
-    dealt = prefix.repartition(partitions(spark), "k", F.when(F.col("hot"), F.col("node")))  # hot regions spread by point
-    dealt = dealt.dropDuplicates(["k", "hot", "node"]).withColumn("spread", F.when(F.col("hot"), F.col("node")))
-    met = dealt.withColumn("g", F.expr("count(1) over (partition by k, spread)")).where("hot OR g > 1").select("k", "node", "n")
-    region = durable(met.join(classes.select("node", "rep"), "node").select("k", F.col("rep").alias("id"), "n"), "shingle-regions")
-
-    step = F.floor(F.log("n") * (0.999 / -math.log(keep_per_100 / 100))) if keep_per_100 < 100 else F.col("n")  # sizes that can link are at most one step apart
-    region = region.withColumn("step", F.explode(F.array(step, step + 1))).withColumn("k", F.xxhash64("k", "step"))
-    region = region.select("k", "id", "n", F.col("id").alias("c"), F.lit(None).cast("double").alias("d"))
-    component, most = None, pivots
-    while True:
-        region = durable(_distinct_regions(region), "open-regions")
-        pivot = durable(_pivots(region, most), "region-pivots")
-        if pivot.isEmpty():
-            break
-        placed = lookup_by_key(region, pivot, "k", "g").where("g IS NOT NULL")
-        met = placed.select("id", "n", "c", "d", F.explode("pivots").alias("p"))
-        met = met.where("id <> p.id AND c <> p.c").where(f"least(n, p.n) * 100 >= greatest(n, p.n) * {keep_per_100}")
-        met = met.where(F.col("d").isNull() | F.col("p.d").isNull() | (F.abs(F.col("d") - F.col("p.d")) <= eps + 1e-9))
-        pairs = met.select(F.least("id", "p.id").alias("x"), F.greatest("id", "p.id").alias("y")).distinct()
-        pairs = durable(_within_reach(pairs, classes, keep_per_100), "near-pairs")
-        ends = pairs.select(F.col("x").alias("id")).unionByName(pairs.select(F.col("y").alias("id")))
-        bitmap = spark.sparkContext.broadcast(id_filter(ends, 2 * pairs.count()))
-        sets = rows.mapInArrow(_sets(size, bitmap), "id long, shingles array<long>")
-        found = durable(_distances(pairs, sets), "pair-distances")
-        links = found.where(F.col("common") * 100 >= F.col("union") * keep_per_100).select(F.col("x").alias("a"), F.col("y").alias("b"))
-        known = component.select(F.col("id").alias("a"), F.col("component").alias("b")).unionByName(links) if component is not None else links
-        component = durable(connected_components(known, "joined"), "joined-components")
-        # pivots are settled: all their links are known; so is a region whose other points are in one component
-        rest = placed.where(~F.exists("pivots", lambda p: p["id"] == F.col("id")))
-        first = rest.select("k", "id", "n", "d", F.col("pivots")[0]["id"].alias("f"))
-        far = found.select(F.col("x").alias("u"), F.col("y").alias("w"), (1 - F.col("common") / F.col("union")).alias("e"))
-        far = far.unionByName(far.select(F.col("w").alias("u"), F.col("u").alias("w"), "e"))
-        told = first.join(far, (F.col("id") == F.col("u")) & (F.col("f") == F.col("w")), "left") if most == pivots else first.withColumn("e", F.lit(None).cast("double"))
-        told = told.select("k", "id", "n", F.coalesce("d", "e").alias("d")).join(component, "id", "left").select("k", "id", "n", F.coalesce("component", "id").alias("c"), "d")
-        told = durable(told, "told-regions")
-        mixed = told.groupBy("k").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.count(F.lit(1)).alias("g")).where("lo < hi").select("k", "g")
-        region = lookup_by_key(told, durable(mixed, "mixed-regions"), "k", "g").where("g IS NOT NULL").select("k", "id", "n", "c", "d")
-        most *= 4
-    component = component.withColumnRenamed("id", "rep") if component is not None else classes.select("rep", F.col("rep").alias("component")).limit(0)
-    whole = durable(classes.join(component, "rep", "left").select("node", F.coalesce("component", "rep").alias("component_id"), "copies"), "class-components")
-    out = lookup_by_key(members, whole, "node", "copies")
-    out = out.select(F.nullif("id", F.lit(NULL_ID)).alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("component_id", "id").alias("component_id"))
-    return out.withColumn("component_id", F.nullif("component_id", F.lit(NULL_ID)))
+    docs, key = row_keys(docs.select(id_col, text_col), id_col, text_col)
+    rows = docs.select(F.col(key).alias("id"), F.col(text_col).alias("text"))
+    weights = spark.sparkContext.broadcast(word_weights(rows))
+    points = durable(rows.mapInArrow(_points(size, keep_per_100, weights), "id long, n long, node binary, shown array<long>, crowded array<long>, least int"), "shingle-points")
+    links = jaccard_links(rows, _sharing(points), size, keep_per_100, leaf, pivots, reach)
+    component = connected_components(links, "joined").withColumnRenamed("id", "rep")
+    classes = points.where("node IS NOT NULL").groupBy("node").agg(F.min("id").alias("rep"), F.count(F.lit(1)).alias("copies"))
+    whole = classes.join(component, "rep", "left").select("node", F.coalesce("component", "rep").alias("component"), "copies")
+    out = lookup_by_key(points.select("id", "n", "node"), durable(whole, "class-components"), "node", "copies")
+    out = out.select(F.col("id").alias(key), F.col("n").alias("n_shingles"), F.coalesce("component", "id").alias("component_id"))
+    if key == id_col:
+        return out
+    out = durable(out.join(docs.select(key, id_col), key), "numbered-components")
+    least = durable(out.groupBy("component_id").agg(F.min(F.col(id_col).cast("long")).alias("least"), F.count(F.lit(1)).alias("g")), "component-ids")
+    return lookup_by_key(out, least, "component_id", "g").select(id_col, "n_shingles", F.col("least").alias("component_id"))
