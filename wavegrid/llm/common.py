@@ -88,21 +88,20 @@ def connected_components(edges: DataFrame, label: str = "components") -> DataFra
 
     Alternates two steps until the edge set is a star around each smallest id: every vertex first hands its larger
     neighbours to its smallest one, then its smaller ones. Each round is a written table; nothing goes to the driver
-    but a count and a checksum.
+    but whether it is done.
     """
     tidy = edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
-    now, seen = durable(tidy, label), None
+    now = durable(tidy, label)
     while True:
+        ends = now.select("u", F.lit(1).alias("up"), F.lit(0).alias("down")).unionByName(now.select(F.col("v").alias("u"), F.lit(0).alias("up"), F.lit(1).alias("down")))
+        if ends.groupBy("u").agg(F.sum("up").alias("up"), F.max("down").alias("down")).where("up > 1 or up + down > 1").isEmpty():
+            break  # every vertex has one smaller neighbour or none, and those that have one are nobody's
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.where("v > u").join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         root = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(root, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         now = durable(small.unionByName(root.select("u", F.col("m").alias("v"))).distinct(), label)
-        mark = now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
-        if mark == seen:
-            break
-        seen = mark
     roots = now.select(F.col("v").alias("id")).distinct().select("id", F.col("id").alias("component"))
     return now.select(F.col("u").alias("id"), F.col("v").alias("component")).unionByName(roots)
 

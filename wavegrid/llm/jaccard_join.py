@@ -5,8 +5,8 @@ Distance is 1 - |A n B| / |A u B|, a metric. Two documents link when it is at mo
 * Copies first: documents with equal sets become one point.
 * What no ball of radius eps can reach leaves. All shingles have an order (rare words before frequent ones, by counts over all documents, then
   by hash). A point shows its first floor(eps n) + L shingles; linked points must show at least min(L) of the same ones. So points
-  that share fewer with all others together are done, and points that share any are joined into groups (connected components of
-  the sharing); all links lie within groups.
+  that share fewer with all others together are done. The others are joined into groups (connected components): by shingles that more than FEW
+  points show, and in pairs where those that both show with few others could be enough. All links lie within groups.
 * Large groups are divided by a metric-space join. First once by the same rule with exact counts within the group, where a point
   with more than floor(eps n) shingles of its own is done. Then by pivots: points of the group, with exact distances to all of its points.
   Each point belongs to the region of its nearest pivot, or, if that is further than `reach`, to the outer region. By the
@@ -40,6 +40,7 @@ from wavegrid.llm.common import WordHasher, connected_components, durable, looku
 ODD = 0x9E3779B97F4A7C15
 BINS = 18  # bits of a word's hash by which words are counted: at most 2**18 counts, whatever the data
 CROWD = 16  # shingles that more than 2**CROWD documents could share are dealt out by document too
+FEW = 16  # pairs of points are counted for shingles that at most so many points show
 LEAF_WORDS = 1 << 20  # elements of all sets of a block
 
 
@@ -255,12 +256,21 @@ def _compared(keep_per_100: int):
     return run
 
 
-def _groups(rows: DataFrame, key: str) -> DataFrame:
-    """rows (key, id) to (id, grp): components of points that share a key, without points that share none."""
+def _stars(rows: DataFrame, key: str) -> DataFrame:
+    """rows (key, id): links (a, b) of each key's points to its least one."""
     hubs = durable(rows.groupBy(key).agg(F.min("id").alias("hub"), F.count(F.lit(1)).alias("g")).where("g > 1"), "region-hubs")
-    star = lookup_by_key(rows, hubs, key, "g").where("hub < id").select(F.col("hub").alias("a"), F.col("id").alias("b"))
-    out = connected_components(star, "sharing").withColumnRenamed("component", "grp")
-    return out
+    return lookup_by_key(rows, hubs, key, "g").where("hub < id").select(F.col("hub").alias("a"), F.col("id").alias("b"))
+
+
+def _enough(rows: DataFrame) -> DataFrame:
+    """rows (k, id, least, g) of keys with at most FEW points: pairs (a, b) that can share as many shingles as they must, the others of both counted as shared."""
+    few = rows.where(F.col("g") <= FEW).groupBy("k").agg(F.array_sort(F.collect_list(F.struct("id", "least"))).alias("p"))
+    pairs = few.select(F.explode(F.expr(f"flatten(transform(p, (x, i) -> transform(slice(p, i + 2, {FEW}), y -> struct(x.id as a, y.id as b, greatest(x.least, y.least) as need))))")).alias("e"))
+    pairs = durable(pairs.groupBy("e.a", "e.b").agg(F.count(F.lit(1)).alias("s"), F.max("e.need").alias("need")), "sharing-pairs")
+    rest = rows.where(F.col("g") > FEW).groupBy("id").agg(F.count(F.lit(1)).alias("more"))
+    for end in "ab":
+        pairs = pairs.join(rest.select(F.col("id").alias(end), F.col("more").alias(f"more_{end}")), end, "left")
+    return pairs.where("s + coalesce(least(more_a, more_b) * int(more_a is not null and more_b is not null), 0) >= need").select("a", "b")
 
 
 def _sharing(points: DataFrame) -> DataFrame:
@@ -271,13 +281,13 @@ def _sharing(points: DataFrame) -> DataFrame:
     rows = first.select("id", "least", F.explode(each).alias("e")).select("id", "least", "e.k", F.when(F.col("e.hot"), F.col("id")).alias("spread"))
     rows = rows.repartition(partitions(spark), "k", "spread").withColumn("g", F.expr("count(1) over (partition by k, spread)"))
     rows = rows.where("g > 1 OR spread IS NOT NULL").select("k", "id", "least")
-    for step in range(2):
-        rows = rows.withColumn("m", F.expr("count(1) over (partition by id)")).where("m >= least").select("k", "id", "least")
-        rows = durable(rows, "shared-shingles")
-        if not step:
-            again = rows.groupBy("k").agg(F.count(F.lit(1)).alias("g")).where("g > 1")
-            rows = lookup_by_key(rows, durable(again, "shared-regions"), "k", "g").where("g IS NOT NULL").select("k", "id", "least")
-    return _groups(rows, "k")
+    enough = F.expr("count(1) over (partition by id)")
+    rows = durable(rows.withColumn("m", enough).where("m >= least").select("k", "id", "least"), "shown-shingles")
+    again = rows.groupBy("k").agg(F.count(F.lit(1)).alias("g")).where("g > 1")
+    rows = lookup_by_key(rows, durable(again, "shared-regions"), "k", "g").where("g IS NOT NULL")
+    rows = durable(rows.withColumn("m", enough).where("m >= least").select("k", "id", "least", "g"), "shared-shingles")
+    edges = _enough(rows).unionByName(_stars(rows.where(F.col("g") > FEW).select("k", "id"), "k"))
+    return connected_components(edges, "sharing").withColumnRenamed("component", "grp")
 
 
 def _sized(rows: DataFrame, leaf: int) -> DataFrame:
@@ -304,7 +314,7 @@ def _by_local_counts(rows: DataFrame, keep_per_100: int) -> DataFrame:
     each = each.withColumns({"m": F.expr("count(1) over (partition by id)"), "r": F.expr("row_number() over (partition by id order by g, k)")})
     spare = F.col("n") - F.ceil(F.col("n") * keep_per_100 / 100)  # elements that may be missing
     shown = durable(each.where(F.col("m") >= F.col("n") - spare).where(F.col("r") <= spare + 1 - (F.col("n") - F.col("m"))).select("k", "id"), "local-shingles")
-    return rows.drop("grp").join(_groups(shown, "k"), "id")
+    return rows.drop("grp").join(connected_components(_stars(shown, "k"), "sharing").withColumnRenamed("component", "grp"), "id")
 
 
 def _by_pivots(rows: DataFrame, keep_per_100: int, pivots: int, reach: float, turn: int) -> tuple[DataFrame, DataFrame]:
