@@ -13,9 +13,12 @@ ends the item before it, a cell that stands in no row opens one, end tags close
 * list items get a dash or their number (start, value and reversed are kept) and are indented by depth;
 * cells of a table row stand in columns padded to the widest cell (80 characters at most); cells with several lines keep them side by side.
 
-Nothing recurses, so depth of nesting has no limit.
+Nothing recurses, so depth of nesting has no limit. Markup is read by a scanner that never goes back: a comment without an end reaches to
+the end of the page; a tag whose quotes do not close ends at its first ">", and from there on quotes are not heeded in tags; without any further ">"
+the rest is text. Elements in scope are found by their positions in the stack, not by walking it.
 
-Defined cases: null html gives null text; empty html an empty text; broken markup never fails, and what isn't a tag is text.
+Defined cases: null html gives null text; empty html an empty text; broken markup never fails, and what isn't a tag is text. Very long
+pages take time in proportion to their length (but for tables within tables, whose text is laid out once a level).
 Ids that repeat or are null are rendered row by row. An empty table gives an empty result. Other columns pass through; columns that bear the name
 of an output column are replaced.
 """
@@ -45,11 +48,12 @@ ENDS_P = (BLOCK | frozenset(["hr"])) - frozenset("html body tr caption option op
 TABLE_PARTS = frozenset("table tr td th caption thead tbody tfoot".split())
 SECTIONS = frozenset("thead tbody tfoot".split())
 
-TAG = re.compile(r"""<(?:!--(.*?)(?:--!?>|\Z)|(/?)([a-zA-Z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*)>|[!?/][^>]*(?:>|\Z))""", re.S)
+NAME = re.compile(r"[a-zA-Z][^\s/>]*")
 ATTR = re.compile(r"""([^\s"'<>/=]+)(?:\s*=\s*("[^"]*"|'[^']*'|[^\s"'=<>`]+))?""")
 UNQUOTED_SLASH = re.compile(r"""=\s*[^\s"'<>=`]*/\Z""")  # the slash is the end of a value
 HIDES = re.compile(r"display\s*:\s*none|visibility\s*:\s*(?:hidden|collapse)", re.I)
 WIDEST = 80
+DEEPEST = 40  # levels of lists and quotations that are indented; deeper ones stand at this depth
 
 
 class Page:
@@ -66,7 +70,7 @@ class Page:
         if self.gap and self.out:
             self.out.append("\n" * self.gap)
         if self.gap or not self.out:
-            pad = "".join(self.indent)
+            pad = "".join(self.indent[:DEEPEST])
             if self.marker:
                 pad = pad[: max(0, len(pad) - len(self.marker))] + self.marker
                 self.marker = ""
@@ -140,26 +144,102 @@ def _attrs(text: str) -> dict[str, str]:
     return {k.lower(): unescape(v.strip("\"'")) if v else "" for k, v in ATTR.findall(text)} if text.strip(" /\n\t\r") else {}
 
 
+class Scanner:
+    """Cuts html into text and markup, each character once."""
+
+    def __init__(self, html: str):
+        self.html, self.at, self.quotes = html, 0, True
+        self.last = {c: html.rfind(c) for c in "<>\"'"}
+
+    def _tag_end(self, at: int) -> int:
+        """Place of the ">" that ends the tag whose attributes begin at `at`; -1: none."""
+        html, p = self.html, at
+        while self.quotes:
+            end = html.find(">", p)
+            if end < 0:
+                break
+            q = min((x for x in (html.find(c, p, end) for c in "\"'") if x >= 0), default=-1)
+            if q < 0:
+                return end
+            close = html.find(html[q], q + 1) if q < self.last[html[q]] else q  # a quote without its fellow is a character
+            p = close + 1
+        self.quotes = self.quotes and at > self.last[">"]
+        return html.find(">", at) if at <= self.last[">"] else -1
+
+    def next(self) -> tuple[str, str, str, str]:
+        """(text before, kind, name, rest); kind is start, end, other or, at the end of the page, nothing."""
+        html, begin, p = self.html, self.at, self.at
+        while p <= self.last["<"]:
+            p = html.find("<", p)
+            c = html[p + 1 : p + 2]
+            if c == "!" and html.startswith("--", p + 2):
+                stop = html.find("-->", p + 4) if p + 4 <= self.last[">"] else -1
+                bang = html.find("--!>", p + 4, stop + 3 if stop >= 0 else len(html))
+                self.at = bang + 4 if bang >= 0 else stop + 3 if stop >= 0 else len(html)
+                return html[begin:p], "other", "", ""
+            if c and c in "!?" or c == "/" and not NAME.match(html, p + 2):
+                end = html.find(">", p) if p <= self.last[">"] else -1
+                self.at = end + 1 if end >= 0 else len(html)
+                return html[begin:p], "other", "", html[p : p + 9]
+            name = NAME.match(html, p + 1 + (c == "/"))
+            if name:
+                end = self._tag_end(name.end())
+                if end < 0:
+                    break
+                self.at = end + 1
+                return html[begin:p], "end" if c == "/" else "start", name[0].lower(), html[name.end() : end]
+            p += 1
+        self.at = len(html)
+        return html[begin:], "", "", ""
+
+    def raw(self, tag: str) -> str:
+        """Text up to the end tag of `tag`, which is read too; without one the rest of the page."""
+        begin = self.at
+        close = re.compile(rf"</{re.escape(tag)}(?=[\s/>])", re.I).search(self.html, begin)
+        end = self.html.find(">", close.end()) if close else -1
+        stop = close.start() if end >= 0 else len(self.html)
+        self.at = end + 1 if end >= 0 else len(self.html)
+        return self.html[begin:stop]
+
+
 class Renderer:
     def __init__(self):
         self.page = Page()
         self.open: list[list] = []  # [tag, hidden from here, what it restores, svg or math or nothing]
+        self.where: dict[str, list[int]] = {}  # places in `open` of each tag
+        self.html: list[int] = []  # places of elements of neither svg nor math
+        self.gates: list[int] = []  # places of elements of svg and math that hold HTML
         self.hidden = 0
         self.pre = 0
         self.grids: list[tuple[Grid, Page]] = []
         self.items = self.tables = 0
-        self.count: dict[str, int] = {}
 
     # -- tree
+    def _last(self, tag: str) -> int:
+        own = self.where.get(tag)
+        return own[-1] if own else -1
+
     def _has(self, tag: str, stop: frozenset[str]) -> bool:
-        if not self.count.get(tag):
-            return False
-        for e in reversed(self.open):
-            if e[0] == tag:
-                return True
-            if e[0] in stop or e[3] and e[0] in HTML_INSIDE:
-                return False
-        return False
+        at = self._last(tag)
+        return at >= 0 and (not self.gates or self.gates[-1] <= at) and all(self._last(s) <= at for s in stop)
+
+    def _enter(self, entry: list) -> None:
+        at = len(self.open)
+        self.open.append(entry)
+        self.where.setdefault(entry[0], []).append(at)
+        if not entry[3]:
+            self.html.append(at)
+        elif entry[0] in HTML_INSIDE:
+            self.gates.append(at)
+
+    def _leave(self) -> list:
+        entry = self.open.pop()
+        self.where[entry[0]].pop()
+        if not entry[3]:
+            self.html.pop()
+        elif entry[0] in HTML_INSIDE:
+            self.gates.pop()
+        return entry
 
     def _foreign(self, also: frozenset[str] = frozenset()) -> str:
         """svg or math where what comes next belongs to it; `also` names elements that hold HTML but are asked for themselves."""
@@ -229,10 +309,8 @@ class Renderer:
         if kind == "svg" and tag == "svg":
             hide += 1  # but for its text
         elif kind == "svg" and tag in ("text", "foreignobject"):
-            holder = next(e[0] for e in reversed(self.open) if e[0] in ("svg", "text", "foreignobject"))
-            hide -= holder == "svg"
-        self.open.append([tag, hide, None, kind])
-        self.count[tag] = self.count.get(tag, 0) + 1
+            hide -= max(("svg", "text", "foreignobject"), key=self._last) == "svg"
+        self._enter([tag, hide, None, kind])
         self.hidden += hide
         if not self.hidden:
             self._part(tag)
@@ -258,8 +336,7 @@ class Renderer:
                     page.flow(f" {attrs['value']} ")
             return
         entry = [tag, hide or shut, None, ""]
-        self.open.append(entry)
-        self.count[tag] = self.count.get(tag, 0) + 1
+        self._enter(entry)
         self.hidden += entry[1]
         if self.hidden:
             if tag == "table":  # cells of a hidden table still nest rightly
@@ -277,7 +354,7 @@ class Renderer:
             self.grids[-1][0].span = min(max(int(span), 1), 1000) if span.isascii() and span.isdigit() and len(span) < 6 else 1
             return
         if tag in SPACED:
-            page.block(2 if not (tag in ("ul", "ol", "menu", "dir") and self.count.get("li")) else 1)
+            page.block(2 if not (tag in ("ul", "ol", "menu", "dir") and self.where.get("li")) else 1)
         elif tag in BLOCK:
             page.block(1)
         if tag == "table":
@@ -291,7 +368,8 @@ class Renderer:
             entry[2] = [int(start) if re.fullmatch(r"-?\d{1,9}", start) else 1, -1 if "reversed" in attrs else 1]
         elif tag == "li":
             self.items += 1
-            holder = next((e for e in reversed(self.open[:-1]) if e[0] in ("ol", "ul", "menu", "dir")), None)
+            list_at = max(map(self._last, ("ol", "ul", "menu", "dir")))
+            holder = self.open[list_at] if list_at >= 0 else None
             mark = "- "
             if holder and holder[0] == "ol" and holder[2]:
                 value = attrs.get("value", "")
@@ -309,8 +387,7 @@ class Renderer:
             entry[2] = "shut"
 
     def _close(self) -> str:
-        tag, hid, kept, kind = self.open.pop()
-        self.count[tag] -= 1
+        tag, hid, kept, kind = self._leave()
         was_hidden, self.hidden = self.hidden, self.hidden - hid
         if kind:
             if not was_hidden:
@@ -342,7 +419,7 @@ class Renderer:
             return tag
         page = self.page
         if tag in SPACED:
-            page.block(2 if not (tag in ("ul", "ol", "menu", "dir") and self.count.get("li")) else 1)
+            page.block(2 if not (tag in ("ul", "ol", "menu", "dir") and self.where.get("li")) else 1)
         elif tag in BLOCK:
             page.block(1)
         if isinstance(kept, Page):
@@ -360,12 +437,9 @@ class Renderer:
                 while self._foreign():
                     self._close()
             else:
-                for e in reversed(self.open):
-                    if not e[3]:
-                        break
-                    if e[0] == tag:
-                        self._pop_to(tag)
-                        return
+                if self._last(tag) > (self.html[-1] if self.html else -1):
+                    self._pop_to(tag)
+                    return
         if tag == "br":
             self._leave_head()
         if tag in ("td", "th", "tr", "caption") or tag in SECTIONS:
@@ -392,32 +466,25 @@ class Renderer:
             self.page.flow(text)
 
     def run(self, html: str) -> str:
-        at, n = 0, len(html)
-        while at < n:
-            m = TAG.search(html, at)
-            if not m:
-                self.words(html[at:])
+        scan = Scanner(html)
+        while True:
+            began = scan.at
+            text, kind, tag, rest = scan.next()
+            if text:
+                self.words(text)
+            if not kind:
                 break
-            if m.start() > at:
-                self.words(html[at : m.start()])
-            at = m.end()
-            tag = m[3]
-            if not tag:
-                if self.open and self.open[-1][3] and m[0].startswith("<![CDATA["):
-                    stop = html.find("]]>", m.start())
-                    self.words(html[m.start() + 9 : stop if stop >= 0 else n].replace("&", "&amp;"))
-                    at = stop + 3 if stop >= 0 else n
-                continue
-            tag = tag.lower()
-            if m[2]:
+            if kind == "other":
+                if rest == "<![CDATA[" and self.open and self.open[-1][3]:
+                    begin = began + len(text) + 9
+                    stop = html.find("]]>", begin)
+                    self.words(html[begin : stop if stop >= 0 else None].replace("&", "&amp;"))
+                    scan.at = stop + 3 if stop >= 0 else len(html)
+            elif kind == "end":
                 self.end(tag)
-                continue
-            if self.start(tag, m[4]) and tag in RAW:
-                close = re.compile(rf"</{re.escape(tag)}(?=[\s/>])[^>]*>", re.I).search(html, at)
-                stop = close.start() if close else n
-                self.words(html[at:stop])
+            elif self.start(tag, rest) and tag in RAW:
+                self.words(scan.raw(tag))
                 self.end(tag)
-                at = close.end() if close else n
         while self.open:
             self._close()
         return self.page.text()
