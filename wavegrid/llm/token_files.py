@@ -1,6 +1,6 @@
 """Token-id files: patched frame-of-reference blocks.
 
-A shard file holds the ids of a run of documents, in id order, in blocks of 256. A block stores its minimum and the low
+A shard is a run of documents in id order, in files of at most about `file_ids` ids (a document is never divided), in blocks of 256. A block stores its minimum and the low
 bits of the differences at the width that covers a chosen percentile of them; the few larger differences keep
 their high bits in an exception list. All numbers are little-endian:
 
@@ -8,10 +8,12 @@ their high bits in an exception list. All numbers are little-endian:
     blocks: u32 minimum | u8 width | u16 exceptions | packed low bits | exceptions x u8 position | exceptions x u32 high bits
     directory: i64 id, u8 id is null, u32 ids of each document (three columns) | u64 start of each block in the file
 
-Block starts are indexed, so any document's ids are read without unpacking what stands before.
+Block starts are indexed, so any document's ids are read without reading or unpacking what stands before: a reader holds the
+directory of one file and one run of blocks.
 
 Defined cases: a null text is an empty text and has just the end id; null ids sort first; rows with equal ids are
-ordered by the hash of their text. An empty table gives no files and an empty result. Other columns are not read.
+ordered by the hash of their text and may stand in several shards; a very long text is a file by itself if need be. An empty table gives
+no files and an empty result. Other columns are not read.
 """
 
 from __future__ import annotations
@@ -137,83 +139,89 @@ class ShardWriter:
 
 
 class ShardReader:
-    """A whole file in memory (shards are of bounded size)."""
+    """One file by its index: the directory is held, ids are read by runs of blocks."""
 
-    def __init__(self, content: bytes):
-        self.data = np.frombuffer(content, np.uint8)
-        magic, block, self.ids, self.docs, blocks, at = HEAD.unpack(content[-HEAD.size :])
+    def __init__(self, path: str):
+        from pyarrow import fs
+
+        store, own = fs.FileSystem.from_uri(path)
+        self.file = store.open_input_file(own)
+        end = self.file.size() - HEAD.size
+        magic, block, self.ids, self.docs, blocks, at = HEAD.unpack(self.file.read_at(HEAD.size, end))
         if magic != b"PFR1" or block != BLOCK:
             raise ValueError("not a token-id file")
-        take = lambda kind, n, at: np.frombuffer(content, kind, n, at)
-        self.keys, self.void = take("<i8", self.docs, at), take(np.uint8, self.docs, at + 8 * self.docs)
-        self.counts = take("<u4", self.docs, at + 9 * self.docs).astype(np.int64)
-        self.starts = take("<u8", blocks, at + 13 * self.docs).astype(np.int64)
+        index = self.file.read_at(end - at, at)
+        take = lambda kind, n, skip: np.frombuffer(index, kind, n, skip)
+        self.keys, self.void = take("<i8", self.docs, 0), take(np.uint8, self.docs, 8 * self.docs)
+        self.counts = take("<u4", self.docs, 9 * self.docs).astype(np.int64)
+        self.starts = np.append(take("<u8", blocks, 13 * self.docs).astype(np.int64), at)
 
     def span(self, a: int, b: int) -> np.ndarray:
-        """ids a to b of the file, unpacking only the blocks that hold them."""
-        first = a // BLOCK
-        ids = unpack_blocks(self.data, self.starts[first : -(-b // BLOCK)])
+        """ids a to b of the file, from only the blocks that hold them."""
+        first, last = a // BLOCK, -(-b // BLOCK)
+        low, high = int(self.starts[first]), int(self.starts[last])
+        ids = unpack_blocks(np.frombuffer(self.file.read_at(high - low, low), np.uint8), self.starts[first:last] - low)
         return ids[a - first * BLOCK : b - first * BLOCK]
 
-    def documents(self, most: int = 2_000_000) -> Iterator[tuple[int, int, np.ndarray]]:
-        """(first document, start of its ids, ids) for runs of documents of bounded size."""
+    def documents(self, most: int = 1_000_000) -> Iterator[tuple[int, int, int, np.ndarray]]:
+        """(first document, the one after the last, start of their ids, ids) for runs of documents of bounded size."""
         ends = np.cumsum(self.counts)
         a = 0
         while a < self.docs:
             base = int(ends[a] - self.counts[a])
             b = max(a + 1, int(np.searchsorted(ends, base + most, "right")))
-            yield a, base, self.span(base, int(ends[b - 1]))
+            yield a, b, base, self.span(base, int(ends[b - 1]))
             a = b
 
 
-def write_token_files(docs: DataFrame, tokenizer_path: str, path: str | None = None, end_id: int = 2, id_col: str = "doc_id", text_col: str = "text") -> tuple[str, list[tuple[int, int, int]]]:
-    """Writes shards of ascending id ranges; returns the folder and (shard, ids, documents) of each, a row a file."""
+def write_token_files(docs: DataFrame, tokenizer_path: str, path: str | None = None, end_id: int = 2, file_ids: int = 32_000_000, id_col: str = "doc_id", text_col: str = "text") -> tuple[str, list[tuple[int, int, int, int]]]:
+    """Writes shards of ascending id ranges; returns the folder and (shard, file, ids, documents), a row a file."""
     spark = docs.sparkSession
     path = path or fresh_path(spark, "token-files")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        part, out = TaskContext.get().partitionId(), None
+        part, out, done = TaskContext.get().partitionId(), None, []
         for batch in batches:
-            keys, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for a, b, flat, counts in encode_in_parts(tokenizer_path, texts, tail=end_id):
-                out = out or ShardWriter(f"{path}/shard-{part:06d}.pfr")
-                out.add(keys[a:b], counts, flat)
+            for at in range(0, batch.num_rows, 1000):
+                keys, texts = (c.slice(at, 1000).to_pylist() for c in batch.columns)
+                for a, b, flat, counts in encode_in_parts(tokenizer_path, texts, tail=end_id):
+                    if out and out.ids + len(flat) > file_ids:
+                        done.append(out.close())
+                        out = None
+                    out = out or ShardWriter(file_of(path, part, len(done)))
+                    out.add(keys[a:b], counts, flat)
         if out:
-            ids, n = out.close()
-            yield pa.RecordBatch.from_arrays([pa.array([x], pa.int64()) for x in (part, ids, n)], ["shard", "ids", "docs"])
+            done.append(out.close())
+        if done:
+            ids, n = zip(*done, strict=True)
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in ([part] * len(done), range(len(done)), ids, n)], ["shard", "file", "ids", "docs"])
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    ranged = rows.repartitionByRange(partitions(spark), "doc_id").sortWithinPartitions("doc_id", F.xxhash64("text"))
-    return path, sorted(tuple(r) for r in ranged.mapInArrow(run, "shard long, ids long, docs long").collect())
+    order = ["doc_id", F.xxhash64("text"), F.monotonically_increasing_id()]  # rows that are equal are dealt out too
+    ranged = rows.withColumns({"h": order[1], "m": order[2]}).repartitionByRange(partitions(spark), "doc_id", "h", "m").sortWithinPartitions("doc_id", "h", "m")
+    return path, sorted(tuple(r) for r in ranged.select("doc_id", "text").mapInArrow(run, "shard long, file long, ids long, docs long").collect())
+
 
+def file_of(path: str, shard: int, number: int) -> str:
+    return f"{path}/shard-{shard:06d}-{number:05d}.pfr"
 
-def read_token_files(spark: SparkSession, path: str, shards: list[tuple[int, int, int]]) -> DataFrame:
+
+def read_token_files(spark: SparkSession, path: str, files: list[tuple[int, int, int, int]]) -> DataFrame:
     """One row per document: doc_id, start (ids of all documents before it), n_tokens, ids (little-endian 32-bit)."""
-    base, at = [], 0
-    for shard, ids, _ in shards:
-        base.append((shard, at))
-        at += ids
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for name, content in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                shard = int(name.rpartition("shard-")[2].partition(".")[0])
-                file = ShardReader(content.as_py())
-                for a, first, ids in file.documents():
-                    n = file.counts[a : a + int(np.searchsorted(np.cumsum(file.counts[a:]), len(ids), "right"))]
+            for name, base in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                file = ShardReader(name)
+                for a, b, first, ids in file.documents():
+                    n = file.counts[a:b]
                     ends = np.cumsum(n)
-                    b = a + len(n)
-                    body = pa.Array.from_buffers(pa.binary(), len(n), [None, pa.py_buffer((np.concatenate([[0], ends]) * 4).astype(np.int32)), pa.py_buffer(np.ascontiguousarray(ids, "<u4"))])
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array(np.full(len(n), shard)), pa.array(file.keys[a:b], mask=file.void[a:b].astype(bool)), pa.array(first + ends - n), pa.array(n), body],
-                        ["shard", "doc_id", "start", "n_tokens", "ids"])
-
-    kinds = "shard long, doc_id long, start long, n_tokens long, ids binary"
-    if not shards:
-        return spark.createDataFrame([], kinds).drop("shard")
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.pfr").load(path).select("path", "content")
-    found = files.mapInArrow(run, kinds)
-    starts = spark.createDataFrame(base, "shard long, base long")  # a row per file
-    return found.join(F.broadcast(starts), "shard").select("doc_id", (F.col("start") + F.col("base")).alias("start"), "n_tokens", "ids")
-
-
+                    body = pa.Array.from_buffers(pa.binary(), b - a, [None, pa.py_buffer((np.concatenate([[0], ends]) * 4).astype(np.int32)), pa.py_buffer(np.ascontiguousarray(ids, "<u4"))])
+                    yield pa.RecordBatch.from_arrays([pa.array(file.keys[a:b], mask=file.void[a:b].astype(bool)), pa.array(base + first + ends - n), pa.array(n), body], ["doc_id", "start", "n_tokens", "ids"])
+
+    kinds = "doc_id long, start long, n_tokens long, ids binary"
+    if not files:
+        return spark.createDataFrame([], kinds)
+    starts = np.cumsum([0, *(ids for _, _, ids, _ in files)]).tolist()
+    each = [(file_of(path, shard, number), start) for (shard, number, _, _), start in zip(files, starts, strict=False)]
+    return spark.createDataFrame(each, "name string, base long").repartition(min(len(each), 10_000)).mapInArrow(run, kinds)

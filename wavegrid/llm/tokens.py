@@ -47,13 +47,13 @@ class PieceCache:
     The key of a piece is the piece without its leading space; a leading line feed stays; any other piece gets FIRST.
     """
 
-    def __init__(self, path: str, limit: int = 1_500_000):
+    def __init__(self, path: str, limit: int = 300_000, limit_chars: int = 6_000_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.marks = sorted({t.content[:2] for t in self.tokenizer.get_added_tokens_decoder().values()})
-        self.limit = limit
+        self.limit, self.limit_chars = limit, limit_chars
         one = lambda text: self.tokenizer.pre_tokenizer.pre_tokenize_str(text)
         self.keeps_space = any(p.startswith(one("a b")[1][0][:-1]) and len(p) > 1 for p, _ in one("a b")[1:])
         # how the byte-level step writes each byte, read off the tokenizer itself
@@ -70,7 +70,7 @@ class PieceCache:
         self.number = _Numbers()
         self.flat = np.zeros(1 << 16, np.uint32)
         self.start = np.zeros(1 << 12, np.int64)  # of each piece, and the end
-        self.pieces = self.used = 0
+        self.pieces = self.used = self.chars = 0
 
     def _append(self, flat: np.ndarray, lens: np.ndarray) -> None:
         need, more = self.used + len(flat), self.pieces + len(lens)
@@ -104,6 +104,7 @@ class PieceCache:
     def _learn(self) -> None:
         """Encodes the new pieces: plain words by the tokenizer's model alone, others by the whole tokenizer."""
         fresh, self.number.fresh = self.number.fresh, []
+        self.chars += sum(map(len, fresh))
         ids: list[list[int] | None] = []
         other: list[str] = []
         model = self.tokenizer.model.tokenize
@@ -138,7 +139,7 @@ class PieceCache:
 
     def encode(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts in a row, number of ids of each text)."""
-        if len(self.number) > self.limit:
+        if len(self.number) > self.limit or self.chars > self.limit_chars:
             self.clear()
         keys: list[str] = []
         sizes = np.zeros(len(texts), np.int64)
@@ -178,7 +179,7 @@ def cache_for(path: str) -> PieceCache:
     return _caches[path]
 
 
-def encode_in_parts(path: str, texts: list[str | None], tail: int | None = None, most_chars: int = 4_000_000):
+def encode_in_parts(path: str, texts: list[str | None], tail: int | None = None, most_chars: int = 2_000_000):
     """Yields (first, last, flat ids, lengths) for runs of texts of bounded size; tail, if given, ends every text."""
     cache, a = cache_for(path), 0
     while a < len(texts):
