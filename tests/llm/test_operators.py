@@ -3,6 +3,7 @@
 import hashlib
 import random
 import re
+import time
 import zlib
 from collections import defaultdict
 
@@ -349,7 +350,10 @@ def test_blocks_round_trip():
 def test_token_files(spark, docs, rows, none):
     path = public_path("word_bpe_49k.json")
     tok = Tokenizer.from_file(path)
-    where, shards = write_token_files(docs, path)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 5)
+    where, shards = write_token_files(docs, path, file_ids=500)  # several files a shard
+    spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert len(shards) > len({s for s, *_ in shards}) and sum(n for *_, n in shards) == docs.count()
     got = read_token_files(spark, where, shards).orderBy("doc_id").collect()
     at = 0
     for r, (i, t, *_) in zip(got, rows, strict=True):
@@ -425,6 +429,20 @@ def test_implied_head_and_foreign_elements(html, want):
     assert render(html)[0].strip() == want
 
 
+@pytest.mark.parametrize("part", ["<b", '<a "', "<!--", "a<b ", "</script", "<ul><li>a", "<p><table><td><b>", "<a 'x\">", "<!-- -->"])
+def test_hostile_pages_take_linear_time(part):
+    """200 KB each, by a scanner that was once cubic; far above what a linear one needs."""
+    began = time.time()
+    render(part * (200_000 // len(part)))
+    render("<svg>" + part * (100_000 // len(part)) + "<div></x>" * 10_000)
+    assert time.time() - began < 20
+
+
+@pytest.mark.parametrize("html,want", [("a <b", "a <b"), ('<i title="x>y">z</i>', "z"), ('<i title="x>y</i>z', "yz"), ("1 < 2 <3>", "1 < 2 <3>"), ("a<!-- b --!>c<!-- d", "ac"), ("a</ b>c<?d>e", "ace"), ("<script>x</script y>z", "z")])
+def test_broken_markup(html, want):
+    assert render(html)[0] == want
+
+
 def test_pages(spark):
     deep = "<div>" * 20000 + "x"
     rows = [(1, "<p>a", "t"), (2, None, "t"), (3, "", "t"), (None, deep, "t")]

@@ -20,6 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from wavegrid.llm.tokens import encode_in_parts
 
@@ -83,15 +84,20 @@ class Sequences:
         return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], ["doc_id", "start", "length", "doc_tokens", "sequence_id", "offset", "ids"])
 
 
+def demands(lens: list[int]) -> np.ndarray:
+    """Ids, segments and loss-bearing ids of pieces of documents."""
+    n = np.array(lens, float)
+    return np.stack([n, np.ones(len(n)), n - 1], axis=1)
+
+
 PIECES = "doc_id long, start long, length long, doc_tokens long, sequence_id long, offset long, ids binary"
 
 
 def pack_documents(docs: DataFrame, tokenizer_path: str, length: int = 1024, max_segments: int = 256, end_id: int = 0, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per piece: doc_id, start, length, doc_tokens, sequence_id, offset, ids (little-endian 32-bit).
 
-    Texts may be cut anywhere. Every sequence is full but for at most a handful per task, whose lengths
-    are made powers of two, so that they need no padding either; padding remains only where the segment limit binds.
-    All ids of a document bear loss.
+    Texts may be cut anywhere. Every sequence is full but for the last of each task, and where the segment limit binds; these are padded.
+    The first id of a piece has nothing before it to be told from, so it bears no loss: a piece's demand is (ids, 1, ids - 1).
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -107,15 +113,9 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, length: int = 1024, max
                     key, start, ids, total = pool.items[i]
                     bin_.append((key, start, ids[:gap], total))
                     pool.items[i] = (key, start + gap, ids[gap:], total)
-                    pool.need[i] = (len(ids) - gap, 1, len(ids) - gap)
+                    pool.need[i] = demands([len(ids) - gap])[0]
                     gap = 0
-                if not gap:
-                    out.put(bin_)
-                elif pool.items:
-                    out.put(bin_)  # the segment limit binds: this one is padded
-                else:
-                    for part in _powers(bin_):
-                        out.put(part)
+                out.put(bin_)  # with a gap only where the segment limit binds, or as a task's last
 
         for batch in batches:
             keys, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
@@ -130,11 +130,11 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, length: int = 1024, max
                         lens.append(n - full)
                     at += n
                     if len(items) >= POOL:
-                        pool.add(items, np.array([lens, np.ones(len(lens)), lens], float).T)
+                        pool.add(items, demands(lens))
                         items, lens = [], []
                         close_bins(False)
                 if items:
-                    pool.add(items, np.array([lens, np.ones(len(lens)), lens], float).T)
+                    pool.add(items, demands(lens))
                     close_bins(False)
                 yield out.flush()
         close_bins(True)
@@ -143,23 +143,6 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, length: int = 1024, max
     return docs.select(docs[id_col].cast("long").alias("doc_id"), docs[text_col].alias("text")).mapInArrow(run, PIECES)
 
 
-def _powers(pieces: list[tuple]) -> Iterator[list[tuple]]:
-    """A run of pieces cut into sequences whose lengths are the powers of two in its total."""
-    total = sum(len(p[2]) for p in pieces)
-    queue = list(pieces)[::-1]
-    while total:
-        want = 1 << (total.bit_length() - 1)
-        total -= want
-        part = []
-        while want:
-            key, start, ids, n = queue.pop()
-            part.append((key, start, ids[:want], n))
-            if len(ids) > want:
-                queue.append((key, start + want, ids[want:], n))
-            want -= min(want, len(ids))
-        yield part
-
-
 def pack_examples(examples: DataFrame, max_tokens: int = 1024, max_segments: int = 16, max_loss: int = 512, id_col: str = "id") -> DataFrame:
     """Whole examples (id, tokens, loss_tokens) under all three limits: id, tokens, loss_tokens, sequence_id, offset, segment.
 
@@ -202,3 +185,19 @@ def pack_examples(examples: DataFrame, max_tokens: int = 1024, max_segments: int
 
     return examples.select(examples[id_col].cast("long"), examples["tokens"].cast("long"), examples["loss_tokens"].cast("long")).mapInArrow(
         run, "id long, tokens long, loss_tokens long, sequence_id long, offset long, segment long")
+
+
+def conversation_demands(turns: DataFrame, tokenizer_path: str, end_id: int = 0, loss_role: str = "assistant", id_col: str = "conv_id", role_col: str = "role", text_col: str = "text") -> DataFrame:
+    """Conversations as examples: id, tokens (each turn with its end id) and loss_tokens (those of turns of `loss_role`).
+
+    A null text is an empty turn, a null role bears no loss; turns without an id are one conversation each by themselves and are left out.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for a, b, _, counts in encode_in_parts(tokenizer_path, batch.column(2).to_pylist(), tail=end_id):
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), batch.column(1).slice(a, b - a), pa.array(counts, pa.int64())], ["id", "loss", "n"])
+
+    rows = turns.where(turns[id_col].isNotNull()).select(turns[id_col].cast("long").alias("id"), F.coalesce(turns[role_col] == loss_role, F.lit(False)).alias("loss"), turns[text_col].alias("text"))
+    counted = rows.mapInArrow(run, "id long, loss boolean, n long")
+    return counted.groupBy("id").agg(F.sum("n").alias("tokens"), F.sum(F.when(F.col("loss"), F.col("n")).otherwise(0)).alias("loss_tokens"))
