@@ -19,8 +19,13 @@ from wavegrid.llm.tokens import public_path
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the classifier rejects go; it learns from the labelled documents that are not held out."""
+    """Documents that the classifier rejects go; it learns from the labelled documents that are not held out.
+
+    Without usable labels of both kinds there is nothing to learn from: no document is rejected.
+    """
     model = fit_quality(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    if not model.single:
+        return docs
     return score_quality(docs, model).where("predicted = 1").select(*docs.columns)
 
 
