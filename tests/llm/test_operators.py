@@ -365,20 +365,18 @@ def test_token_files(spark, docs, rows, none):
 
 
 def all_segmentations(p, text):
-    s, found = MARK + text.replace(" ", MARK), []
+    s, found, number = MARK + text.replace(" ", MARK), [], {p.text[i]: i for i in p.score}
 
     def go(i, ids, cost):
         if i == len(s):
             found.append((-cost, ids))
             return
-        node, one = p.trie, False
+        one = False
         for j in range(i, len(s)):
-            node = node.get(s[j])
-            if node is None:
-                break
-            if "" in node:
+            k = number.get(s[i : j + 1])
+            if k is not None:
                 one = one or j == i
-                go(j + 1, ids + list(node[""][0]), cost + node[""][1])
+                go(j + 1, [*ids, k], cost - p.score[k])
         if not one:
             raw = s[i].encode()
             go(i + 1, ids + [p.byte_id[b] for b in raw], cost + 25.0 * len(raw))
@@ -402,7 +400,8 @@ def test_pieces_round_trip(docs, rows, none):
     got = decode_pieces(encode_nbest(docs, model, n=2), model).collect()
     text = {i: t or "" for i, t, *_ in rows}
     assert all(r.decoded_text == text[r.doc_id] for r in got) and {r.doc_id for r in got} == set(text)
-    assert encode_nbest(none, model).count() == 0
+    assert {(r.doc_id, r["rank"], r.decoded_text) for r in encode_nbest(docs, model, n=2, decode=True).collect()} == {(r.doc_id, r["rank"], r.decoded_text) for r in got}
+    assert encode_nbest(none, model, decode=True).count() == 0
 
 
 @pytest.mark.parametrize("html,want", [

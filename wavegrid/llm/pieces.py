@@ -9,7 +9,7 @@ with the space before it. Units repeat: each is searched once per worker while a
 are merged from its units' lists by how much each alternative costs.
 
 Scores: the stored score of a piece ("stored"), or for vocabularies whose scores are only merge ranks the logarithm of
-Zipf's share of the rank ("zipf", the default). Characters without a piece become byte pieces at a low score.
+Zipf's share of the rank ("zipf", the default: sums of bare ranks prefer many short pieces of low rank to whole words). Characters without a piece become byte pieces, each at a cost above that of any piece.
 Decoding joins pieces, turns byte pieces into UTF-8 and marks into spaces, and takes off the space in front: for texts
 without the mark character itself it gives back the text exactly.
 
@@ -34,36 +34,30 @@ from pyspark.sql import types as T
 
 MARK = "▁"
 STOPS = ".,;:!?\n\"()"  # begin a unit, where no piece has one of them after another character
-BYTE_COST = 25.0
 
 
 class _Known(dict):
     """Units met before: (least cost, its ids as little-endian 32-bit bytes, loss of the second best or infinity).
 
-    A unit is remembered from its second time on, as many occur once. Two generations bound the memory: units not met
-    during a whole generation are forgotten.
+    Two generations bound the memory: units not met during a whole generation are forgotten.
     """
 
-    def __init__(self, pieces: Pieces, most: int = 200_000):
+    def __init__(self, pieces: Pieces, most: int = 150_000):
         super().__init__()
-        self.pieces, self.most, self.before, self.once = pieces, most, {}, bytearray(1 << 22)
+        self.pieces, self.most, self.before = pieces, most, {}
 
     def __missing__(self, unit: str) -> tuple[float, bytes, float]:
         found = self.before.get(unit)
         if found is None:
             best, *more = self.pieces.unit_nbest(unit, 2)
             found = (best[0], _bytes(best[1]), more[0][0] - best[0] if more else math.inf)
-        at = hash(unit) & 0x3FFFFF
-        if self.once[at]:
-            self[unit] = found
-        self.once[at] = 1
+        self[unit] = found
         return found
 
     def turn(self) -> None:
         """Begins a generation when this one is full."""
         if len(self) > self.most:
             self.before = dict(self)
-            self.once = bytearray(1 << 22)
             self.clear()
 
 
@@ -72,9 +66,10 @@ def _bytes(ids: tuple[int, ...]) -> bytes:
 
 
 class Pieces:
-    """Vocabulary as a trie of dictionaries; a node's entry under "" is (id, score)."""
+    """Vocabulary as an automaton that finds all pieces in a unit in one pass; a piece's value is (length, ids, cost)."""
 
     def __init__(self, path: str, scores: str = "zipf"):
+        import ahocorasick
         import sentencepiece
 
         model = sentencepiece.SentencePieceProcessor(model_file=path)
@@ -87,14 +82,14 @@ class Pieces:
         share = math.log(sum(1 / (k + 2) for k in range(len(plain))))
         rank = {i: k for k, i in enumerate(sorted(plain, key=lambda i: (-model.get_score(i), i)))}
         self.score = {i: model.get_score(i) if scores == "stored" else -math.log(rank[i] + 2) - share for i in plain}
-        self.trie: dict = {}
+        self.byte_cost = 25.0 if scores != "stored" else 1 - min(self.score.values(), default=0.0)
+        self.find = ahocorasick.Automaton()
         for i in plain:
             if MARK in self.text[i].lstrip(MARK):
                 raise ValueError("a piece has a word mark inside: units are not independent")
-            node = self.trie
-            for c in self.text[i]:
-                node = node.setdefault(c, {})
-            node[""] = ((i,), -self.score[i])
+            self.find.add_word(self.text[i], (len(self.text[i]), (i,), -self.score[i]))
+        self.find.make_automaton()
+        self.single = frozenset(self.text[i] for i in plain if len(self.text[i]) == 1)
         stops = set(STOPS)
         for i in plain:
             stops -= {y for x, y in zip(self.text[i], self.text[i][1:], strict=False) if y in stops and x != MARK and x not in STOPS}
@@ -105,25 +100,25 @@ class Pieces:
     def lattice(self, unit: str) -> tuple[list[float], list[list]]:
         """Least cost (negated score) to reach each node, and the edges into each: (from, ids, cost)."""
         n = len(unit)
-        least, into, root = [0.0] + [math.inf] * n, [[] for _ in range(n + 1)], self.trie
-        for i in range(n):
-            node, have, at, one = root, least[i], i, False
-            while at < n:
-                node = node.get(unit[at])
-                if node is None:
-                    break
-                at += 1
-                edge = node.get("")
-                if edge is not None:
-                    one = one or at == i + 1
-                    into[at].append((i, *edge))
-                    if have + edge[1] < least[at]:
-                        least[at] = have + edge[1]
-            if not one:
-                raw = unit[i].encode()
-                cost = BYTE_COST * len(raw)
-                into[i + 1].append((i, tuple(self.byte_id[b] for b in raw), cost))
-                least[i + 1] = min(least[i + 1], have + cost)
+        least, into = [0.0] + [math.inf] * n, [[] for _ in range(n + 1)]
+        if not self.single.issuperset(unit):
+            return self._with_bytes(unit, least, into)
+        for end, (size, ids, cost) in self.find.iter(unit):
+            total = least[end + 1 - size] + cost
+            into[end + 1].append((end + 1 - size, ids, cost))
+            if total < least[end + 1]:
+                least[end + 1] = total
+        return least, into
+
+    def _with_bytes(self, unit: str, least: list[float], into: list[list]) -> tuple[list[float], list[list]]:
+        """The same where some characters have no piece."""
+        for end, (size, ids, cost) in self.find.iter(unit):
+            into[end + 1].append((end + 1 - size, ids, cost))
+        for i, c in enumerate(unit):
+            if c not in self.single:
+                raw = c.encode()
+                into[i + 1].append((i, tuple(self.byte_id[b] for b in raw), self.byte_cost * len(raw)))
+            least[i + 1] = min(least[e[0]] + e[2] for e in into[i + 1])
         return least, into
 
     def unit_nbest(self, unit: str, n: int) -> list[tuple[float, tuple[int, ...]]]:
@@ -162,8 +157,10 @@ class Pieces:
             return [(0.0, b"")]
         units = self.units.findall(MARK + text.replace(" ", MARK))
         self.known.turn()
-        costs, ids, losses = zip(*map(self.known.__getitem__, units), strict=True)
-        cost = math.fsum(costs)
+        found = list(map(self.known.__getitem__, units))
+        ids = [f[1] for f in found]
+        cost = math.fsum([f[0] for f in found])
+        losses = [f[2] for f in found] if n > 1 else ()
         picks: list[tuple[float, dict[int, bytes]]] = [(0.0, {})]
         if n > 1:
             # only the n - 1 units with the least loss can differ from their best in the n best texts
@@ -188,22 +185,24 @@ def pieces_of(path: str, scores: str = "zipf") -> Pieces:
     return _loaded[path, scores]
 
 
-def encode_nbest(docs: DataFrame, model_path: str, n: int = 2, scores: str = "zipf", id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per document and segmentation: id_col, rank (1 is best), score, n_pieces, ids (little-endian 32-bit)."""
+def encode_nbest(docs: DataFrame, model_path: str, n: int = 2, scores: str = "zipf", decode: bool = False, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row per document and segmentation: id_col, rank (1 is best), score, n_pieces, ids (little-endian 32-bit); with `decode` also decoded_text, from the ids."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pieces = pieces_of(model_path, scores)
         gc.disable()  # nothing here is cyclic; walking the dictionaries again and again takes half the time
         for batch in batches:
-            for a in range(0, batch.num_rows, 200):  # no list holds a whole batch's texts
-                keys, texts = (c.to_pylist() for c in batch.slice(a, 200).columns)
+            for a in range(0, batch.num_rows, 100):  # no list holds a whole batch's texts
+                keys, texts = (c.to_pylist() for c in batch.slice(a, 100).columns)
                 rows = [(key, r + 1, s, len(ids) // 4, ids) for key, t in zip(keys, texts, strict=True) for r, (s, ids) in enumerate(pieces.nbest(t, n))]
-                cols = zip(*rows, strict=True)
-                kinds = (pa.int64(), pa.int32(), pa.float64(), pa.int64(), pa.binary())
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], ["id", "rank", "score", "n_pieces", "ids"])
+                cols = [pa.array(c, k) for c, k in zip(zip(*rows, strict=True), (pa.int64(), pa.int32(), pa.float64(), pa.int64(), pa.binary()), strict=True)]
+                if decode:
+                    cols.append(pa.array([pieces.decode(np.frombuffer(r[4], "<u4").tolist()) for r in rows], pa.string()))
+                yield pa.RecordBatch.from_arrays(cols, ["id", "rank", "score", "n_pieces", "ids", "decoded_text"][: len(cols)])
 
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(run, "id long, rank int, score double, n_pieces long, ids binary").withColumnRenamed("id", id_col)
+    kinds = "id long, rank int, score double, n_pieces long, ids binary" + ", decoded_text string" * decode
+    return rows.mapInArrow(run, kinds).withColumnRenamed("id", id_col)
 
 
 def decode_pieces(encoded: DataFrame, model_path: str, ids_col: str = "ids") -> DataFrame:

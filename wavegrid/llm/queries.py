@@ -12,7 +12,7 @@ from wavegrid.llm.exact_dedup import exact_dedup
 from wavegrid.llm.html_text import extract_text
 from wavegrid.llm.jaccard_join import jaccard_components
 from wavegrid.llm.packing import conversation_demands, pack_documents, pack_examples
-from wavegrid.llm.pieces import decode_pieces, encode_nbest
+from wavegrid.llm.pieces import encode_nbest
 from wavegrid.llm.quality import fit_quality, score_quality
 from wavegrid.llm.shard import shard_by_bytes
 from wavegrid.llm.substring_dedup import substring_dedup
@@ -49,7 +49,7 @@ def op4_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op5_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The two best segmentations of every document, each decoded again."""
     model = public_path("piece_bpe_32k.model")
-    out = decode_pieces(encode_nbest(table(spark, sf_dir, "documents"), model, n=2), model)
+    out = encode_nbest(table(spark, sf_dir, "documents"), model, n=2, decode=True)
     return out.select("doc_id", "rank", "score", "n_pieces", F.crc32("ids").alias("ids_crc32"), F.crc32(F.col("decoded_text").cast("binary")).alias("text_crc32"))
 
 
