@@ -28,7 +28,7 @@ PLANS = {
     "plane": lambda r, k: W.run_tiles(r, NINE_INPLACE, k, NI, NJ, (1, 4, 6), (0, 1, 0), (3, 1, 1)),
     "block": lambda r, k: W.run_tiles(r, NINE_INPLACE, k, NI, NJ, (2, 5, 9)),
     "native": lambda r, k: S.inplace_native(r, NINE_INPLACE, k, NI, NJ),
-    "fused": lambda r, k: S.sweep_bands_fused(r, NINE_INPLACE, k, 2, 3),
+    "fused": lambda r, k: S.sweep_bands_fused(r, NINE_INPLACE, k, 2),
     "auto": lambda r, k: execute(r, NINE_INPLACE, k, 4),
 }
 

@@ -89,6 +89,28 @@ def plane_idle_free() -> str:
     return f"({si} / sj + 2 <= (nj + {si}) / sj)"
 
 
+def block_tiles() -> str:
+    return f"(({_d('nk')} / (sk * pk)) * ({_d('(ni + sk)')} / (si * pi)) * ({_d('(nj + si + sk)')} / sj))"
+
+
+def block_wait() -> str:
+    """Tiles until the last worker starts: bands begin sk rows and 2 sk columns further on, rows of tiles si columns."""
+    return f"((pk - 1) * (1 + {_d('sk')} / si + 2 * {_d('sk')} / sj) + (pi - 1) * (1 + {_d('si')} / sj))"
+
+
+def block_tile(m: Profile) -> str:
+    return f"({m.alpha!r} * sk * si * sj + 2 * {message('si * sj', m)} + 2 * {message('sk * sj', m)})"
+
+
+def block(m: Profile) -> str:
+    """Derived: i, j and k tiled, pk x pi workers along k and i."""
+    return f"(({block_tiles()} + {block_wait()}) * {block_tile(m)})"
+
+
+def rows_idle_free() -> str:
+    return "(2 * p * si <= ni)"
+
+
 def serial(m: Profile) -> str:
     return f"({m.alpha!r} * ni * nj * nk)"
 

@@ -79,13 +79,65 @@ def step_rows(spec: StencilSpec, up: np.ndarray, old: np.ndarray, down: np.ndarr
     return a[1:-1].copy()
 
 
-def sweep(spec: StencilSpec, grid: np.ndarray, steps: int) -> np.ndarray:
-    """`steps` whole steps with a fixed rim."""
-    out = grid.astype(float).copy()
-    if len(out) > 2:
+def sweep_stack(spec: StencilSpec, grids: np.ndarray, steps: int, depth: int = 1) -> np.ndarray:
+    """`steps` whole steps of equal grids (ni, nj, grids), a fixed rim; in place `depth` steps run through the grids together.
+
+    Cells with equal 4 k + 2 i + j do not read each other, so all of them, of all steps of a pass, are one vector operation. The
+    grid is stored by lines of equal 2 i + j, in which such cells lie side by side; the line of step k is 4 k behind and its
+    rows 2 k before those of step 0, so that all steps have the same columns at a time.
+    """
+    ni, nj, count = grids.shape
+    out = grids.astype(float)
+    if ni < 3 or nj < 3 or not steps:
+        return out
+    if not spec.in_place:
         for _ in range(steps):
-            out[1:-1] = step_rows(spec, out[0], out[1:-1], out[-1])
-    return out
+            old = out.copy()
+            out[1:-1, 1:-1] = combine(spec, lambda di, dj, old=old: old[1 + di : ni - 1 + di, 1 + dj : nj - 1 + dj])
+        return out
+    depth = min(depth, steps)
+    before, left = 4 * depth + 4, 2 * depth + 2  # room for the lines and rows of the last step of a pass
+    width, lines = left + ni + 1, before + 2 * ni + nj + 4 * depth + 4
+    store = np.zeros((lines, width + 2 * depth, count))
+    cell, line = store.strides[1], store.strides[0]
+    view = np.lib.stride_tricks.as_strided
+    inside = view(store[before:, left:], (ni, nj, count), (2 * line + cell, line, store.strides[2]))
+    inside[...] = out
+    fronts = view(store[before - 4 :, left - 2 :], (2 * ni + nj + 4 * depth + 8, depth, ni + 2 * depth + 2, count), (line, -4 * line - 2 * cell, cell, store.strides[2]))
+    size = (depth, (nj + 1) // 2 + 1, count)
+    total, term, points = np.empty(size), np.empty(size), spec.points
+    if count == 1:
+        fronts, total, term = fronts[..., 0], total[..., 0], term[..., 0]
+    for done in range(0, steps, depth):
+        k = np.arange(min(depth, steps - done))
+        live = np.zeros((len(k), ni + 2 * len(k)), bool)  # rows that step k may write, by row of step 0
+        for x in k:
+            live[x, 1 + 2 * x : ni - 1 + 2 * x] = True
+        rows = np.flatnonzero(live.any(axis=0))
+        for c in range(3, 2 * (ni - 2 + 2 * int(k[-1])) + nj - 1):
+            m0, m1 = max(rows[0], -(-(c - nj + 2) // 2)), min(rows[-1], (c - 1) // 2)
+            if m1 < m0:
+                continue
+            t, u = total[: len(k), : m1 - m0 + 1], term[: len(k), : m1 - m0 + 1]
+            for n, (di, dj, w, _) in enumerate(points):
+                np.multiply(fronts[c + 4 + 2 * di + dj, : len(k), m0 + 2 + di : m1 + 3 + di], w, u if n else t)
+                if n:
+                    np.add(t, u, t)
+            own = fronts[c + 4, : len(k), m0 + 2 : m1 + 3]
+            if spec.omega != 1.0:
+                np.multiply(t, spec.omega, out=t)
+                np.add((1 - spec.omega) * own, t, out=t)
+            own_rows = live[:, m0 : m1 + 1]
+            if own_rows.all():
+                own[...] = t
+            else:
+                np.copyto(own, t, where=own_rows if count == 1 else own_rows[:, :, None])
+    return inside.copy()
+
+
+def sweep(spec: StencilSpec, grid: np.ndarray, steps: int, depth: int = 1) -> np.ndarray:
+    """`steps` whole steps of one grid with a fixed rim, `depth` of them at a time."""
+    return sweep_stack(spec, grid[:, :, None], steps, depth)[:, :, 0]
 
 
 def sweep_plain(spec: StencilSpec, grid: np.ndarray, steps: int) -> np.ndarray:
@@ -100,18 +152,26 @@ def sweep_plain(spec: StencilSpec, grid: np.ndarray, steps: int) -> np.ndarray:
 
 
 def sweep_tiled(spec: StencilSpec, grid: np.ndarray, steps: int, ci: int, cj: int, ck: int = 1) -> np.ndarray:
-    """In-place sweep in inner tiles of ci x cj cells and ck steps, skewed so that tiles may run one after another."""
-    now = grid.astype(float).copy()
+    """In-place sweep in inner tiles of ci x cj cells and ck steps, skewed so that tiles may run one after another; inside, line by line."""
+    now = np.ascontiguousarray(grid, float).copy()
     ni, nj = now.shape
+    flat, stride = now.reshape(-1), nj - 2
+    if ni < 3 or nj < 3:
+        return now
     for k0 in range(0, steps, ck):
         k1 = min(k0 + ck, steps)
         for ti in range(0, ni + k1 - k0, ci):
             for tj in range(0, nj + ni + 2 * (k1 - k0), cj):
                 for k in range(k1 - k0):
-                    for i in range(max(1, ti - k), min(ni - 1, ti + ci - k)):
-                        a, b = max(1, tj - i - 2 * k), min(nj - 1, tj + cj - i - 2 * k)
-                        for j in range(a, b):
-                            now[i, j] = combine(spec, lambda di, dj, i=i, j=j: now[i + di, j + dj])
+                    top, end = max(1, ti - k), min(ni - 1, ti + ci - k)  # rows
+                    low, high = tj - 2 * k, tj + cj - 2 * k  # of i + j
+                    for c in range(max(2 * top + 1, low + top), min(2 * (end - 1) + nj - 2, high - 1 + end - 1) + 1):
+                        i0 = max(top, -(-(c - nj + 2) // 2), c - high + 1)
+                        i1 = min(end - 1, (c - 1) // 2, c - low)
+                        if i1 < i0:
+                            continue
+                        first, last = i0 * nj + c - 2 * i0, i1 * nj + c - 2 * i1
+                        flat[first : last + 1 : max(stride, 1)] = combine(spec, lambda di, dj, first=first, last=last: flat[first + di * nj + dj : last + di * nj + dj + 1 : max(stride, 1)])
     return now
 
 

@@ -11,7 +11,7 @@ from wavegrid.operators import sweeps as S
 from wavegrid.operators import waves as W
 from wavegrid.plans.optimise import choose_strategy
 
-#: Cell time of the diagonal kernel; start-up of a wave (one shuffle stage); time to move a value. Measured on 8 local cores; no query repeats that yet.
+#: Cell time of the diagonal kernel; start-up of a wave (one shuffle stage); time to move a value. Measured on 8 local cores; `measures.experiments.calibrate` measures them anew.
 LOCAL = Profile("local", 9.7e-8, 0.35, 2e-8)
 
 
@@ -37,7 +37,7 @@ def execute(rows: DataFrame, spec: StencilSpec, steps: int, workers: int, profil
     if strategy == "plane":
         return W.run_tiles(rows, spec, steps, ni, nj, (1, -(-ni // workers), sj or nj), (0, 1, 0), (3, 1, 1))
     if strategy == "block":
-        return W.run_tiles(rows, spec, steps, ni, nj, (max(1, steps // 2), -(-ni // workers), -(-nj // workers)))
+        return W.run_tiles(rows, spec, steps, ni, nj, (sk or max(1, steps // 2), si or -(-ni // workers), sj or -(-nj // workers)))
     if strategy == "rows":
-        return W.run_rows(rows, spec, steps, 2 * workers, ni)
-    return S.sweep_reference(rows, spec, steps)
+        return W.run_rows(rows, spec, steps, -(-ni // si) if si else 2 * workers, ni)
+    return S.sweep_batch(rows, spec, steps)

@@ -5,12 +5,17 @@ A grid is rows (grid_id string, i long, vals array<double>) or cells (grid_id, i
 
 from __future__ import annotations
 
+from collections.abc import Callable, Iterator
+
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from wavegrid.functions.stencil import BandState, StencilSpec, sweep, sweep_tiled
+from wavegrid.functions.stencil import StencilSpec, sweep, sweep_stack, sweep_tiled
+from wavegrid.shared import durable
 
 ROWS = "grid_id string, i long, vals array<double>"
 CELLS = "grid_id string, i long, j long, v double"
@@ -25,39 +30,64 @@ def rows_to_cells(rows: DataFrame) -> DataFrame:
     return rows.select("grid_id", "i", F.posexplode("vals").alias("j", "v")).select("grid_id", "i", F.col("j").cast("long").alias("j"), "v")
 
 
-def _whole(rows: DataFrame, run) -> DataFrame:
-    def one(frame: pd.DataFrame) -> pd.DataFrame:
-        frame = frame.sort_values("i")
-        out = run(np.array(frame["vals"].tolist(), float).reshape(len(frame), -1))
-        return pd.DataFrame({"grid_id": frame["grid_id"].to_numpy(), "i": frame["i"].to_numpy(), "vals": list(out)})
-
-    return rows.groupBy("grid_id").applyInPandas(one, ROWS)
+def _stacked(rows: DataFrame, run: Callable[[np.ndarray], np.ndarray], most: int = 1 << 22) -> DataFrame:
+    """Whole grids in tasks, one shuffle; run gets stacks (ni, nj, grids) of grids of one shape, of `most` cells or one grid."""
+
+    def settle(t: pa.Table) -> Iterator[pa.RecordBatch]:
+        ids, lists = t["grid_id"].combine_chunks(), t["vals"].combine_chunks()
+        at, flat = lists.offsets.to_numpy(), lists.values.to_numpy()
+        out = flat.copy()
+        codes = ids.dictionary_encode().indices.to_numpy()
+        ends = [*(np.flatnonzero(np.diff(codes)) + 1).tolist(), len(codes)]
+        shapes: dict[tuple[int, int], list[int]] = {}
+        for s, e in zip([0, *ends], ends, strict=False):
+            shapes.setdefault((e - s, int(at[s + 1] - at[s])), []).append(int(at[s]))
+        for (ni, nj), starts in shapes.items():
+            new = run(np.stack([flat[s : s + ni * nj].reshape(ni, nj) for s in starts], axis=2))
+            for b, s in enumerate(starts):
+                out[s : s + ni * nj] = new[:, :, b].ravel()
+        vals = pa.ListArray.from_arrays(pa.array(at - at[0], pa.int32()), pa.array(out[at[0] : at[-1]]))
+        yield pa.RecordBatch.from_arrays([ids, t["i"].combine_chunks(), vals], ["grid_id", "i", "vals"])
+
+    def go(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        cells = 0
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            held.append(batch)
+            cells += len(batch.column(2).values)
+            newest = batch.column(0)[batch.num_rows - 1]
+            if cells > most and held[0].column(0)[0] != newest:  # the last grid may go on in the next batch
+                t = pa.Table.from_batches(held)
+                last = t.num_rows - int(pc.sum(pc.equal(t["grid_id"], newest)).as_py())
+                yield from settle(t.slice(0, last))
+                held, cells = t.slice(last).combine_chunks().to_batches(), 0
+        if held:
+            yield from settle(pa.Table.from_batches(held))
+
+    kept = rows.select("grid_id", "i", F.col("vals").cast("array<double>").alias("vals"))
+    return kept.repartition("grid_id").sortWithinPartitions("grid_id", "i").mapInArrow(go, ROWS)
 
 
 def sweep_reference(rows: DataFrame, spec: StencilSpec, steps: int) -> DataFrame:
-    """Each grid as one task; with many grids this is the batch plan, which needs one shuffle and no waves."""
-    return _whole(rows, lambda g: sweep(spec, g, steps))
+    """Each grid whole in one task, step after step."""
+    return _stacked(rows, lambda g: sweep_stack(spec, g, steps))
 
 
-def sweep_inner(rows: DataFrame, spec: StencilSpec, steps: int, ci: int, cj: int, ck: int = 1) -> DataFrame:
-    """Each grid as one task, in inner tiles for locality: two-dimensional for ck = 1, else three-dimensional."""
-    return _whole(rows, lambda g: sweep_tiled(spec, g, steps, ci, cj, ck))
+def sweep_batch(rows: DataFrame, spec: StencilSpec, steps: int, depth: int = 8) -> DataFrame:
+    """Many grids: one shuffle and no waves; grids of one shape are swept together, `depth` steps at a time."""
+    return _stacked(rows, lambda g: sweep_stack(spec, g, steps, depth))
 
 
-def sweep_bands_fused(rows: DataFrame, spec: StencilSpec, steps: int, sk: int, si: int) -> DataFrame:
-    """Each grid streams through a chain of bands inside one task: no halo leaves it."""
+def sweep_inner(rows: DataFrame, spec: StencilSpec, steps: int, ci: int, cj: int, ck: int = 1) -> DataFrame:
+    """Each grid as one task, in inner tiles for locality: two-dimensional for ck = 1, else three-dimensional."""
+    return _stacked(rows, lambda g: np.stack([sweep_tiled(spec, g[:, :, b], steps, ci, cj, ck) for b in range(g.shape[2])], axis=2))
 
-    def run(g: np.ndarray) -> np.ndarray:
-        bands = [BandState(spec, min(sk, steps - b)) for b in range(0, steps, sk)]
-        out = []
-        for a in range(0, len(g), si):
-            flow, end = g[a : a + si], a + si >= len(g)
-            for band in bands:
-                flow = band.push(flow, final=end)
-            out.append(flow)
-        return np.vstack(out)
 
-    return _whole(rows, run)
+def sweep_bands_fused(rows: DataFrame, spec: StencilSpec, steps: int, sk: int) -> DataFrame:
+    """Each grid passes through bands of sk steps inside one task: the steps of a band run through it together, and no halo leaves the task."""
+    return _stacked(rows, lambda g: sweep_stack(spec, g, steps, sk))
 
 
 def snapshot_join(cells: DataFrame, spec: StencilSpec, steps: int, ni: int, nj: int) -> DataFrame:
@@ -129,6 +159,27 @@ def inplace_native(rows: DataFrame, spec: StencilSpec, steps: int, ni: int, nj:
     return grid.select("grid_id", F.posexplode("g").alias("i", "vals")).select("grid_id", F.col("i").cast("long").alias("i"), "vals")
 
 
+def sweep_cell_wavefront(cells: DataFrame, spec: StencilSpec, steps: int, ni: int, nj: int) -> DataFrame:
+    """In-place steps cell by cell: all cells with equal 4 k + 2 i + j in one join, wave after wave. For small grids: it states what tiles may do."""
+    spark = cells.sparkSession
+    rim = (F.col("i") < 1) | (F.col("i") > ni - 2) | (F.col("j") < 1) | (F.col("j") > nj - 2)
+    levels = spark.range(steps + 1).withColumnRenamed("id", "k")
+    known = cells.crossJoin(levels).where((F.col("k") == 0) | rim).select("grid_id", "k", "i", "j", "v")
+    reads = F.broadcast(spark.createDataFrame([(n, int(fresh) - 1, di, dj, w) for n, (di, dj, w, fresh) in enumerate(spec.points)], "p int, dk long, di long, dj long, w double"))
+    grids = cells.select("grid_id").distinct()
+    if min(ni, nj) < 3:
+        return known.where(F.col("k") == steps).drop("k")
+    for t in range(4 + 2 + 1, 4 * steps + 2 * (ni - 2) + nj - 2 + 1):
+        front = spark.range(1, steps + 1).withColumnRenamed("id", "k").crossJoin(spark.range(1, ni - 1).withColumnRenamed("id", "i"))
+        front = front.withColumn("j", F.expr(f"{t} - 4 * k - 2 * i")).where(f"j between 1 and {nj - 2}")
+        asked = grids.crossJoin(front).crossJoin(reads).select("grid_id", F.struct("k", "i", "j").alias("at"), "p", "w", (F.col("k") + F.col("dk")).alias("k"), (F.col("i") + F.col("di")).alias("i"), (F.col("j") + F.col("dj")).alias("j"))
+        terms = asked.join(known, ["grid_id", "k", "i", "j"]).groupBy("grid_id", "at").agg(F.transform(F.array_sort(F.collect_list(F.struct("p", (F.col("w") * F.col("v")).alias("t")))), lambda x: x["t"]).alias("t"), F.max(F.when(F.col("p") == [i for i, x in enumerate(spec.points) if x[:2] == (0, 0)][0], F.col("v"))).alias("own"))
+        total = F.aggregate(F.slice("t", 2, len(spec.points)), F.element_at("t", 1), lambda a, x: a + x)
+        new = total if spec.omega == 1.0 else (1 - spec.omega) * F.col("own") + spec.omega * total
+        known = durable(known.unionByName(terms.select("grid_id", "at.k", "at.i", "at.j", new.alias("v"))), "cell-waves")
+    return known.where(F.col("k") == steps).drop("k")
+
+
 def residual(before: DataFrame, after: DataFrame) -> DataFrame:
     """Largest, summed and root of summed squared change of a step, per grid."""
     both = before.withColumnRenamed("v", "v0").join(after, ["grid_id", "i", "j"])
@@ -150,3 +201,18 @@ def steps_to_tolerance(rows: DataFrame, spec: StencilSpec, tolerance: float, lim
         return pd.DataFrame({"grid_id": [frame["grid_id"].iloc[0]], "steps": [k], "last_change": [change]})
 
     return rows.groupBy("grid_id").applyInPandas(one, "grid_id string, steps long, last_change double")
+
+
+def iterate_until(rows: DataFrame, run: Callable[[DataFrame], DataFrame], tolerance: float, limit: int) -> tuple[DataFrame, int, float]:
+    """One grid too large for a task: steps by a wave plan until none of its cells changes by more than the tolerance.
+
+    run takes rows one step on. Each step's rows are written to the shared folder; (rows, steps, last largest change).
+    """
+    now, change, k = rows, float("inf"), 0
+    while k < limit and change > tolerance:
+        new = durable(run(now), "iterate")
+        both = now.withColumnRenamed("vals", "old").join(new, ["grid_id", "i"])
+        largest = F.array_max(F.zip_with("vals", "old", lambda x, y: F.abs(x - y)))
+        change = both.agg(F.max(largest)).first()[0] or 0.0
+        now, k = new, k + 1
+    return now, k, change

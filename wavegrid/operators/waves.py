@@ -2,7 +2,8 @@
 
 Each wave is one grouped map over messages (grid_id, key, kind, level, i0, n, data): a tile's own block, rows from its
 neighbours, results. Messages are addressed by `key`, so that a wave is one shuffle of what moves. Every `cut` waves the
-messages are written to the shared folder, which ends the lineage there.
+messages are written to the shared folder, which ends the lineage there; results are taken out there and do not come back. Input that later waves
+take lies in a folder for each wave, so that each part is read once.
 
 All plans give the bits of the plain sweep: `tests` compare them.
 """
@@ -77,6 +78,23 @@ def _wave(messages: DataFrame, turn: Callable[[Box], None]) -> DataFrame:
     return messages.groupBy("grid_id", "key").applyInPandas(run, MESSAGE)
 
 
+def _drive(messages: DataFrame | None, waves: int, turn_at: Callable[[int], Callable[[Box], None]], cut: int, label: str, source: DataFrame | None = None) -> DataFrame:
+    """All waves; the messages that hold results. source: input by the wave (column `level`) that takes it."""
+    done = []
+    for w in range(waves):
+        if source is not None:
+            arrive = source.where(F.col("level") == w)
+            messages = arrive if messages is None else messages.unionByName(arrive)
+        messages = _wave(messages, turn_at(w))
+        if (w + 1) % cut == 0 and w + 1 < waves:
+            kept = durable(messages, label, by="kind").select(messages.columns)
+            done.append(kept.where("kind = 'out'"))
+            messages = kept.where("kind <> 'out'")
+    for part in done:
+        messages = messages.unionByName(part)
+    return messages
+
+
 def _result(messages: DataFrame) -> DataFrame:
     def unpack(frames):
         for frame in frames:
@@ -135,12 +153,7 @@ def run_strips(rows: DataFrame, spec: StencilSpec, steps: int, workers: int, ni:
 
         return turn
 
-    messages = _blocks(rows, _strip_of(ni, strips), start)
-    for w in range(strips + 2 * steps - 2):
-        messages = _wave(messages, turn_at(w))
-        if (w + 1) % cut == 0:
-            messages = durable(messages, "strips")
-    return _result(messages)
+    return _result(_drive(_blocks(rows, _strip_of(ni, strips), start), strips + 2 * steps - 2, turn_at, cut, "strips"))
 
 
 def run_strips_two_phase(rows: DataFrame, spec: StencilSpec, steps: int, workers: int, ni: int, cut: int = 8) -> DataFrame:
@@ -181,12 +194,7 @@ def run_strips_two_phase(rows: DataFrame, spec: StencilSpec, steps: int, workers
 
         return turn
 
-    messages = _blocks(rows, _strip_of(ni, strips), start)
-    for w in range(2 * (steps + strips - 1)):
-        messages = _wave(messages, turn_at(w // 2, w % 2))
-        if (w + 1) % cut == 0:
-            messages = durable(messages, "two-phase")
-    return _result(messages)
+    return _result(_drive(_blocks(rows, _strip_of(ni, strips), start), 2 * (steps + strips - 1), lambda w: turn_at(w // 2, w % 2), cut, "two-phase"))
 
 
 def run_rows(rows: DataFrame, spec: StencilSpec, steps: int, strips: int, ni: int, cut: int = 8) -> DataFrame:
@@ -218,12 +226,7 @@ def run_rows(rows: DataFrame, spec: StencilSpec, steps: int, strips: int, ni: in
 
         return turn
 
-    messages = _blocks(rows, _strip_of(ni, strips), start)
-    for w in range(strips + 2 * steps - 2):
-        messages = _wave(messages, turn_at(w))
-        if (w + 1) % cut == 0:
-            messages = durable(messages, "step-rows")
-    return _result(messages)
+    return _result(_drive(_blocks(rows, _strip_of(ni, strips), start), strips + 2 * steps - 2, turn_at, cut, "step-rows"))
 
 
 def run_bands(rows: DataFrame, spec: StencilSpec, steps: int, sk: int, si: int, ni: int, cut: int = 8) -> DataFrame:
@@ -267,15 +270,9 @@ def run_bands(rows: DataFrame, spec: StencilSpec, steps: int, sk: int, si: int,
 
         return turn
 
-    source = durable(_blocks(rows, F.floor(F.col("i") / si), start), "slabs")
-    messages = None
-    for w in range(bands + slabs - 1):
-        arrive = source.where(F.col("level") == w) if w < slabs else None
-        messages = arrive if messages is None else messages.unionByName(arrive) if arrive is not None else messages
-        messages = _wave(messages, turn_at(w))
-        if (w + 1) % cut == 0:
-            messages = durable(messages, "bands")
-    return _result(messages)
+    blocks = _blocks(rows, F.floor(F.col("i") / si), start)
+    source = durable(blocks, "slabs", by="level").select(blocks.columns)
+    return _result(_drive(None, bands + slabs - 1, turn_at, cut, "bands", source))
 
 
 def run_tiles(rows: DataFrame, spec: StencilSpec, steps: int, ni: int, nj: int, tile: tuple[int, int, int], skew: tuple[int, int, int] = (1, 1, 2), wave: tuple[int, int, int] = (1, 1, 1), cut: int = 8) -> DataFrame:
@@ -327,17 +324,21 @@ def run_tiles(rows: DataFrame, spec: StencilSpec, steps: int, ni: int, nj: int,
             lo, hi = max(ti * si - a * ks[-1], 0), min((ti + 1) * si - a * ks[0], ni)
             if hi <= lo:
                 return
-            k, i, j = (x.ravel() for x in np.meshgrid(ks, np.arange(lo, hi), np.arange(nj), indexing="ij"))
+            left = max(tj * sj - b * (hi - 1) - c * ks[-1], 0)  # columns that the tile can have
+            right = min((tj + 1) * sj - b * lo - c * ks[0], nj)
+            if right <= left:
+                return
+            k, i, j = (x.ravel() for x in np.meshgrid(ks, np.arange(lo, hi), np.arange(left, right), indexing="ij"))
             mine = (i + a * k) // si == ti
             mine &= (j + b * i + c * k) // sj == tj
             k, i, j = k[mine], i[mine], j[mine]
             if not len(k):
                 return
-            d = np.full((len(ks) + 1, hi - lo + 2, nj + 2), np.nan)
+            d = np.full((len(ks) + 1, hi - lo + 2, right - left + 2), np.nan)
             got = np.concatenate([m for _, _, m in box.all("cells")])
-            d[got[:, 0].astype(int) - ks[0] + 1, got[:, 1].astype(int) - lo + 1, got[:, 2].astype(int) + 1] = got[:, 3]
-            flat, (plane, line) = d.reshape(-1), (d[0].size, nj + 2)
-            at = (k - ks[0] + 1) * plane + (i - lo + 1) * line + j + 1
+            d[got[:, 0].astype(int) - ks[0] + 1, got[:, 1].astype(int) - lo + 1, got[:, 2].astype(int) - left + 1] = got[:, 3]
+            flat, (plane, line) = d.reshape(-1), (d[0].size, right - left + 2)
+            at = (k - ks[0] + 1) * plane + (i - lo + 1) * line + j - left + 1
             rim = (i == 0) | (i == ni - 1) | (j == 0) | (j == nj - 1)
             front = 4 * k + 2 * i + j
             order = np.argsort(front, kind="stable")
@@ -355,17 +356,12 @@ def run_tiles(rows: DataFrame, spec: StencilSpec, steps: int, ni: int, nj: int,
 
         return turn
 
-    cells = durable(_blocks(rows, F.floor(F.col("i") / max(si, 1)), start), "tile-input")
     key = F.col("key")
     when = wave[0] * F.floor(key / (nti * ntj)) + wave[1] * (F.floor(key / ntj) % nti) + wave[2] * (key % ntj)
+    blocks = _blocks(rows, F.floor(F.col("i") / max(si, 1)), start).withColumn("level", when.cast("int"))
+    source = durable(blocks, "tile-input", by="level").select(blocks.columns)
     last = wave[0] * ((steps - 1) // sk) + wave[1] * (nti - 1) + wave[2] * (ntj - 1)
-    messages = None
-    for w in range(last + 1):
-        arrive = cells.where(when == w)
-        messages = arrive if messages is None else messages.unionByName(arrive)
-        messages = _wave(messages, turn_at(w))
-        if (w + 1) % cut == 0:
-            messages = durable(messages, "tiles")
+    messages = _drive(None, last + 1, turn_at, cut, "tiles", source)
 
     def join(frame: pd.DataFrame) -> pd.DataFrame:
         frame = frame.sort_values("level")

@@ -164,10 +164,29 @@ def geometric_bands(work: DataFrame, m: Profile = PUBLISHED) -> DataFrame:
 
 def best_plane(work: DataFrame, m: Profile = PUBLISHED) -> DataFrame:
     out = work.withColumn("sj", F.explode(F.sequence(F.lit(1).cast("long"), "nj"))).where(cost.plane_idle_free()).withColumn("seconds", F.expr(cost.plane(m)))
-    w = Window.partitionBy(*KEYS).orderBy("seconds", "sj")
+    return _least(out, "sj")
+
+
+def _least(out: DataFrame, *order: str) -> DataFrame:
+    w = Window.partitionBy(*KEYS).orderBy("seconds", *order)
     return out.withColumn("r_", F.row_number().over(w)).where("r_ = 1").drop("r_")
 
 
+def best_rows(work: DataFrame, m: Profile = PUBLISHED) -> DataFrame:
+    """Step rows with their own best strip height; none where no height keeps all workers busy."""
+    out = work.withColumn("si", F.explode(F.expr("sequence(1L, greatest(ni div (2 * p), 1L))"))).where(cost.rows_idle_free())
+    return _least(out.withColumn("seconds", F.expr(cost.step_rows(m))), "si")
+
+
+def best_block(work: DataFrame, m: Profile = PUBLISHED) -> DataFrame:
+    """Block tiles: every array pk x pi = p, whole shares of the steps, i and j in powers of two."""
+    out = work.withColumn("pk", F.explode(F.expr("filter(sequence(1L, p), x -> p % x = 0)"))).withColumn("pi", F.expr("p div pk"))
+    out = out.where("nk % pk = 0 and pi <= ni").withColumn("sk", F.explode(F.expr("filter(sequence(1L, nk div pk), x -> (nk div pk) % x = 0)")))
+    for name, top in (("si", "ni div pi"), ("sj", "nj")):
+        out = out.withColumn(name, F.explode(F.expr(f"transform(sequence(0, cast(floor(log2({top})) as int)), x -> cast(pow(2, x) as bigint))")))
+    return _least(out.withColumn("seconds", F.expr(cost.block(m))), "pk", "sk", "si", "sj")
+
+
 def rank_strategies(work: DataFrame, m: Profile = PUBLISHED, derived: bool = True) -> DataFrame:
     """A row for each workload and strategy with its best tile sizes; `derived` adds the models that are not published."""
     null = lambda name: F.lit(None).cast("long").alias(name)
@@ -179,6 +198,8 @@ def rank_strategies(work: DataFrame, m: Profile = PUBLISHED, derived: bool = Tru
         parts += [
             work.select(*KEYS, F.lit("serial").alias("strategy"), null("sk"), null("si"), null("sj"), F.expr(cost.serial(m)).alias("seconds")),
             best_plane(work, m).select(*KEYS, F.lit("plane").alias("strategy"), null("sk"), null("si"), "sj", "seconds"),
+            best_rows(work, m).select(*KEYS, F.lit("rows").alias("strategy"), null("sk"), "si", null("sj"), "seconds"),
+            best_block(work, m).select(*KEYS, F.lit("block").alias("strategy"), "sk", "si", "sj", "seconds"),
         ]
     out = parts[0]
     for x in parts[1:]:

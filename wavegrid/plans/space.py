@@ -2,24 +2,66 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from wavegrid.functions.stencil import StencilSpec
+from wavegrid.functions.stencil import NINE_INPLACE, StencilSpec
+
+SPACE_COLS = ("branch", "tiled", "skew", "workers", "inner_tile", "idle_free", "load_balanced", "orthogonal", "status")
+
+
+def legal(deps: list[tuple[int, int, int]], tiled: str, skew: tuple[int, int, int]) -> bool:
+    """As `legal_sql`, for a list of vectors (k, i, j)."""
+    a, b, c = skew
+    for dk, di, dj in deps:
+        v = {"k": dk, "i": di + a * dk, "j": dj + b * di + c * dk}
+        outer = [d for d in "kij"[: min(map("kij".index, tiled))]] if tiled else []
+        if not any(v[d] > 0 for d in outer) and any(v[d] < 0 for d in tiled):
+            return False
+    return True
+
+
+def least_skew(spec: StencilSpec, tiled: str, bound: int = 4) -> tuple[int, int, int] | None:
+    """Least legal (i by k, j by i, j by k)."""
+    all_ = sorted(itertools.product(range(bound + 1), repeat=3), key=lambda x: (sum(x), x))
+    return next((x for x in all_ if legal(spec.dependences(), tiled, x)), None)
+
+
+def skew_name(skew: tuple[int, int, int]) -> str:
+    a, b, c = skew
+    times = lambda n, x: x if n == 1 else f"{n}{x}"
+    j = " + ".join(times(n, x) for n, x in ((b, "i"), (c, "k")) if n)
+    return ", ".join(x for x in (f"i by {times(a, 'k')}" if a else "", f"j by {j}" if j else "") if x) or "none"
+
+
+def _arrays(tiled: str) -> list[tuple[str, bool, bool]]:
+    """(workers, idle-free with enough tiles, orthogonal) of the ways to lay tiles out to workers."""
+    if tiled == "i":
+        return [("line along i", True, True), ("line along k, several passes", True, True)]
+    if tiled == "ij":
+        return [("line along i", True, True), ("plane ij, parallelogram", True, True), ("plane ik, rectangle", True, True)]
+    if tiled == "ki":
+        return [("line along k", True, True)]  # along i' the workers of a skewed grid have unequal shares
+    return [("plane ik", True, True), ("two oblique lines", True, False)]
+
 
-#: Rows of the tiling space: branch, tiled dims, skew, workers, inner tile, status.
-SPACE = [
-    ("none", "", "none", "none", "none", "rejected: one task, or too little work per message"),
-    ("none", "i", "none", "line along i", "2D, j by i", "studied"),
-    ("none", "i", "none", "line along k, several passes", "2D, j by i", "dominated"),
-    ("ij", "ij", "j by i", "line along i", "2D, no extra skew", "in space"),
-    ("ij", "ij", "j by i", "plane ij, parallelogram", "2D, no extra skew", "in space"),
-    ("ij", "ij", "j by i", "plane ik, rectangle", "2D, no extra skew", "in space"),
-    ("ik", "ik", "i by k", "line along k", "2D, j by i", "studied"),
-    ("ijk", "ijk", "i by k, j by i and k", "plane ik", "2D or 3D, no extra skew", "in space"),
-    ("ijk", "ijk", "i by k, j by i and k", "two oblique lines", "2D or 3D", "excluded: messages are not local"),
-]
-SPACE_COLS = ("branch", "tiled", "skew", "workers", "inner_tile", "status")
+def space_rows(spec: StencilSpec) -> list[tuple]:
+    """The space of tilings: which dimensions are tiled, the least skew that makes it legal, the workers' array, inner tiles, and what the restrictions say."""
+    out = []
+    for tiled in ("", "j", "i", "ij", "ki", "kij"):
+        skew = least_skew(spec, tiled)
+        if tiled in ("", "j"):
+            why = "rejected: one task" if not tiled else "in space as part of ij" if skew != (0, 0, 0) else "rejected: too little work per message"
+            out.append(("trivial" if not tiled else "j", tiled, skew_name(skew) if skew else "none", "none", "none", bool(tiled), bool(tiled), True, why))
+            continue
+        inner = least_skew(spec, "ij") if "j" not in tiled else None
+        tiles = ("2D or 3D" if "k" in tiled and "j" in tiled else "2D") + (f", {skew_name(inner)}" if inner else ", no extra skew")
+        for n, (workers, idle, orthogonal) in enumerate(_arrays(tiled)):
+            status = "excluded: messages are not local" if not orthogonal else "dominated" if tiled == "i" and n else "studied" if tiled in ("i", "ki") else "in space"
+            out.append((tiled, tiled, skew_name(skew), workers, tiles, idle, True, orthogonal, status))
+    return out
 
 
 def dependences(spark: SparkSession, spec: StencilSpec) -> DataFrame:
@@ -59,8 +101,8 @@ def minimal_skew(deps: DataFrame, tiled: str, bound: int = 4) -> DataFrame:
     return ok.orderBy(F.expr("a + b + c"), "a", "b", "c").limit(1).select(F.lit(tiled).alias("tiled"), "a", "b", "c")
 
 
-def tiling_space(spark: SparkSession) -> DataFrame:
-    return spark.createDataFrame(SPACE, list(SPACE_COLS))
+def tiling_space(spark: SparkSession, spec: StencilSpec = NINE_INPLACE) -> DataFrame:
+    return spark.createDataFrame(space_rows(spec), "branch string, tiled string, skew string, workers string, inner_tile string, idle_free boolean, load_balanced boolean, orthogonal boolean, status string")
 
 
 def skewed_points(spark: SparkSession, ni: int, nj: int, nk: int, a: int, b: int, c: int) -> DataFrame:

@@ -9,10 +9,10 @@ from pyspark.sql import DataFrame, SparkSession
 from wavegrid.functions.stencil import NINE_INPLACE
 from wavegrid.operators import auto
 from wavegrid.operators.sweeps import rows_to_cells
-from wavegrid.queries import models, relational, space, streams, sweeps
+from wavegrid.queries import measured, models, relational, space, streams, sweeps
 from wavegrid.sources.grids import grid_rows
 
-_parts = (sweeps, space, models, relational, streams)
+_parts = (sweeps, space, models, relational, streams, measured)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from wavegrid.functions import cost
 from wavegrid.functions.cost import PUBLISHED, Profile
 from wavegrid.plans import optimise as O
+from wavegrid.sources import grids as G
 
 SIZES, FEW = [1200, 2160, 3120, 4080, 5040], [8, 16, 24]
 ALL = list(range(1, 25))
@@ -23,13 +24,14 @@ def _best_sql(work: str, m: Profile = PUBLISHED) -> str:
             f"(SELECT w.*, sk, unnest(range(1, greatest(ni // p, 1) + 1)) AS si FROM (SELECT w.*, unnest(range(1, greatest(nk // p, 1) + 1)) AS sk FROM ({work}) w) w WHERE nk % (sk * p) = 0) c WHERE {cost.idle_free()}) t) u WHERE r = 1")
 
 
+#: Invented times, to check the measures; measured ones are in `queries/measured.py`.
 TIMES = [("a", "bands", "none", 1200, 8, 10.2, 9.1), ("b", "bands", "none", 2160, 8, 31.0, 28.4), ("c", "strips", "none", 1200, 8, 15.0, 12.9), ("d", "strips", "none", 2160, 8, 47.5, 40.1),
          ("e", "bands", "inner", 1200, 8, 7.1, 6.9), ("f", "strips", "inner", 1200, 8, 14.2, 10.0), ("g", "bands", "inner", 2160, 8, 21.5, 20.6), ("h", "strips", "inner", 2160, 8, 45.1, 35.9)]
 _TIME_COLS = "run_id string, strategy string, inner string, ni long, p long, seconds double, predicted double"
 _TIMES_SQL = "SELECT * FROM (VALUES " + ", ".join(f"('{a}', '{b}', '{c}', {n}::bigint, {p}::bigint, {s}::double, {x}::double)" for a, b, c, n, p, s, x in TIMES) + ") t(run_id, strategy, inner_, ni, p, seconds, predicted)"
 
 
-def measured(spark: SparkSession) -> DataFrame:
+def fixture(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(TIMES, _TIME_COLS).withColumnRenamed("inner", "inner_")
 
 
@@ -93,14 +95,45 @@ def queries() -> tuple[dict, dict]:
     q["region_breakpoints"] = lambda s, d: regions(s, d).withColumn("before", F.lag("winner").over(change())).where("before <> winner").groupBy("ni", "p").agg(F.min("nk").alias("first_nk"))
     o["region_breakpoints"] = f"SELECT ni, p, min(nk) AS first_nk FROM (SELECT *, lag(winner) OVER (PARTITION BY ni, p ORDER BY nk) AS was FROM ({region_sql}) r) x WHERE was <> winner GROUP BY ni, p"
 
-    given = [(30, 24), (720, 1500), (357, 1000), (50, 11), (50, 25), (2000, 64), (80, 25)]
-    given_sql = "SELECT * FROM (VALUES " + ", ".join(f"({a}::bigint, {b}::bigint, 8::bigint, 4::bigint)" for a, b in given) + ") t(ni, nj, nk, p)"
-    q["strategy_choice_given_tables"] = lambda s, d: O.choose_strategy(s.createDataFrame([(a, b, 8, 4) for a, b in given], "ni long, nj long, nk long, p long"), m, derived=False).select("ni", "nj", "nk", "p", "strategy", "seconds")
+    named = ["g1", "g2", "g3", "g4", "g5", "g7", "g14"]
+    given_sql = " UNION ".join(f"SELECT max(i) + 1 AS ni, max(j) + 1 AS nj, 8::bigint AS nk, 4::bigint AS p FROM ({G.GRIDS[n].sparse_sql()}) {n}" for n in named)
+
+    def given(s: SparkSession, d: str) -> DataFrame:
+        """Sizes of the grids of the given tables, read off them."""
+        out = None
+        for n in named:
+            one = G.grid_cells(s, d, n, dense=False).agg((F.max("i") + 1).alias("ni"), (F.max("j") + 1).alias("nj")).select("ni", "nj", F.lit(8).cast("long").alias("nk"), F.lit(4).cast("long").alias("p"))
+            out = one if out is None else out.unionByName(one)
+        return out.distinct()
+
+    q["strategy_choice_given_tables"] = lambda s, d: O.choose_strategy(given(s, d), m, derived=False).select("ni", "nj", "nk", "p", "strategy", "seconds")
     o["strategy_choice_given_tables"] = f"SELECT ni, nj, nk, p, CASE WHEN {cost.strips(m)} < seconds THEN 'strips' ELSE 'bands' END AS strategy, least({cost.strips(m)}, seconds) AS seconds FROM ({_best_sql(given_sql)}) b"
+    # the same models, typed apart for the comparison: terms multiplied out, to twelve digits
+    digits = "floor({} * 1e12 + 0.5) / 1e12"
+    q["time_models_own_h4"] = lambda s, d: at(s).select("ni", "nj", "nk", "p", *[F.expr(digits.format(f)).alias(k) for k, f in (("strips", cost.strips(m)), ("bands", cost.bands(m)), ("rows", cost.step_rows(m)), ("strips_latency", cost.strips_latency(m)), ("bands_latency", cost.bands_latency(m)))])
+    own = {
+        "strips": "nk * t1 + (p - 1) * t1", "strips_latency": "p * t1 - t1", "bands": "nk / 1.0 / p * (ni + 1) / 3 * t2 + 4 * (p - 1) / 3.0 * t2", "bands_latency": "4 * (p - 1) / 3.0 * t2",
+        "rows": "nk * ni / (3.0 * p) * t3 + (2 * p - 2) * t3",
+    }
+    o["time_models_own_h4"] = (f"SELECT ni, nj, nk, p, {', '.join(f'{digits.format(f"({f})")} AS {k}' for k, f in own.items())} FROM (SELECT *, 5.5e-8::double * ni * nj / p + 2.12e-8::double * nj + 1.64e-5::double AS t1, "
+                               f"3 * 5.5e-8::double * nj + 6 * 5.3e-9::double * nj + 8.2e-6::double AS t2, 3 * 5.5e-8::double * nj + 8 * 5.3e-9::double * nj + 8.2e-6::double AS t3 FROM ({many}) w) x")
     plane_sql = f"SELECT ni, nj, nk, p, sj, seconds FROM (SELECT *, row_number() OVER (PARTITION BY ni, p ORDER BY seconds, sj) AS r FROM (SELECT *, {cost.plane(m)} AS seconds FROM (SELECT w.*, unnest(range(1, nj + 1)) AS sj FROM ({few}) w) c WHERE {cost.plane_idle_free()}) t) u WHERE r = 1"
     q["best_plane_derived"], o["best_plane_derived"] = (lambda s, d: O.best_plane(O.workloads(s, SIZES, FEW)).select("ni", "nj", "nk", "p", "sj", "seconds")), plane_sql
+    rows_sql = f"SELECT ni, nj, nk, p, min(({m.alpha!r} * nj * si + 2 * ({m.tau!r} * (nj * (si + 1)) + {m.beta!r})) * (nk::double / p * (ni::double / si) + 2 * (p - 1))) AS seconds FROM (SELECT w.*, unnest(range(1, greatest(ni // (2 * p), 1) + 1)) AS si FROM ({few}) w) c WHERE 2 * p * si <= ni GROUP BY ALL"
+    powers = "SELECT unnest([1, 2, 4, 8, 16, 32, 64, 128, 256, 512, 1024, 2048, 4096])::bigint"
+    block_sql = f"""SELECT ni, nj, nk, p, min((nk::double / (sk * pk) * ((ni + sk)::double / (si * pi)) * ((nj + si + sk)::double / sj) + (pk - 1) * (1 + sk::double / si + 2 * sk::double / sj) + (pi - 1) * (1 + si::double / sj))
+      * ({m.alpha!r} * sk * si * sj + 2 * ({m.tau!r} * (si * sj) + {m.beta!r}) + 2 * ({m.tau!r} * (sk * sj) + {m.beta!r}))) AS seconds
+      FROM (SELECT w.*, pk, p // pk AS pi FROM ({few}) w, (SELECT unnest(range(1, 25)) AS pk) a WHERE p % pk = 0) x, (SELECT unnest(range(1, 25)) AS sk) b, ({powers} AS si) c, ({powers} AS sj) e
+      WHERE nk % pk = 0 AND pi <= ni AND sk <= nk // pk AND (nk // pk) % sk = 0 AND si <= ni // pi AND sj <= nj GROUP BY ALL"""
+    close = "floor(seconds * 1e12 + 0.5) / 1e12"
+    q["best_rows_derived"] = lambda s, d: O.best_rows(O.workloads(s, SIZES, FEW)).select("ni", "nj", "nk", "p", F.expr(close).alias("seconds"))
+    o["best_rows_derived"] = f"SELECT ni, nj, nk, p, {close} AS seconds FROM ({rows_sql}) x"
+    q["best_block_derived"] = lambda s, d: O.best_block(O.workloads(s, SIZES, FEW)).select("ni", "nj", "nk", "p", F.expr(close).alias("seconds"))
+    o["best_block_derived"] = f"SELECT ni, nj, nk, p, {close} AS seconds FROM ({block_sql}) x"
+    q["rows_share_of_wins_h10"] = lambda s, d: O.best_rows(O.workloads(s, SIZES, ALL)).agg(F.count_if(F.expr(f"seconds < {cost.strips(m)}")).alias("wins"), F.count(F.lit(1)).alias("all"))
+    o["rows_share_of_wins_h10"] = f"SELECT count(*) FILTER (seconds < strips) AS wins, count(*) AS \"all\" FROM (SELECT x.seconds, {cost.strips(m)} AS strips FROM ({rows_sql.replace(few, many)}) x) y"
     q["strategy_ranking_h12"] = lambda s, d: O.rank_strategies(O.workloads(s, SIZES, FEW)).where("strategy <> 'serial'").select("ni", "p", "strategy", F.expr("rank() over (partition by ni, p order by seconds)").cast("long").alias("place"))
-    o["strategy_ranking_h12"] = f"SELECT ni, p, strategy, rank() OVER (PARTITION BY ni, p ORDER BY seconds) AS place FROM (SELECT ni, p, 'strips' AS strategy, {cost.strips(m)} AS seconds FROM ({few}) w UNION ALL SELECT ni, p, 'bands', seconds FROM ({_best_sql(few)}) b UNION ALL SELECT ni, p, 'plane', seconds FROM ({plane_sql}) c) x"
+    o["strategy_ranking_h12"] = f"SELECT ni, p, strategy, rank() OVER (PARTITION BY ni, p ORDER BY seconds) AS place FROM (SELECT ni, p, 'strips' AS strategy, {cost.strips(m)} AS seconds FROM ({few}) w UNION ALL SELECT ni, p, 'bands', seconds FROM ({_best_sql(few)}) b UNION ALL SELECT ni, p, 'plane', seconds FROM ({plane_sql}) c UNION ALL SELECT ni, p, 'rows', seconds FROM ({rows_sql}) e UNION ALL SELECT ni, p, 'block', seconds FROM ({block_sql}) f) x"
 
     near = lambda s, d: O.candidates(O.workloads(s, [1200], [8], 8)).withColumn("seconds", F.expr(cost.bands(m))).select("sk", "si", "seconds", (F.col("seconds") / F.min("seconds").over(Window.partitionBy("ni"))).alias("over_best"))
     cand = f"SELECT w.*, sk, unnest(range(1, ni // p + 1)) AS si FROM (SELECT w.*, unnest(range(1, nk // p + 1)) AS sk FROM ({_work_sql([1200], [8], [8])}) w) w WHERE nk % (sk * p) = 0"
@@ -138,13 +171,13 @@ def queries() -> tuple[dict, dict]:
     q["log_convexity_check"] = lambda s, d: s.sql(convex_sql("explode"))
     o["log_convexity_check"] = convex_sql("unnest")
 
-    q["percent_error_fixture"] = lambda s, d: percent_error(measured(s)).select("run_id", "error")
+    q["percent_error_fixture"] = lambda s, d: percent_error(fixture(s)).select("run_id", "error")
     o["percent_error_fixture"] = f"SELECT run_id, 100 * (predicted - seconds) / seconds AS error FROM ({_TIMES_SQL}) x"
-    q["within_20_percent"] = lambda s, d: percent_error(measured(s)).groupBy("strategy").agg(F.avg(F.when(F.abs("error") <= 20, 1.0).otherwise(0.0)).alias("within_20"), F.expr("bool_and(error < 0)").alias("always_low"))
+    q["within_20_percent"] = lambda s, d: percent_error(fixture(s)).groupBy("strategy").agg(F.avg(F.when(F.abs("error") <= 20, 1.0).otherwise(0.0)).alias("within_20"), F.expr("bool_and(error < 0)").alias("always_low"))
     o["within_20_percent"] = f"SELECT strategy, avg(CASE WHEN abs(e) <= 20 THEN 1.0::double ELSE 0.0::double END) AS within_20, bool_and(e < 0) AS always_low FROM (SELECT strategy, 100 * (predicted - seconds) / seconds AS e FROM ({_TIMES_SQL}) x) y GROUP BY strategy"
-    q["speedup_fixture"] = lambda s, d: speedup(measured(s)).select("ni", "p", "inner_", "speedup")
+    q["speedup_fixture"] = lambda s, d: speedup(fixture(s)).select("ni", "p", "inner_", "speedup")
     o["speedup_fixture"] = f"SELECT a.ni, a.p, a.inner_, a.seconds / b.seconds AS speedup FROM ({_TIMES_SQL}) a JOIN ({_TIMES_SQL}) b ON a.ni = b.ni AND a.p = b.p AND a.inner_ = b.inner_ AND a.strategy = 'strips' AND b.strategy = 'bands'"
-    gain = lambda s, d: measured(s).groupBy("strategy", "ni").pivot("inner_", ["none", "inner"]).agg(F.max("seconds")).select("strategy", "ni", ((F.col("none") - F.col("inner")) / F.col("none")).alias("gain"))
+    gain = lambda s, d: fixture(s).groupBy("strategy", "ni").pivot("inner_", ["none", "inner"]).agg(F.max("seconds")).select("strategy", "ni", ((F.col("none") - F.col("inner")) / F.col("none")).alias("gain"))
     q["inner_gain_fixture"] = gain
     o["inner_gain_fixture"] = f"SELECT strategy, ni, (none - inn) / none AS gain FROM (SELECT strategy, ni, max(seconds) FILTER (inner_ = 'none') AS none, max(seconds) FILTER (inner_ = 'inner') AS inn FROM ({_TIMES_SQL}) x GROUP BY strategy, ni) y"
     pings = [(1024.0 * k, 0.001 + 1024 * k * 2e-8 + (k % 3) * 1e-6) for k in range(1, 21)]

@@ -36,21 +36,14 @@ def queries() -> tuple[dict, dict]:
     add("theta_join_tile", lambda s, d: cells(s, d, "g4").join(F.broadcast(tiles(s)), F.expr("i between i0 and i1")).groupBy("tile").agg(F.count(F.lit(1)).alias("n"), F.max("v").alias("top")), tile_sql)
 
     def asof(s: SparkSession, d: str) -> DataFrame:
-        have = G.grid_cells(s, d, "g2", dense=False).select("i", "j", "v").where("j < 8")
-        hours = s.range(720).withColumnRenamed("id", "i").crossJoin(s.range(8).withColumnRenamed("id", "j"))
-        w = Window.partitionBy("j").orderBy("i")
-        return hours.join(have, ["i", "j"], "left").select("i", "j", F.last("v", ignorenulls=True).over(w).alias("v")).where("v is not null")
-
-    add("asof_fill", asof, f"WITH h AS (SELECT i, j FROM (SELECT unnest(range(720)) AS i) a, (SELECT unnest(range(8)) AS j) b), s AS (SELECT i, j, v FROM ({G.GRIDS['g2'].sparse_sql()}) x WHERE j < 8) SELECT h.i, h.j, s.v FROM h ASOF JOIN s ON h.j = s.j AND h.i >= s.i")
-    def asof_users(s: SparkSession, d: str) -> DataFrame:
-        """As op_asof_fill, for every user of the events."""
+        """The last known value of every user at every hour."""
         have = G.grid_cells(s, d, "g2", dense=False).select("i", "j", "v")
         users = t(s, d, "events").select(F.col("user_id").cast("long").alias("j")).where("j is not null").distinct()
         hours = users.crossJoin(F.broadcast(s.range(720).withColumnRenamed("id", "i")))
         w = Window.partitionBy("j").orderBy("i")
         return hours.join(have, ["i", "j"], "left").select("i", "j", F.last("v", ignorenulls=True).over(w).alias("v")).where("v is not null")
 
-    add("asof_fill_users", asof_users, f"WITH h AS (SELECT i, j FROM (SELECT unnest(range(720)) AS i) a, (SELECT DISTINCT user_id::bigint AS j FROM events) b), s AS (SELECT i, j, v FROM ({G.GRIDS['g2'].sparse_sql()}) x) SELECT h.i, h.j, s.v FROM h ASOF JOIN s ON h.j = s.j AND h.i >= s.i")
+    add("asof_fill", asof, f"WITH h AS (SELECT i, j FROM (SELECT unnest(range(720)) AS i) a, (SELECT DISTINCT user_id::bigint AS j FROM events) b), s AS (SELECT i, j, v FROM ({G.GRIDS['g2'].sparse_sql()}) x) SELECT h.i, h.j, s.v FROM h ASOF JOIN s ON h.j = s.j AND h.i >= s.i")
     add("cube_week_supplier", lambda s, d: cells(s, d, "g4").cube("i", "j").agg(F.sum("v").alias("v"), F.grouping_id().alias("level")).na.fill(-1, ["i", "j"]), f"SELECT coalesce(i, -1) AS i, coalesce(j, -1) AS j, sum(v) AS v, grouping_id(i, j)::bigint AS level FROM ({sql['g4']}) x GROUP BY CUBE (i, j)")
     add("rollup_tiles", lambda s, d: cells(s, d, "g4").rollup(F.floor(F.col("i") / 10).alias("ti"), F.col("j")).agg(F.sum("v").alias("v")).na.fill(-1, ["ti", "j"]), f"SELECT coalesce(ti, -1) AS ti, coalesce(j, -1) AS j, sum(v) AS v FROM (SELECT i // 10 AS ti, j, v FROM ({sql['g4']}) x) y GROUP BY ROLLUP (ti, j)")
 

@@ -51,4 +51,25 @@ SELECT floor(epoch(min(ts)))::bigint AS begin, user_id, count(*) AS n FROM s GRO
 
     q["stream_bands_g1_k4"] = bands
     o["stream_bands_g1_k4"] = inplace_sql(G.GRIDS["g1"].dense_sql(), NINE_INPLACE, 4, 30, 24)
+
+    def static_join(s: SparkSession, d: str) -> DataFrame:
+        segments = s.read.parquet(f"{d}/customer.parquet").select(F.col("c_custkey").alias("user_id"), "c_mktsegment")
+        return R.run_to_end(R.enriched(_events(s, d), segments, ["user_id"])).select("event_id", "c_mktsegment")
+
+    q["stream_static_join"] = static_join
+    o["stream_static_join"] = "SELECT event_id, c_mktsegment FROM events LEFT JOIN customer ON c_custkey = user_id"
+
+    def reorder(s: SparkSession, d: str) -> DataFrame:
+        """Days arrive in three files, out of order within each, then one far ahead; what leaves is numbered as it comes."""
+        s.conf.set("spark.sql.session.timeZone", "UTC")
+        base = f"{shared_dir(s)}/days-{uuid.uuid4().hex}"
+        rows = G.grid_rows(s, d, "g1").withColumn("ts", F.timestamp_seconds(1704067200 + F.col("i") * 86400))
+        for lo in (0, 10, 20):
+            rows.where(F.col("i").between(lo, lo + 9)).coalesce(1).sortWithinPartitions(F.xxhash64("i")).write.mode("append").parquet(base)
+        rows.where("i = 29").withColumns({"i": F.lit(1000).cast("long"), "ts": F.timestamp_seconds(F.lit(1804067200))}).coalesce(1).write.mode("append").parquet(base)
+        stream = s.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(base)
+        return rows_to_cells(R.run_to_end(R.reordered(stream)).select("grid_id", "i", "vals"))
+
+    q["stream_reordered_g1"] = reorder
+    o["stream_reordered_g1"] = G.GRIDS["g1"].dense_sql()
     return q, o

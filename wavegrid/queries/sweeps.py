@@ -2,11 +2,16 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from wavegrid.functions.stencil import FIVE_INPLACE, NINE_INPLACE, NINE_SNAPSHOT, StencilSpec, over_relaxed
 from wavegrid.operators import sweeps as S
 from wavegrid.operators import waves as W
+from wavegrid.operators.auto import execute
+from wavegrid.shared import durable, shared_dir
 from wavegrid.sources import grids as G
 
 SIZE = {"g1": (30, 24), "g4": (50, 11), "g5": (50, 25)}
@@ -46,6 +51,43 @@ FROM done, (SELECT unnest(range(1, {ni + 1})) AS i) a, (SELECT unnest(range(1, {
 """
 
 
+def _step_sql(spec: StencilSpec, ni: int, nj: int) -> str:
+    """The whole grid g (a list of rows) a step on."""
+    if not spec.in_place:
+        cell = _terms(spec, "g[i - 1]", "g[i]", "g[i + 1]", "g[i]", "j")
+        return f"list_transform(range(1, {ni + 1}), lambda i: list_transform(range(1, {nj + 1}), lambda j: CASE WHEN i IN (1, {ni}) OR j IN (1, {nj}) THEN g[i][j] ELSE {cell} END))"
+    i = "ii[1][1]::int"
+    line = f"list_reduce(list_transform(range(2, {nj}), lambda x: [x::double]), lambda acc, x: list_append(acc, {_terms(spec, f'done[{i} - 1]', f'g[{i}]', f'g[{i} + 1]', 'acc', 'x[1]::int')}), [g[{i}][1]])"
+    rows = f"list_reduce(list_transform(range(2, {ni}), lambda r: [[r::double]]), lambda done, ii: list_append(done, list_append({line}, g[{i}][{nj}])), [g[1]])"
+    return f"list_append({rows}, g[{ni}])"
+
+
+def whole_steps_sql(cells_sql: str, spec: StencilSpec, steps: int, ni: int, nj: int) -> str:
+    """As inplace_sql, a recursion a step: for batches of many rows."""
+    return f"""
+WITH RECURSIVE cells AS ({cells_sql}), rws AS (SELECT grid_id, i, list(v ORDER BY j) AS r FROM cells GROUP BY grid_id, i),
+sw(grid_id, s, g) AS (
+  SELECT grid_id, 0, list(r ORDER BY i) FROM rws GROUP BY grid_id
+  UNION ALL
+  SELECT grid_id, s + 1, {_step_sql(spec, ni, nj)} FROM sw WHERE s < {steps})
+SELECT grid_id, (i - 1)::bigint AS i, (j - 1)::bigint AS j, g[i][j] AS v
+FROM sw, (SELECT unnest(range(1, {ni + 1})) AS i) a, (SELECT unnest(range(1, {nj + 1})) AS j) b WHERE s = {steps}
+"""
+
+
+def tolerance_sql(cells_sql: str, spec: StencilSpec, tolerance: float, limit: int, ni: int, nj: int) -> str:
+    """Steps until no cell changes by more than the tolerance: each recursion is a whole step, with the largest change of it."""
+    return f"""
+WITH RECURSIVE cells AS ({cells_sql}), rws AS (SELECT grid_id, i, list(v ORDER BY j) AS r FROM cells GROUP BY grid_id, i),
+sw(grid_id, steps, change, g) AS (
+  SELECT grid_id, 0::bigint, 1e308::double, list(r ORDER BY i) FROM rws GROUP BY grid_id
+  UNION ALL
+  SELECT grid_id, steps + 1, list_max(list_transform(range(1, {ni + 1}), lambda i: list_max(list_transform(range(1, {nj + 1}), lambda j: abs(n[i][j] - g[i][j]))))), n
+  FROM (SELECT grid_id, steps, g, {_step_sql(spec, ni, nj)} AS n FROM sw WHERE steps < {limit} AND change > {tolerance}) q)
+SELECT grid_id, max(steps) AS steps FROM sw GROUP BY grid_id
+"""
+
+
 def snapshot_sql(cells_sql: str, spec: StencilSpec, steps: int, ni: int, nj: int) -> str:
     sql = f"SELECT grid_id, i, j, v FROM ({cells_sql}) c0"
     for _ in range(steps):
@@ -93,15 +135,16 @@ def queries() -> tuple[dict, dict]:
         "inplace_native_g1_k8": ("g1", NINE_INPLACE, 8, lambda r, sp, k, ni, nj: S.inplace_native(r, sp, k, ni, nj)),
         "inplace_over_relaxed_g4": ("g4", relaxed, 4, lambda r, sp, k, ni, nj: S.sweep_reference(r, sp, k)),
         "inplace_five_point_g1": ("g1", FIVE_INPLACE, 8, lambda r, sp, k, ni, nj: S.sweep_reference(r, sp, k)),
-        "wavefront_cells_g4": ("g4", NINE_INPLACE, 1, lambda r, sp, k, ni, nj: W.run_tiles(r, sp, k, ni, nj, (1, 25, 20))),
+        "block_step_g4": ("g4", NINE_INPLACE, 1, lambda r, sp, k, ni, nj: W.run_tiles(r, sp, k, ni, nj, (1, 25, 20))),
         "strips_g1_k8": ("g1", NINE_INPLACE, 8, lambda r, sp, k, ni, nj: W.run_strips(r, sp, k, 3, ni)),
         "strips_two_phase_g1_k8": ("g1", NINE_INPLACE, 8, lambda r, sp, k, ni, nj: W.run_strips_two_phase(r, sp, k, 3, ni)),
         "rows_g1_k8": ("g1", NINE_INPLACE, 8, lambda r, sp, k, ni, nj: W.run_rows(r, sp, k, 4, ni)),
         "bands_g1_k8": ("g1", NINE_INPLACE, 8, lambda r, sp, k, ni, nj: W.run_bands(r, sp, k, 2, 5, ni)),
         "bands_multipass_g4_k16": ("g4", NINE_INPLACE, 16, lambda r, sp, k, ni, nj: W.run_bands(r, sp, k, 2, 10, ni)),
-        "bands_fused_g5_k24": ("g5", NINE_INPLACE, 24, lambda r, sp, k, ni, nj: S.sweep_bands_fused(r, sp, k, 6, 8)),
+        "bands_fused_g5_k24": ("g5", NINE_INPLACE, 24, lambda r, sp, k, ni, nj: S.sweep_bands_fused(r, sp, k, 6)),
         "plane_g1_k4": ("g1", NINE_INPLACE, 4, lambda r, sp, k, ni, nj: W.run_tiles(r, sp, k, ni, nj, (1, 10, 18), (0, 1, 0), (3, 1, 1))),
         "block_g1_k4": ("g1", NINE_INPLACE, 4, lambda r, sp, k, ni, nj: W.run_tiles(r, sp, k, ni, nj, (2, 11, 20))),
+        "auto_g5_k24": ("g5", NINE_INPLACE, 24, lambda r, sp, k, ni, nj: execute(r, sp, k, 4)),
         "inner2d_g1": ("g1", NINE_INPLACE, 8, lambda r, sp, k, ni, nj: S.sweep_inner(r, sp, k, 10, 12)),
         "inner3d_g1": ("g1", NINE_INPLACE, 8, lambda r, sp, k, ni, nj: S.sweep_inner(r, sp, k, 10, 12, 4)),
     }
@@ -109,10 +152,9 @@ def queries() -> tuple[dict, dict]:
         ni, nj = SIZE[g]
         q[name] = lambda s, d, g=g, spec=spec, k=k, run=run, ni=ni, nj=nj: S.rows_to_cells(run(G.grid_rows(s, d, g), spec, k, ni, nj))
         o[name] = inplace_sql(dense[g], spec, k, ni, nj)
-    for name, g, k, (ni, nj), run in (("batch_g8_k8", "g8", 8, (83, 11), lambda r, k: S.sweep_reference(r, NINE_INPLACE, k)), ("batch_g9_k4", "g9", 4, (720, 32), lambda r, k: S.sweep_reference(r, NINE_INPLACE, k)), ("bands_fused_g8", "g8", 8, (83, 11), lambda r, k: S.sweep_bands_fused(r, NINE_INPLACE, k, 4, 16))):
+    for name, g, k, (ni, nj), run in (("batch_g8_k8", "g8", 8, (83, 11), lambda r, k: S.sweep_batch(r, NINE_INPLACE, k)), ("batch_g9_k4", "g9", 4, (720, 32), lambda r, k: S.sweep_batch(r, NINE_INPLACE, k)), ("bands_fused_g8", "g8", 8, (83, 11), lambda r, k: S.sweep_bands_fused(r, NINE_INPLACE, k, 4))):
         q[name] = lambda s, d, g=g, k=k, run=run: S.rows_to_cells(run(G.grid_rows(s, d, g), k))
-        if g == "g8":
-            o[name] = inplace_sql(G.GRIDS[g].dense_sql(), NINE_INPLACE, k, ni, nj)
+        o[name] = (inplace_sql if g == "g8" else whole_steps_sql)(G.GRIDS[g].dense_sql(), NINE_INPLACE, k, ni, nj)
     q["snapshot_join_g1_k2"] = lambda s, d: S.snapshot_join(G.grid_cells(s, d, "g1"), NINE_SNAPSHOT, 2, 30, 24)
     o["snapshot_join_g1_k2"] = snapshot_sql(dense["g1"], NINE_SNAPSHOT, 2, 30, 24)
     q["snapshot_window_g4_k2"] = lambda s, d: S.rows_to_cells(S.snapshot_window(G.grid_rows(s, d, "g4"), NINE_SNAPSHOT, 2, 11))
@@ -129,17 +171,53 @@ def queries() -> tuple[dict, dict]:
     o["residual_g1"] = f"SELECT a.grid_id, max(abs(b.v - a.v)) AS max_change FROM ({dense['g1']}) a JOIN ({inplace_sql(dense['g1'], NINE_INPLACE, 1, 30, 24)}) b ON a.i = b.i AND a.j = b.j GROUP BY 1"
     q["residual_snapshot_g1"] = residual_query(NINE_SNAPSHOT)
     o["residual_snapshot_g1"] = f"SELECT a.grid_id, max(abs(b.v - a.v)) AS max_change FROM ({dense['g1']}) a JOIN ({snapshot_sql(dense['g1'], NINE_SNAPSHOT, 1, 30, 24)}) b ON a.i = b.i AND a.j = b.j GROUP BY 1"
-    q["steps_to_tolerance_g1"] = lambda s, d: S.steps_to_tolerance(G.grid_rows(s, d, "g1"), NINE_INPLACE, 1.0, 400)
-    q["steps_to_tolerance_snapshot_g1"] = lambda s, d: S.steps_to_tolerance(G.grid_rows(s, d, "g1"), NINE_SNAPSHOT, 1.0, 400)
+    for name, spec in (("steps_to_tolerance_g1", NINE_INPLACE), ("steps_to_tolerance_snapshot_g1", NINE_SNAPSHOT)):
+        q[name] = lambda s, d, spec=spec: S.steps_to_tolerance(G.grid_rows(s, d, "g1"), spec, 4.0, 60).select("grid_id", "steps")
+        o[name] = tolerance_sql(dense["g1"], spec, 4.0, 60, 30, 24)
+
+    def until_by_bands(s: SparkSession, d: str) -> DataFrame:
+        """The same by a wave plan, a step at a time."""
+        _, steps, _ = S.iterate_until(G.grid_rows(s, d, "g4"), lambda r: W.run_bands(r, NINE_INPLACE, 1, 1, 10, 50), 8.0, 12)
+        return s.createDataFrame([("all", steps)], "grid_id string, steps long")
+
+    q["steps_to_tolerance_bands_g4"] = until_by_bands
+    o["steps_to_tolerance_bands_g4"] = tolerance_sql(dense["g4"], NINE_INPLACE, 8.0, 12, 50, 11)
+    q["wavefront_cells_g13c"] = lambda s, d: S.sweep_cell_wavefront(G.grid_cells(s, d, "g13c"), NINE_INPLACE, 2, 4, 4)
+    o["wavefront_cells_g13c"] = inplace_sql(G.GRIDS["g13c"].dense_sql(), NINE_INPLACE, 2, 4, 4)
+    q["grid_blocks_roundtrip"] = lambda s, d: S.rows_to_cells(G.blocks_to_rows(G.rows_to_blocks(G.grid_rows(s, d, "g4"), 16, 4)))
+    o["grid_blocks_roundtrip"] = dense["g4"]
+    q["grid_blocks"] = lambda s, d: G.rows_to_blocks(G.grid_rows(s, d, "g4"), 16, 4).select("grid_id", F.col("bi").cast("long").alias("bi"), F.col("bj").cast("long").alias("bj"), "i0", "j0", F.col("ni").cast("long").alias("ni"), F.col("nj").cast("long").alias("nj"), F.octet_length("data").cast("long").alias("bytes"))
+    o["grid_blocks"] = f"SELECT grid_id, i // 16 AS bi, j // 4 AS bj, min(i) AS i0, min(j) AS j0, max(i) - min(i) + 1 AS ni, max(j) - min(j) + 1 AS nj, 8 * count(*) AS bytes FROM ({dense['g4']}) c GROUP BY 1, 2, 3"
+
+    def sink(fmt: str):
+        def run(s: SparkSession, d: str) -> DataFrame:
+            path = f"{shared_dir(s)}/grid-{uuid.uuid4().hex}"
+            cells = G.validated(G.grid_cells(s, d, "g4"))
+            if fmt == "table":
+                name = f"grid_{uuid.uuid4().hex}"
+                G.write_grid_table(cells, name, path)
+                return s.table(name)
+            G.write_grid(cells, path, fmt)
+            return G.read_grid(s, path, fmt)
+
+        return run
+
+    for fmt in ("parquet", "orc", "json", "csv", "text", "table"):
+        q[f"sink_{fmt}_g4"], o[f"sink_{fmt}_g4"] = sink(fmt), dense["g4"]
 
     def agree(s: SparkSession, d: str) -> DataFrame:
-        """Cells on which any two plans differ: none."""
+        """Cells that any plan gives and the plain sweep doesn't, or the other way round: none."""
         rows = G.grid_rows(s, d, "g4")
-        a = S.rows_to_cells(W.run_bands(rows, NINE_INPLACE, 4, 2, 10, 50))
-        b = S.rows_to_cells(W.run_strips(rows, NINE_INPLACE, 4, 2, 50))
-        c = S.rows_to_cells(S.sweep_reference(rows, NINE_INPLACE, 4))
-        return a.exceptAll(c).unionByName(b.exceptAll(c)).select("grid_id", "i", "j", "v")
+        want = durable(S.rows_to_cells(S.sweep_reference(rows, NINE_INPLACE, 2)), "agree").select("grid_id", "i", "j", "v")
+        n = ("strips", W.run_strips(rows, NINE_INPLACE, 2, 2, 50)), ("two phases", W.run_strips_two_phase(rows, NINE_INPLACE, 2, 2, 50)), ("rows", W.run_rows(rows, NINE_INPLACE, 2, 3, 50)), ("bands", W.run_bands(rows, NINE_INPLACE, 2, 1, 20, 50)), (
+            "plane", W.run_tiles(rows, NINE_INPLACE, 2, 50, 11, (1, 25, 40), (0, 1, 0), (3, 1, 1))), ("block", W.run_tiles(rows, NINE_INPLACE, 2, 50, 11, (2, 30, 40))), ("fused", S.sweep_bands_fused(rows, NINE_INPLACE, 2, 2)), ("native", S.inplace_native(rows, NINE_INPLACE, 2, 50, 11)), ("inner tiles", S.sweep_inner(rows, NINE_INPLACE, 2, 10, 12, 2))
+        out = None
+        for name, plan in n:
+            cells = durable(S.rows_to_cells(plan), "agree").select("grid_id", "i", "j", "v")
+            one = cells.exceptAll(want).unionByName(want.exceptAll(cells)).select(F.lit(name).alias("plan"), "grid_id", "i", "j", "v")
+            out = one if out is None else out.unionByName(one)
+        return out
 
     q["executors_agree_g4"] = agree
-    o["executors_agree_g4"] = "SELECT 'all' AS grid_id, 0::bigint AS i, 0::bigint AS j, 0.0::double AS v WHERE false"
+    o["executors_agree_g4"] = "SELECT '' AS plan, 'all' AS grid_id, 0::bigint AS i, 0::bigint AS j, 0.0::double AS v WHERE false"
     return q, o

@@ -15,8 +15,8 @@ def shared_dir(spark: SparkSession) -> str:
     return (place or spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_shared").rstrip("/")
 
 
-def durable(df: DataFrame, label: str) -> DataFrame:
-    """df written as Parquet and reread: lineage ends there, and a lost executor loses nothing."""
+def durable(df: DataFrame, label: str, by: str | None = None) -> DataFrame:
+    """df written as Parquet and reread: lineage ends there, and a lost executor loses nothing. by: a column whose values get folders of their own."""
     path = f"{shared_dir(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    (df.write.partitionBy(by) if by else df.write).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -6,8 +6,11 @@ A source names its tables, two integer axes and an aggregate, as expressions tha
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -30,7 +33,7 @@ class GridSource:
     i: Both
     j: Both
     v: Both
-    ni: Both  # extent, as an expression over the axes (m_i, m_j are the largest indices)
+    ni: Both  # least extent, as an expression over the axes (m_i, m_j are the largest indices); cells beyond it make the grid larger
     nj: Both
     where: str = "true"
     grid: Both = "'all'"
@@ -41,7 +44,7 @@ class GridSource:
 
     def dense_sql(self, duck: bool = True) -> str:
         axis = (lambda n: f"SELECT unnest(range({n})) AS x") if duck else (lambda n: f"SELECT explode(sequence(0, {n} - 1)) AS x")
-        return (f"WITH s AS ({self.sparse_sql(duck)}), e AS (SELECT {pick(self.ni, duck)} AS ni, {pick(self.nj, duck)} AS nj FROM (SELECT max(i) AS m_i, max(j) AS m_j FROM s) q), "
+        return (f"WITH s AS ({self.sparse_sql(duck)}), e AS (SELECT greatest({pick(self.ni, duck)}, m_i + 1) AS ni, greatest({pick(self.nj, duck)}, m_j + 1) AS nj FROM (SELECT max(i) AS m_i, max(j) AS m_j FROM s) q), "
                 f"ai AS ({axis('ni')} FROM e), aj AS ({axis('nj')} FROM e), gg AS (SELECT DISTINCT grid_id FROM s) "
                 "SELECT gg.grid_id, cast(ai.x AS bigint) AS i, cast(aj.x AS bigint) AS j, coalesce(s.v, cast(0 AS double)) AS v "
                 "FROM gg CROSS JOIN ai CROSS JOIN aj LEFT JOIN s ON s.grid_id = gg.grid_id AND s.i = ai.x AND s.j = aj.x")
@@ -148,6 +151,70 @@ def boundary_rim(cells: DataFrame, ni: int, nj: int, mode: str) -> DataFrame:
     return got.select("grid_id", (F.col("i") + 1).alias("i"), (F.col("j") + 1).alias("j"), (F.when(outer, F.lit(0.0)).otherwise(F.col("v")) if mode == "zero" else F.col("v")).alias("v"))
 
 
+BLOCKS = "grid_id string, bi int, bj int, i0 long, j0 long, ni int, nj int, data binary"
+
+
+def rows_to_blocks(rows: DataFrame, height: int, width: int) -> DataFrame:
+    """Rows to binary tiles of at most height x width cells (little-endian 64-bit floats, row by row)."""
+    parts = rows.select("grid_id", "i", "vals", F.explode(F.sequence(F.lit(0), F.floor((F.size("vals") - 1) / width).cast("int"))).alias("bj"))
+    parts = parts.select("grid_id", "i", F.floor(F.col("i") / height).cast("int").alias("bi"), "bj", F.slice("vals", F.col("bj") * width + 1, width).alias("vals"))
+
+    def gather(table: pa.Table) -> pa.Table:
+        table = table.sort_by("i")
+        data = np.concatenate([np.asarray(v.values, "<f8") for v in table["vals"]])
+        bi, bj = table["bi"][0].as_py(), table["bj"][0].as_py()
+        row = (table["grid_id"][0].as_py(), bi, bj, bi * height, bj * width, table.num_rows, len(data) // table.num_rows, data.tobytes())
+        kinds = [pa.string(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()]
+        return pa.table([pa.array([x], k) for x, k in zip(row, kinds, strict=True)], names=["grid_id", "bi", "bj", "i0", "j0", "ni", "nj", "data"])
+
+    return parts.groupBy("grid_id", "bi", "bj").applyInArrow(gather, BLOCKS)
+
+
+def blocks_to_rows(blocks: DataFrame) -> DataFrame:
+    """Binary tiles to rows; each tile gives parts of rows, which meet by (grid_id, i)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for r in batch.to_pylist():
+                data = np.frombuffer(r["data"], "<f8")
+                vals = pa.ListArray.from_arrays(pa.array(np.arange(r["ni"] + 1, dtype=np.int32) * r["nj"]), pa.array(data))
+                yield pa.RecordBatch.from_arrays([pa.array([r["grid_id"]] * r["ni"]), pa.array(r["i0"] + np.arange(r["ni"])), pa.array(np.full(r["ni"], r["bj"], np.int32)), vals], ["grid_id", "i", "bj", "vals"])
+
+    parts = blocks.mapInArrow(run, "grid_id string, i long, bj int, vals array<double>")
+    each = F.transform(F.array_sort(F.collect_list(F.struct("bj", "vals"))), lambda x: x["vals"])
+    return parts.groupBy("grid_id", "i").agg(F.flatten(each).alias("vals"))
+
+
 def write_grid(cells: DataFrame, path: str, fmt: str = "parquet", partition_by: str | None = "grid_id") -> None:
+    """Cells as files: parquet, orc, json or csv, in a folder for each grid; text: one line "i j v" a cell of one grid."""
+    if fmt == "text":
+        cells = cells.select(F.concat_ws(" ", "grid_id", "i", "j", "v").alias("value"))
+        partition_by = None
     writer = cells.write.format(fmt)
     (writer.partitionBy(partition_by) if partition_by else writer).save(path)
+
+
+def read_grid(spark: SparkSession, path: str, fmt: str = "parquet") -> DataFrame:
+    if fmt == "text":
+        parts = F.split("value", " ")
+        return spark.read.text(path).select(parts[0].alias("grid_id"), parts[1].cast("long").alias("i"), parts[2].cast("long").alias("j"), parts[3].cast("double").alias("v"))
+    return spark.read.schema(CELLS).format(fmt).load(path).select("grid_id", "i", "j", "v")
+
+
+def write_grid_table(cells: DataFrame, name: str, path: str, buckets: int = 8) -> None:
+    """Cells as a table bucketed by row, so that joins by (grid_id, i) need no shuffle."""
+    cells.write.bucketBy(buckets, "grid_id", "i").sortBy("grid_id", "i").option("path", path).format("parquet").saveAsTable(name, mode="overwrite")
+
+
+class DirtyGrid(ValueError):
+    """Cells that are no grid."""
+
+
+def validated(cells: DataFrame) -> DataFrame:
+    """cells, if every coordinate is there, at least 0 and occurs once, and no value is null or NaN; else DirtyGrid with the counts."""
+    bad = cells.groupBy("grid_id", "i", "j").agg(F.count(F.lit(1)).alias("n"), F.max(F.isnull("v") | F.isnan("v")).alias("void"))
+    where = F.col("grid_id").isNull() | F.col("i").isNull() | F.col("j").isNull() | (F.col("i") < 0) | (F.col("j") < 0)
+    found = bad.agg(F.count_if(F.col("n") > 1).alias("repeated"), F.count_if(where).alias("misplaced"), F.count_if("void").alias("void")).first()
+    if any(found):
+        raise DirtyGrid(f"{found.repeated} repeated, {found.misplaced} misplaced, {found.void} without a value")
+    return cells

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import json
 import uuid
 from collections.abc import Iterator
 
@@ -21,10 +20,10 @@ def events_stream(spark: SparkSession, path: str, schema) -> DataFrame:
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", 4).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def run_to_end(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """Everything the stream gives, written batch by batch to the shared folder and read again."""
+def run_to_end(stream: DataFrame, mode: str = "append", base: str | None = None) -> DataFrame:
+    """Everything the stream gives, written batch by batch to the shared folder and read again; with the `base` of an earlier run it goes on from there."""
     spark = stream.sparkSession
-    base = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    base = base or f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
     if mode == "append":
         query = stream.writeStream.format("parquet").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start(f"{base}/out")
     else:
@@ -55,21 +54,56 @@ def clicks_to_purchases(events: DataFrame, within: str = "1 hour") -> DataFrame:
     return click.join(buy, F.expr(f"u1 = u2 AND t2 >= t1 AND t2 <= t1 + INTERVAL {within}")).select("click_id", "purchase_id")
 
 
+def enriched(events: DataFrame, dimension: DataFrame, on: list[str]) -> DataFrame:
+    """Stream-static join: each event with its row of a table that doesn't change; events without one keep nulls."""
+    return events.join(dimension, on, "left")
+
+
+def reordered(rows: DataFrame, delay: str = "1 hour", keys: str = "grid_id string, i long, ts timestamp, vals array<double>") -> DataFrame:
+    """Rows (grid_id, i, ts, vals) held until the watermark passes them, then given on in order of ts and i; `late`: rows that came after their turn, counted so far.
+
+    State: the rows that wait, as lists of values, and the number of late ones. A timer at the watermark wakes each grid.
+    """
+
+    def run(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        waiting, late = ([tuple(r) for r in state.get[0]], state.get[1]) if state.exists else ([], 0)
+        mark = state.getCurrentWatermarkMs()
+        if not state.hasTimedOut:
+            for f in frames:
+                for i, ts, vals in zip(f["i"], f["ts"], f["vals"], strict=True):
+                    ms = int(pd.Timestamp(ts).value // 1_000_000)
+                    if ms < mark:
+                        late += 1
+                    else:
+                        waiting.append((ms, int(i), [float(x) for x in vals]))
+        waiting.sort(key=lambda r: r[:2])
+        out = [r for r in waiting if r[0] < mark]
+        waiting = waiting[len(out) :]
+        state.update((waiting, late))
+        if waiting:
+            state.setTimeoutTimestamp(max(waiting[0][0] + 1, mark + 1))
+        yield pd.DataFrame({"grid_id": [key[0]] * len(out), "i": [r[1] for r in out], "vals": [r[2] for r in out], "late": [late] * len(out)})
+
+    timed = rows.withWatermark("ts", delay).select("grid_id", "i", "ts", "vals")
+    return timed.groupBy("grid_id").applyInPandasWithState(run, "grid_id string, i long, vals array<double>, late long", "waiting array<struct<ms: long, i: long, vals: array<double>>>, late long", "append", GroupStateTimeout.EventTimeTimeout)
+
+
 def stream_bands(rows: DataFrame, spec: StencilSpec, steps: int, ni: int) -> DataFrame:
     """Rows (grid_id, i, vals) that arrive in any order within a trigger and in order between triggers; each row leaves `steps` steps up as soon as
     the rows below it are there. State: one row a level and what arrived ahead of its turn."""
 
     def run(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        seen, last, waiting = json.loads(state.get[0]) if state.exists else (0, [None] * (steps + 1), {})
-        band = BandState(spec, steps, [None if r is None else np.array(r) for r in last], seen)
-        waiting = {int(k): v for k, v in waiting.items()}
+        seen, kept, ahead = state.get if state.exists else (0, [None] * (steps + 1), [])
+        band = BandState(spec, steps, [None if r is None else np.frombuffer(r) for r in kept], seen)
+        waiting = {i: np.frombuffer(v) for i, v in ahead}
         for f in frames:
-            waiting |= {int(i): [float(x) for x in v] for i, v in zip(f["i"], f["vals"], strict=True)}
+            waiting |= {int(i): np.asarray(v, float) for i, v in zip(f["i"], f["vals"], strict=True)}
         out, first = [], max(band.seen - steps, 0)
         while band.seen in waiting:
             i = band.seen
-            out += list(band.push(np.array([waiting.pop(i)]), final=i == ni - 1))
-        state.update((json.dumps([band.seen, [None if r is None else list(map(float, r)) for r in band.last], waiting]),))
+            out += list(band.push(waiting.pop(i)[None], final=i == ni - 1))
+        state.update((band.seen, [None if r is None else r.tobytes() for r in band.last], [(i, v.tobytes()) for i, v in waiting.items()]))
         yield pd.DataFrame({"grid_id": [key[0]] * len(out), "i": range(first, first + len(out)), "vals": out})
 
-    return rows.groupBy("grid_id").applyInPandasWithState(run, "grid_id string, i long, vals array<double>", "s string", "append", GroupStateTimeout.NoTimeout)
+    state = "seen long, kept array<binary>, ahead array<struct<i: long, row: binary>>"
+    return rows.groupBy("grid_id").applyInPandasWithState(run, "grid_id string, i long, vals array<double>", state, "append", GroupStateTimeout.NoTimeout)
