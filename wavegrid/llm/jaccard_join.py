@@ -40,7 +40,7 @@ from wavegrid.llm.common import WordHasher, connected_components, durable, looku
 ODD = 0x9E3779B97F4A7C15
 BINS = 18  # bits of a word's hash by which words are counted: at most 2**18 counts, whatever the data
 CROWD = 16  # shingles that more than 2**CROWD documents could share are dealt out by document too
-FEW = 16  # pairs of points are counted for shingles that at most so many points show
+FEW = 64  # pairs of points are counted for shingles that at most so many points show
 LEAF_WORDS = 1 << 20  # elements of all sets of a block
 
 
@@ -265,8 +265,9 @@ def _stars(rows: DataFrame, key: str) -> DataFrame:
 def _enough(rows: DataFrame) -> DataFrame:
     """rows (k, id, least, g) of keys with at most FEW points: pairs (a, b) that can share as many shingles as they must, the others of both counted as shared."""
     few = rows.where(F.col("g") <= FEW).groupBy("k").agg(F.array_sort(F.collect_list(F.struct("id", "least"))).alias("p"))
-    pairs = few.select(F.explode(F.expr(f"flatten(transform(p, (x, i) -> transform(slice(p, i + 2, {FEW}), y -> struct(x.id as a, y.id as b, greatest(x.least, y.least) as need))))")).alias("e"))
-    pairs = durable(pairs.groupBy("e.a", "e.b").agg(F.count(F.lit(1)).alias("s"), F.max("e.need").alias("need")), "sharing-pairs")
+    few = few.groupBy("p").agg(F.count(F.lit(1)).alias("w"))  # near copies show many shingles to the same points
+    pairs = few.select("w", F.explode(F.expr(f"flatten(transform(p, (x, i) -> transform(slice(p, i + 2, {FEW}), y -> struct(x.id as a, y.id as b, greatest(x.least, y.least) as need))))")).alias("e"))
+    pairs = durable(pairs.groupBy("e.a", "e.b").agg(F.sum("w").alias("s"), F.max("e.need").alias("need")), "sharing-pairs")
     rest = rows.where(F.col("g") > FEW).groupBy("id").agg(F.count(F.lit(1)).alias("more"))
     for end in "ab":
         pairs = pairs.join(rest.select(F.col("id").alias(end), F.col("more").alias(f"more_{end}")), end, "left")
