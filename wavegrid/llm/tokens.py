@@ -47,7 +47,7 @@ class PieceCache:
     The key of a piece is the piece without its leading space; a leading line feed stays; any other piece gets FIRST.
     """
 
-    def __init__(self, path: str, limit: int = 300_000, limit_chars: int = 6_000_000):
+    def __init__(self, path: str, limit: int = 700_000, limit_chars: int = 8_000_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
