@@ -250,6 +250,13 @@ def test_embeddings_without_ids(spark):
     assert got == sorted(want, key=str)
 
 
+def test_embeddings_of_repeated_ids_and_extreme_components(spark):
+    a, b, c = [1.0] * 16, [1.0, -1.0] * 8, [1.0] * 8 + [-1.0] * 8
+    rows = [(5, a), (9, [1e200 * x for x in a]), (9, b), (12, [1e-200 * x for x in b]), (12, [3e-320 * x for x in c])]
+    got = embedding_links(spark.createDataFrame([(i, v, 0, 7) for i, v in rows], "vec_id long, embedding array<double>, label int, kept int")).collect()
+    assert sorted((x.vec_id, x.n_links, x.component_id, x.kept) for x in got) == [(5, 1, 5, True), (9, 1, 5, False), (9, 1, 9, True), (12, 0, 12, True), (12, 1, 9, False)]
+
+
 def test_code_estimates_are_unbiased_and_bounded():
     r = np.random.default_rng(3)
     a = r.standard_normal((400, 64))

@@ -30,6 +30,25 @@ def test_passages_of_shared_ids(spark, tmp_path):
     assert sorted(got, key=str) == sorted([(i, t, len(t)) for i, t in want], key=str)
 
 
+def test_stages_on_odd_input(spark, tmp_path):
+    """No labels: nothing is rejected. Null and empty texts, null and repeated ids and an empty table pass through every stage."""
+    long = " ".join(f"w{i}" for i in range(30_000))
+    rows = [(None, None, "en", "s", None), (1, "", "en", "s", 0), (1, "one", "en", None, 3), (2, long, None, "s", len(long)), (3, "two words", "en", "s", 9)]
+    spark.createDataFrame([], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    assert P.quality_stage(spark, spark.createDataFrame(rows, SCHEMA), str(tmp_path)).count() == 5
+    docs = spark.createDataFrame(rows, SCHEMA)
+    for n, (_, stage) in enumerate(P.STAGES):
+        empty = stage(spark, docs.limit(0), str(tmp_path))
+        got = stage(spark, docs, str(tmp_path))
+        assert empty.count() == 0 and (n == 4 or got.columns == docs.columns)
+        if n == 4:
+            assert {x.doc_id for x in got.collect()} >= {1, 2, 3}
+        elif n:  # null and empty texts are equal: the row with an id stays
+            assert sorted((x.doc_id, x.text) for x in got.collect()) == sorted([(1, ""), (1, "one"), (2, long), (3, "two words")])
+            got.write.parquet(f"{tmp_path}/odd{n}")
+            docs = spark.read.parquet(f"{tmp_path}/odd{n}")
+
+
 def test_pipeline(spark, tmp_path):
     r = random.Random(0)
     words = ["".join(r.choice("abcdefgh") for _ in range(r.randint(2, 8))) for _ in range(2000)]

@@ -14,9 +14,9 @@ rounding error is added to the bound. Only the pairs that remain are computed fr
 * A band value that more than `block` points share is split into blocks, and blocks meet block by block in tasks of their own.
 
 Defined cases: null labels, null, empty or zero vectors and vectors with null or non-finite components link with nothing. Vectors
-of different lengths never link. Rows that share an id count as linked. Null ids: each distinct vector is a point of its own, after all ids; a component
-without any id has a null component_id, and the rows of one of its vectors are kept. An empty table gives an empty result. Other columns
-are not read.
+of different lengths never link. Very large and very small components are scaled by a power of two first. Each row is a vector of its own, also when
+ids are null or repeat: component_id is the least id that links reach; a component without any id has a null component_id, and one of its rows is kept. An
+empty table gives an empty result. Other columns are not read.
 """
 
 from __future__ import annotations
@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from wavegrid.llm.common import connected_components, durable, lookup_by_key, partitions
+from wavegrid.llm.common import connected_components, durable, lookup_by_key, partitions, row_keys
 
 CODED = "point long, k long, code binary, align float, step float, turned binary"
 
@@ -150,18 +150,24 @@ def usable(df: DataFrame, label_col: str, vector_col: str):
     return F.coalesce(F.col(label_col).isNotNull() & (F.size(v) > 0) & fine & F.exists(v, lambda x: x != 0), F.lit(False))
 
 
+def scaled(vector_col: str):
+    """The vector times a power of two, where its squares would leave the range of doubles."""
+    v = F.col(vector_col)
+    most = F.array_max(F.transform(v, lambda x: F.abs(x)))
+    by = F.pow(F.lit(2.0), F.floor(F.log2(most)))
+    return F.when((most > 1e100) | (most < 1e-100), F.transform(v, lambda x: x / by)).otherwise(v)
+
+
 def embedding_links(df: DataFrame, threshold: float = 0.93, miss: float = 1e-4, z: float = 5.0, block: int = 4096, id_col: str = "vec_id", label_col: str = "label", vector_col: str = "embedding") -> DataFrame:
     """One row per vector: id_col, n_links, component_id, kept."""
     spark = df.sparkSession
-    rows = df.select(F.col(id_col).cast("long").alias("id"), F.col(label_col).cast("string").alias("label"), F.col(vector_col).cast("array<double>").alias("v"))
-    rows = rows.withColumn("key", F.when(usable(rows, "label", "v"), F.sha2(F.concat_ws("|", "label", F.col("v").cast("string")), 256)))
+    df, key = row_keys(df.select(id_col, label_col, vector_col), id_col, vector_col)
+    rows = df.select(F.col(key).alias("id"), F.col(label_col).cast("string").alias("label"), F.col(vector_col).cast("array<double>").alias("v"))
+    rows = rows.withColumn("fine", usable(rows, "label", "v")).withColumn("v", F.when(F.col("fine"), scaled("v")).otherwise(F.col("v")))
+    rows = rows.withColumn("key", F.when(F.col("fine"), F.sha2(F.concat_ws("|", "label", F.col("v").cast("string")), 256)))
     good = rows.where("key IS NOT NULL")
     points = durable(good.groupBy("key").agg(F.min("id").alias("point"), F.count(F.lit(1)).alias("copies"), F.first("label").alias("label"), F.first("v").alias("v")), "vector-points")
-    found = points.agg(F.count(F.lit(1)).alias("all"), F.count("point").alias("named"), F.coalesce(F.max("point"), F.lit(0)).alias("top")).first()
-    top = F.lit(found["top"]).cast("long")
-    if found["named"] < found["all"]:  # vectors without an id come after all others
-        points = durable(points.withColumn("point", F.coalesce("point", top + 1 + F.monotonically_increasing_id())), "named-points")
-    bits, bands = bands_for(found["all"], threshold, miss)
+    bits, bands = bands_for(points.count(), threshold, miss)
     coded = durable(points.select("point", "label", "v").mapInArrow(_banded(bits, bands), CODED), "vector-codes")
     crowd = coded.groupBy("k").agg(F.count(F.lit(1)).alias("g")).where(F.col("g") > 1)
     crowd = durable(crowd, "vector-bands")
@@ -180,10 +186,13 @@ def embedding_links(df: DataFrame, threshold: float = 0.93, miss: float = 1e-4,
     degree = ends.groupBy("point").agg(F.sum("n").alias("far_links"))
     component = connected_components(links.select(F.col("x").alias("a"), F.col("y").alias("b")), "vector-components").withColumnRenamed("id", "point")
     facts = points.select("key", "point", "copies").join(degree, "point", "left").join(component, "point", "left")
-    facts = durable(facts.select("key", "copies", (F.col("copies") - 1 + F.coalesce("far_links", F.lit(0))).alias("n_links"), F.coalesce("component", "point").alias("component_id"), (F.coalesce("component", "point") == F.col("point")).alias("first")), "vector-facts")
-    found = lookup_by_key(rows.select("id", "key").where("key IS NOT NULL"), facts, "key", "copies")
-    own = F.col("component_id") <= top
-    found = found.select("id", "n_links", F.when(own, F.col("component_id")).alias("component_id"), F.when(own, F.col("id").eqNullSafe(F.col("component_id"))).otherwise(F.col("first")).alias("kept"))
-    alone = rows.where("key IS NULL").select("id", F.lit(0).cast("long").alias("n_links"), F.col("id").alias("component_id"), F.lit(True).alias("kept"))
-    out = found.unionByName(alone)
-    return out.select(F.col("id").alias(id_col), "n_links", "component_id", "kept")
+    facts = durable(facts.select("key", "copies", (F.col("copies") - 1 + F.coalesce("far_links", F.lit(0))).alias("n_links"), F.coalesce("component", "point").alias("component_id")), "vector-facts")
+    found = lookup_by_key(rows.select("id", "key").where("key IS NOT NULL"), facts, "key", "copies").select("id", "n_links", "component_id")
+    alone = rows.where("key IS NULL").select("id", F.lit(0).cast("long").alias("n_links"), F.col("id").alias("component_id"))
+    out = found.unionByName(alone).withColumn("kept", F.col("id") == F.col("component_id"))
+    if key == id_col:
+        return out.select(F.col("id").alias(id_col), "n_links", "component_id", "kept")
+    out = durable(out.join(df.select(F.col(key).alias("id"), F.col(id_col).cast("long").alias("own")), "id"), "numbered-vectors")
+    least = durable(out.groupBy("component_id").agg(F.min("own").alias("least"), F.count(F.lit(1)).alias("g")), "component-ids")
+    kept = F.when(F.col("least").isNull(), F.col("kept")).otherwise(F.col("own").eqNullSafe(F.col("least")))
+    return lookup_by_key(out, least, "component_id", "g").select(F.col("own").alias(id_col), "n_links", F.col("least").alias("component_id"), kept.alias("kept"))

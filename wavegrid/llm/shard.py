@@ -25,6 +25,7 @@ from pyspark.sql import functions as F
 from wavegrid.llm.common import durable
 
 ADDED = ("size", "law", "shard", "slot", "grown_shard")
+CELL_BYTES = 1 << 27
 LOW, HIGH = -(2**63), 2**63 - 1
 
 
@@ -61,12 +62,14 @@ def _cell(hash_: str, id_: str, splitters: list[tuple[int, int]]) -> Column:
     return F.expr(tree(0, len(splitters)))
 
 
-def find_cells(keys: DataFrame, shards: int, cells_per_shard: int, probes: int, tolerance: float, max_rounds: int = 80) -> Cells | None:
-    """keys has h, i (longs) and size. None for no rows."""
+def find_cells(keys: DataFrame, shards: int, cells_per_shard: int | None, probes: int, tolerance: float, max_rounds: int = 80) -> Cells | None:
+    """keys has h, i (longs) and size. None for no rows. Cells of about CELL_BYTES, from 8 to 256 a shard, unless their number is given."""
     span = keys.agg(F.sum("size").alias("b"), F.count(F.lit(1)).alias("n"), F.min(F.struct("h", "i")).alias("lo"), F.max(F.struct("h", "i")).alias("hi")).first()
     if not span.n:
         return None
-    total, cells = span.b, shards * cells_per_shard
+    total = span.b
+    cells_per_shard = cells_per_shard or min(256, max(8, -(-total // (shards * CELL_BYTES))))
+    cells = shards * cells_per_shard
     targets = [total * j // cells for j in range(1, cells)]
     # per target: [greatest key known to be at or below it, bytes below that key], [least key known above, bytes below]
     known = {_flat(span.lo): 0, _flat(span.hi) + 1: total}
@@ -85,8 +88,10 @@ def find_cells(keys: DataFrame, shards: int, cells_per_shard: int, probes: int,
             lo, hi = order[at], order[at + 1]
             near = lo if want - known[lo] <= known[hi] - want else hi
             fits = slack if (j + 1) % cells_per_shard == 0 else loose
-            if abs(known[near] - want) <= fits or hi - lo <= 1 or rounds >= max_rounds:
+            if abs(known[near] - want) <= fits or hi - lo <= 1:
                 chosen[j] = near
+            elif rounds >= max_rounds:  # gaps shrink at least fourfold a round and keys have 128 bits
+                raise RuntimeError(f"no splitter within {fits} bytes of {want} after {rounds} rounds")
             else:
                 gaps.setdefault((lo, hi), []).append(want)
         if not gaps:
@@ -116,7 +121,7 @@ def find_cells(keys: DataFrame, shards: int, cells_per_shard: int, probes: int,
     return Cells([_pair(x) for x in picks], shard, start, [0, *(known[x] for x in picks)], rounds)
 
 
-def shard_by_bytes(docs: DataFrame, shards: int = 8, id_col: str = "doc_id", text_col: str = "text", cells_per_shard: int = 8, probes: int = 96, tolerance: float = 0.0005) -> DataFrame:
+def shard_by_bytes(docs: DataFrame, shards: int = 8, id_col: str = "doc_id", text_col: str = "text", cells_per_shard: int | None = None, probes: int = 96, tolerance: float = 0.0005) -> DataFrame:
     """docs with size, law, shard, slot and grown_shard (null under this law)."""
     docs = docs.drop(*[c for c in docs.columns if c.lower() in ADDED])
     text = F.col(text_col)
