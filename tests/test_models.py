@@ -38,3 +38,30 @@ def test_simulated_bands(ni, nk, p, sk, si, makespan, idle):
 def test_interleaving_saves_half_the_latency():
     assert C.simulate_strips(8, 24, True) == 31
     assert C.simulate_strips(8, 24, False) == 8 + 46
+
+
+def test_tiles_of_both_kinds_hold_every_cell_and_their_waves_advance(spark):
+    from pyspark.sql import functions as F
+
+    for branch, tile in (("plane", (1, 4, 5)), ("block", (2, 4, 5))):
+        nodes = C.tile_nodes(spark, 11, 9, 5, tile, branch)
+        assert nodes.agg(F.sum("cells")).first()[0] == 11 * 9 * 5
+        assert C.tile_edges(nodes, branch).agg(F.min(F.expr("w - w0"))).first()[0] >= 1
+
+
+def test_band_workers_are_the_simulated_ones():
+    for ni, nk, p, sk, si in ((64, 8, 4, 2, 2), (24, 16, 8, 1, 4)):
+        workers = C.simulate_workers(ni, nk, p, sk, si)
+        assert sum(w[2] for w in workers) == C.simulate_bands(ni, nk, p, sk, si)[1]
+
+
+def test_block_model_against_its_schedule(spark):
+    """The number of tiles of the model (latency and share) is near the simulated makespan where nobody waits."""
+    from pyspark.sql import functions as F
+
+    from wavegrid.functions import cost
+
+    for ni, nj, nk, tile, array in ((48, 48, 8, (2, 6, 6), (4, 1)), (48, 48, 8, (2, 6, 6), (2, 2))):
+        row = spark.createDataFrame([(ni, nj, nk, *tile, *array)], "ni long, nj long, nk long, sk long, si long, sj long, pk long, pi long")
+        tiles = row.select(F.expr(f"{cost.block_tiles()} + {cost.block_wait()}")).first()[0]
+        assert 0.7 < tiles / C.simulate_array(ni, nj, nk, tile, "block", "ik", array)[0] < 1.3

@@ -42,3 +42,22 @@ def test_snapshot_forms(spark):
     want = sweep_plain(NINE_SNAPSHOT, GRID, 2)
     assert (values(S.snapshot_window(rows(spark), NINE_SNAPSHOT, 2, NJ)) == want).all()
     assert (values(S.cells_to_rows(S.snapshot_join(S.rows_to_cells(rows(spark)), NINE_SNAPSHOT, 2, NI, NJ))) == want).all()
+
+
+def test_a_waves_shuffle_does_not_grow_with_the_grid(spark):
+    from wavegrid.measures.experiments import stage_counts
+    from wavegrid.sources.grids import synthetic_rows
+
+    each = []
+    for ni in (32, 128):
+        waves = 2 + ni // 8 - 1
+        found = stage_counts(spark, lambda ni=ni: W.run_bands(synthetic_rows(spark, ni, 64), NINE_INPLACE, 4, 2, 8, ni, cut=2))
+        each.append((found["shuffle_bytes"] - ni * 64 * 8) / waves)  # the rows themselves are gathered to slabs once
+    assert each[1] < 1.5 * each[0]
+
+
+def test_iterating_a_wave_plan(spark):
+    _, steps, change = S.iterate_until(rows(spark), lambda r: W.run_strips(r, NINE_INPLACE, 1, 2, NI), 0.05, 6)
+    grids = [sweep_plain(NINE_INPLACE, GRID, k) for k in range(steps + 1)]
+    changes = [float(np.abs(b - a).max()) for a, b in zip(grids, grids[1:])]
+    assert change == changes[-1] and all(x > 0.05 for x in changes[:-1]) and (changes[-1] <= 0.05 or steps == 6)
