@@ -13,5 +13,5 @@ def test_asof_fill_takes_every_user(spark):
             v = have.get((j, i), v)
             if v is not None:
                 want[j, i] = v
-    got = E.queries()["op_asof_fill_users"](spark, E.SMALL).collect()
+    got = E.queries()["op_asof_fill"](spark, E.SMALL).collect()
     assert len(got) == len(want) and {(r.j, r.i): r.v for r in got} == want

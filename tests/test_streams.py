@@ -3,7 +3,6 @@ from pyspark.sql import functions as F
 
 from wavegrid.functions.stencil import NINE_INPLACE, sweep_plain
 from wavegrid.operators import sweeps as S
-from wavegrid.shared import shared_dir
 from wavegrid.streaming import streams as R
 
 GRID = np.random.default_rng(2).random((12, 6))
@@ -22,8 +21,9 @@ def test_a_band_goes_on_after_a_restart(spark, tmp_path):
 def test_late_rows_are_counted_and_left_out(spark, tmp_path):
     spark.conf.set("spark.sql.session.timeZone", "UTC")
     rows = spark.createDataFrame([("a", i, i * 3600, [float(i)]) for i in range(9)], "grid_id string, i long, s long, vals array<double>").withColumn("ts", F.timestamp_seconds("s")).drop("s")
-    for part in ("i in (2, 0, 1)", "i in (7, 5)", "i in (3, 6)", "i = 8"):  # 3 comes after the watermark has passed it
+    for part in ("i in (2, 1)", "i in (7, 5)", "i in (3, 6)", "i = 4", "i = 8"):  # 4 comes after 5 and 6 have left
         rows.where(part).coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
     stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
-    got = R.run_to_end(R.reordered(stream, "30 minutes")).collect()
-    assert sorted(r.i for r in got) == [0, 1, 2, 5, 6, 7] and max(r.late for r in got) == 1
+    report = {}
+    got = R.run_to_end(R.reordered(stream, "30 minutes"), report=report).collect()
+    assert sorted(r.i for r in got) == [1, 2, 3, 5, 6, 7] and report["late"] + max(r.late for r in got) == 1

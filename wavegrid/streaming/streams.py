@@ -20,8 +20,11 @@ def events_stream(spark: SparkSession, path: str, schema) -> DataFrame:
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", 4).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def run_to_end(stream: DataFrame, mode: str = "append", base: str | None = None) -> DataFrame:
-    """Everything the stream gives, written batch by batch to the shared folder and read again; with the `base` of an earlier run it goes on from there."""
+def run_to_end(stream: DataFrame, mode: str = "append", base: str | None = None, report: dict | None = None) -> DataFrame:
+    """Everything the stream gives, written batch by batch to the shared folder and read again; with the `base` of an earlier run it goes on from there.
+
+    report gets `late`: rows that state operators dropped as they came behind the watermark.
+    """
     spark = stream.sparkSession
     base = base or f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
     if mode == "append":
@@ -32,6 +35,8 @@ def run_to_end(stream: DataFrame, mode: str = "append", base: str | None = None)
 
         query = stream.writeStream.outputMode(mode).foreachBatch(put).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
     query.awaitTermination()
+    if report is not None:
+        report["late"] = sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
     return spark.read.schema(stream.schema).parquet(f"{base}/out")
 
 
@@ -59,33 +64,35 @@ def enriched(events: DataFrame, dimension: DataFrame, on: list[str]) -> DataFram
     return events.join(dimension, on, "left")
 
 
-def reordered(rows: DataFrame, delay: str = "1 hour", keys: str = "grid_id string, i long, ts timestamp, vals array<double>") -> DataFrame:
-    """Rows (grid_id, i, ts, vals) held until the watermark passes them, then given on in order of ts and i; `late`: rows that came after their turn, counted so far.
+def reordered(rows: DataFrame, delay: str = "1 hour") -> DataFrame:
+    """Rows (grid_id, i, ts, vals) held until the watermark passes them, then given on in order of ts and i; a row that comes after its turn is dropped.
 
-    State: the rows that wait, as lists of values, and the number of late ones. A timer at the watermark wakes each grid.
+    State: the rows that wait, as lists of values, the time of the last one given on and the number of late ones, which `late` has so far. A timer at the
+    first row that waits wakes each grid. Rows that Spark itself drops behind the watermark are counted by the stream's progress (`run_to_end`).
     """
 
     def run(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        waiting, late = ([tuple(r) for r in state.get[0]], state.get[1]) if state.exists else ([], 0)
+        waiting, passed, late = ([tuple(r) for r in state.get[0]], state.get[1], state.get[2]) if state.exists else ([], -(2**62), 0)
         mark = state.getCurrentWatermarkMs()
         if not state.hasTimedOut:
             for f in frames:
                 for i, ts, vals in zip(f["i"], f["ts"], f["vals"], strict=True):
                     ms = int(pd.Timestamp(ts).value // 1_000_000)
-                    if ms < mark:
+                    if ms < passed:
                         late += 1
                     else:
                         waiting.append((ms, int(i), [float(x) for x in vals]))
         waiting.sort(key=lambda r: r[:2])
         out = [r for r in waiting if r[0] < mark]
         waiting = waiting[len(out) :]
-        state.update((waiting, late))
+        state.update((waiting, out[-1][0] if out else passed, late))
         if waiting:
             state.setTimeoutTimestamp(max(waiting[0][0] + 1, mark + 1))
         yield pd.DataFrame({"grid_id": [key[0]] * len(out), "i": [r[1] for r in out], "vals": [r[2] for r in out], "late": [late] * len(out)})
 
     timed = rows.withWatermark("ts", delay).select("grid_id", "i", "ts", "vals")
-    return timed.groupBy("grid_id").applyInPandasWithState(run, "grid_id string, i long, vals array<double>, late long", "waiting array<struct<ms: long, i: long, vals: array<double>>>, late long", "append", GroupStateTimeout.EventTimeTimeout)
+    state = "waiting array<struct<ms: long, i: long, vals: array<double>>>, passed long, late long"
+    return timed.groupBy("grid_id").applyInPandasWithState(run, "grid_id string, i long, vals array<double>, late long", state, "append", GroupStateTimeout.EventTimeTimeout)
 
 
 def stream_bands(rows: DataFrame, spec: StencilSpec, steps: int, ni: int) -> DataFrame:
