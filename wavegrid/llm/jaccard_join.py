@@ -262,16 +262,25 @@ def _stars(rows: DataFrame, key: str) -> DataFrame:
     return lookup_by_key(rows, hubs, key, "g").where("hub < id").select(F.col("hub").alias("a"), F.col("id").alias("b"))
 
 
-def _enough(rows: DataFrame) -> DataFrame:
-    """rows (k, id, least, g) of keys with at most FEW points: pairs (a, b) that can share as many shingles as they must, the others of both counted as shared."""
+def _could_link(rows: DataFrame) -> DataFrame:
+    """rows (k, id, least, g): links (a, b) that join all points which share enough to be linked.
+
+    Of keys that at most FEW points show, pairs are counted. A pair shares these keys and at most as many others as the one of both with fewer of them shows;
+    a point has links by the other keys only if it shows enough of them for its best pair.
+    """
     few = rows.where(F.col("g") <= FEW).groupBy("k").agg(F.array_sort(F.collect_list(F.struct("id", "least"))).alias("p"))
     few = few.groupBy("p").agg(F.count(F.lit(1)).alias("w"))  # near copies show many shingles to the same points
     pairs = few.select("w", F.explode(F.expr(f"flatten(transform(p, (x, i) -> transform(slice(p, i + 2, {FEW}), y -> struct(x.id as a, y.id as b, greatest(x.least, y.least) as need))))")).alias("e"))
     pairs = durable(pairs.groupBy("e.a", "e.b").agg(F.sum("w").alias("s"), F.max("e.need").alias("need")), "sharing-pairs")
-    rest = rows.where(F.col("g") > FEW).groupBy("id").agg(F.count(F.lit(1)).alias("more"))
+    rest = rows.where(F.col("g") > FEW)
+    more = rest.groupBy("id").agg(F.count(F.lit(1)).alias("more"))
+    most = pairs.select(F.col("a").alias("id"), "s").unionByName(pairs.select(F.col("b").alias("id"), "s")).groupBy("id").agg(F.max("s").alias("s"))
+    able = durable(more.join(most, "id", "left").select("id", "more", F.coalesce("s", F.lit(0)).alias("s")), "crowd-points")
+    rest = rest.join(able.select("id", (F.col("more") + F.col("s")).alias("best")), "id").where("best >= least").select("k", "id")
     for end in "ab":
-        pairs = pairs.join(rest.select(F.col("id").alias(end), F.col("more").alias(f"more_{end}")), end, "left")
-    return pairs.where("s + coalesce(least(more_a, more_b) * int(more_a is not null and more_b is not null), 0) >= need").select("a", "b")
+        pairs = pairs.join(able.select(F.col("id").alias(end), F.col("more").alias(f"more_{end}")), end, "left")
+    pairs = pairs.where("s + if(more_a is null or more_b is null, 0, least(more_a, more_b)) >= need").select("a", "b")
+    return pairs.unionByName(_stars(rest, "k"))
 
 
 def _sharing(points: DataFrame) -> DataFrame:
@@ -287,8 +296,7 @@ def _sharing(points: DataFrame) -> DataFrame:
     again = rows.groupBy("k").agg(F.count(F.lit(1)).alias("g")).where("g > 1")
     rows = lookup_by_key(rows, durable(again, "shared-regions"), "k", "g").where("g IS NOT NULL")
     rows = durable(rows.withColumn("m", enough).where("m >= least").select("k", "id", "least", "g"), "shared-shingles")
-    edges = _enough(rows).unionByName(_stars(rows.where(F.col("g") > FEW).select("k", "id"), "k"))
-    return connected_components(edges, "sharing").withColumnRenamed("component", "grp")
+    return connected_components(_could_link(rows), "sharing").withColumnRenamed("component", "grp")
 
 
 def _sized(rows: DataFrame, leaf: int) -> DataFrame:
