@@ -17,7 +17,7 @@ from wavegrid.llm.embedding_dedup import embedding_links, encode, may_reach, rot
 from wavegrid.llm.exact_dedup import exact_dedup
 from wavegrid.llm.html_text import extract_text, render
 from wavegrid.llm.jaccard_join import jaccard_components
-from wavegrid.llm.packing import pack_documents, pack_examples
+from wavegrid.llm.packing import conversation_demands, pack_documents, pack_examples
 from wavegrid.llm.pieces import MARK, decode_pieces, encode_nbest, pieces_of
 from wavegrid.llm.quality import fit, fit_quality, measures, score_quality
 from wavegrid.llm.shard import shard_by_bytes
@@ -458,4 +458,17 @@ def test_pages(spark):
 
 
 def test_registered():
-    assert sorted(int(re.match(r"op(\d+)_", n)[1]) for n in Q.queries()) == list(range(1, 11))
+    assert sorted(int(re.match(r"op(\d+)_", n)[1]) for n in {k: v for k, v in Q.queries().items() if k != "conversation_packing"}) == list(range(1, 11))
+
+
+def test_conversations_under_three_limits(spark):
+    turns = [(c, t, role, "word " * (40 * (c % 5 + 1))) for c in range(30) for t, role in enumerate(("user", "assistant"))] + [(30, 0, None, None), (None, 0, "user", "x")]
+    need = conversation_demands(spark.createDataFrame(turns, "conv_id long, turn int, role string, text string"), public_path("byte_bpe_50k.json"))
+    got = pack_examples(need, 512, 3, 256).collect()
+    assert {r.id for r in got} == set(range(31))
+    by = {r.id: r for r in got}
+    assert (by[30].tokens, by[30].loss_tokens) == (1, 0) and all(by[c].tokens == 2 * by[c].loss_tokens for c in range(30))
+    bins = defaultdict(list)
+    for r in got:
+        bins[r.sequence_id].append(r)
+    assert all(sum(x.tokens for x in b) <= 512 and len(b) <= 3 and sum(x.loss_tokens for x in b) <= 256 for b in bins.values())
