@@ -73,7 +73,7 @@ def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def conversation_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Whole conversations under limits on tokens, conversations and tokens of the assistant."""
-    return pack_examples(conversation_demands(table(spark, sf_dir, "conversations"), public_path("byte_bpe_50k.json")), max_tokens=1024, max_segments=16, max_loss=512)
+    return pack_examples(conversation_demands(table(spark, sf_dir, "conversations"), public_path("byte_bpe_50k.json")), max_tokens=4096, max_segments=16, max_loss=2048)
 
 
 def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
