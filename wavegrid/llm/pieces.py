@@ -42,7 +42,7 @@ class _Known(dict):
     Two generations bound the memory: units not met during a whole generation are forgotten.
     """
 
-    def __init__(self, pieces: Pieces, most: int = 150_000):
+    def __init__(self, pieces: Pieces, most: int = 400_000):
         super().__init__()
         self.pieces, self.most, self.before = pieces, most, {}
 
@@ -98,14 +98,14 @@ class Pieces:
         self.known = _Known(self)
 
     def lattice(self, unit: str) -> tuple[list[float], list[list]]:
-        """Least cost (negated score) to reach each node, and the edges into each: (from, ids, cost)."""
+        """Least cost (negated score) to reach each node, and the edges into each: (least cost by it, from, ids, cost)."""
         n = len(unit)
         least, into = [0.0] + [math.inf] * n, [[] for _ in range(n + 1)]
         if not self.single.issuperset(unit):
             return self._with_bytes(unit, least, into)
         for end, (size, ids, cost) in self.find.iter(unit):
             total = least[end + 1 - size] + cost
-            into[end + 1].append((end + 1 - size, ids, cost))
+            into[end + 1].append((total, end + 1 - size, ids, cost))
             if total < least[end + 1]:
                 least[end + 1] = total
         return least, into
@@ -118,7 +118,8 @@ class Pieces:
             if c not in self.single:
                 raw = c.encode()
                 into[i + 1].append((i, tuple(self.byte_id[b] for b in raw), self.byte_cost * len(raw)))
-            least[i + 1] = min(least[e[0]] + e[2] for e in into[i + 1])
+            into[i + 1] = [(least[start] + cost, start, ids, cost) for start, ids, cost in into[i + 1]]
+            least[i + 1] = min(into[i + 1])[0]
         return least, into
 
     def unit_nbest(self, unit: str, n: int) -> list[tuple[float, tuple[int, ...]]]:
@@ -129,19 +130,18 @@ class Pieces:
             _, _, at, done, link = heapq.heappop(queue)
             one = n - len(out) == 2  # then only the cheapest of those that wait can still be wanted
             while at:  # on to the start along the cheapest edge; the others wait
-                best, then = math.inf, None
-                for edge in into[at]:
-                    total = least[edge[0]] + edge[2]
-                    if total < best:
-                        total, best, edge, then = best, total, then, edge
-                    if edge is not None:
-                        order += 1
-                        total += done
-                        if not one or not queue:
-                            heapq.heappush(queue, (total, order, edge[0], done + edge[2], (edge[1], link)))
-                        elif total < queue[0][0]:
-                            queue = [(total, order, edge[0], done + edge[2], (edge[1], link))]
-                at, done, link = then[0], done + then[2], (then[1], link)
+                edges = into[at]
+                if len(edges) > 1:
+                    edges.sort()
+                    if not one:
+                        for total, start, ids, cost in edges[1:]:
+                            order += 1
+                            heapq.heappush(queue, (total + done, order, start, done + cost, (ids, link)))
+                    elif not queue or edges[1][0] + done < queue[0][0]:
+                        total, start, ids, cost = edges[1]
+                        queue = [(total + done, 0, start, done + cost, (ids, link))]
+                _, at, ids, cost = edges[0]
+                done, link = done + cost, (ids, link)
             ids = []
             while link is not None:
                 ids += link[0]
