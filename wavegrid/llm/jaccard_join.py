@@ -35,7 +35,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from wavegrid.llm.common import WordHasher, connected_components, durable, lookup_by_key, mix, partitions, rolling, row_keys
+from wavegrid.llm.common import WordHasher, connected_components, discard, durable, durable_at, lookup_by_key, mix, partitions, rolling, row_keys
 
 ODD = 0x9E3779B97F4A7C15
 BINS = 18  # bits of a word's hash by which words are counted: at most 2**18 counts, whatever the data
@@ -356,7 +356,7 @@ def jaccard_links(rows: DataFrame, groups: DataFrame, size: int, keep_per_100: i
     groups = durable(groups, "point-groups")
     bitmap = spark.sparkContext.broadcast(id_filter(groups, groups.count()))
     sets = rows.mapInArrow(_sets(size, bitmap), "id long, shingles array<long>")
-    now = durable(sets.join(groups, "id"), "point-sets")
+    now, whole = durable_at(sets.join(groups, "id"), "point-sets")
     links, turn = None, 0
     while True:
         sized = _sized(now, leaf)
@@ -366,9 +366,14 @@ def jaccard_links(rows: DataFrame, groups: DataFrame, size: int, keep_per_100: i
             done = done | (F.col("g") > 0.5 * F.col("was"))
         found = durable(_compare(now.where(done), keep_per_100), "compared-links")
         links = found if links is None else links.unionByName(found)
-        if sized.where("blocks > 1").isEmpty():
+        small = sized.where("blocks > 1").isEmpty()
+        rest = None if small else durable(now.where(~done), "large-groups")
+        if whole:
+            discard(spark, whole)  # links and large groups are tables of their own now
+            whole = None
+        if small:
             return links
-        now = durable(now.where(~done), "large-groups")
+        now = rest
         if now.isEmpty():
             return links
         if not turn:
