@@ -5,12 +5,13 @@ import random
 import re
 import time
 import zlib
-from collections import defaultdict
+from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
 from tokenizers import Tokenizer
 
+from wavegrid.llm import jaccard_join
 from wavegrid.llm import queries as Q
 from wavegrid.llm.common import connected_components
 from wavegrid.llm.embedding_dedup import embedding_links, encode, may_reach, rotation
@@ -211,6 +212,44 @@ def test_jaccard_regions_of_pivots(spark, size, keep, leaf, pivots):
     assert got == {rows[i][0]: (len(sets[i]), rows[want[i]][0]) for i in range(len(rows))}
 
 
+def shown(shows, least):
+    """(k, id, least, g) of points that show these keys."""
+    crowd = Counter(k for keys in shows for k in keys)
+    return [(k, i, least[i], crowd[k]) for i, keys in enumerate(shows) for k in sorted(keys) if crowd[k] > 1]
+
+
+def test_jaccard_groups_of_pairs_that_share_a_frequent_shingle(spark):
+    """Pairs that share much, and with all others one frequent shingle only, are groups of their own, however many they are."""
+    for many in (100, 500):
+        shows = [{0, *range(3 * (i // 2) + 1, 3 * (i // 2) + 4)} for i in range(many)]
+        links = jaccard_join._could_link(spark.createDataFrame(shown(shows, [4] * many), "k long, id long, least int, g long"))
+        assert sorted(map(tuple, links.collect())) == [(i, i + 1) for i in range(0, many, 2)]
+
+
+@pytest.mark.parametrize("seed", [2, 4])
+def test_jaccard_groups_lose_no_pair(spark, monkeypatch, seed):
+    """Points that share as many keys as both need are in one group, by rare keys, frequent ones, or some of each."""
+    monkeypatch.setattr(jaccard_join, "FEW", 3)
+    r, shows = random.Random(seed), []
+    for i in range(120):
+        near = r.choice(shows) if i % 3 == 2 else {*r.sample(range(40), r.randint(0, 4)), *r.sample(range(40, 9000), r.randint(0, 7))}
+        shows.append({k for k in near if r.random() < 0.9 and (k >= 40 or i % 2)} | {r.randrange(40)})
+    least = [r.randint(3, 5) for _ in shows]
+    links = jaccard_join._could_link(spark.createDataFrame(shown(shows, least), "k long, id long, least int, g long"))
+    group = roots(range(len(shows)), map(tuple, links.collect()))
+    crowd = Counter(k for keys in shows for k in keys)
+    kinds = Counter()
+    for a in range(len(shows)):
+        for b in range(a):
+            both = shows[a] & shows[b]
+            if len(both) >= max(least[a], least[b]):
+                rare = sum(crowd[k] <= 3 for k in both)
+                kinds["rare" if rare == len(both) else "some" if rare else "frequent"] += 1
+                assert group[a] == group[b]
+    assert min(kinds[k] for k in ("rare", "some", "frequent")) > 0
+    assert len(set(group.values())) > 3
+
+
 def test_jaccard_of_null_and_repeated_ids(spark):
     """Each row is a document of its own; a component has the least id that any of its rows has."""
     r = random.Random(4)

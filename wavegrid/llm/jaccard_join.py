@@ -5,8 +5,9 @@ Distance is 1 - |A n B| / |A u B|, a metric. Two documents link when it is at mo
 * Copies first: documents with equal sets become one point.
 * What no ball of radius eps can reach leaves. All shingles have an order (rare words before frequent ones, by counts over all documents, then
   by hash). A point shows its first floor(eps n) + L shingles; linked points must show at least min(L) of the same ones. So points
-  that share fewer with all others together are done. The others are joined into groups (connected components): by shingles that more than FEW
-  points show, and in pairs where those that both show with few others could be enough. All links lie within groups.
+  that share fewer with all others together are done. The others are joined into groups (connected components): in pairs that both show a shingle
+  with few others and could share enough, and, where they share none of these, by shingles that more than FEW points show, if these alone
+  could be enough. All links lie within groups.
 * Large groups are divided by a metric-space join. First once by the same rule with exact counts within the group, where a point
   with more than floor(eps n) shingles of its own is done. Then by pivots: points of the group, with exact distances to all of its points.
   Each point belongs to the region of its nearest pivot, or, if that is further than `reach`, to the outer region. By the
@@ -265,18 +266,18 @@ def _stars(rows: DataFrame, key: str) -> DataFrame:
 def _could_link(rows: DataFrame) -> DataFrame:
     """rows (k, id, least, g): links (a, b) that join all points which share enough to be linked.
 
-    Of keys that at most FEW points show, pairs are counted. A pair shares these keys and at most as many others as the one of both with fewer of them shows;
-    a point has links by the other keys only if it shows enough of them for its best pair.
+    Of keys that at most FEW points show, pairs are counted. A pair shares these keys and at most as many others as the one of both with fewer of them shows.
+    Linked points without such a key share enough of the other keys alone: at least `least` of each point's, one of which is in both points' first
+    more - least + 1 (rarest first). So points that show fewer are not joined by them, and the rest by these only.
     """
     few = rows.where(F.col("g") <= FEW).groupBy("k").agg(F.array_sort(F.collect_list(F.struct("id", "least"))).alias("p"))
     few = few.groupBy("p").agg(F.count(F.lit(1)).alias("w"))  # near copies show many shingles to the same points
     pairs = few.select("w", F.explode(F.expr(f"flatten(transform(p, (x, i) -> transform(slice(p, i + 2, {FEW}), y -> struct(x.id as a, y.id as b, greatest(x.least, y.least) as need))))")).alias("e"))
     pairs = durable(pairs.groupBy("e.a", "e.b").agg(F.sum("w").alias("s"), F.max("e.need").alias("need")), "sharing-pairs")
     rest = rows.where(F.col("g") > FEW)
-    more = rest.groupBy("id").agg(F.count(F.lit(1)).alias("more"))
-    most = pairs.select(F.col("a").alias("id"), "s").unionByName(pairs.select(F.col("b").alias("id"), "s")).groupBy("id").agg(F.max("s").alias("s"))
-    able = durable(more.join(most, "id", "left").select("id", "more", F.coalesce("s", F.lit(0)).alias("s")), "crowd-points")
-    rest = rest.join(able.select("id", (F.col("more") + F.col("s")).alias("best")), "id").where("best >= least").select("k", "id")
+    able = durable(rest.groupBy("id").agg(F.count(F.lit(1)).alias("more")), "crowd-points")
+    rest = rest.withColumns({"more": F.expr("count(1) over (partition by id)"), "r": F.expr("row_number() over (partition by id order by g, k)")})
+    rest = durable(rest.where("more >= least and r <= more - least + 1").select("k", "id"), "crowd-shingles")
     for end in "ab":
         pairs = pairs.join(able.select(F.col("id").alias(end), F.col("more").alias(f"more_{end}")), end, "left")
     pairs = pairs.where("s + if(more_a is null or more_b is null, 0, least(more_a, more_b)) >= need").select("a", "b")
