@@ -250,6 +250,42 @@ def test_jaccard_groups_lose_no_pair(spark, monkeypatch, seed):
     assert len(set(group.values())) > 3
 
 
+def joined_rows(spark, run):
+    """run() and how many rows its joins by a shingle made, as Spark counts them."""
+    store = spark._jsparkSession.sharedState().statusStore()
+    spark.range(1).collect()
+    last = store.executionsList().last().executionId()
+    found, rows = run(), 0
+    spark.range(1).collect()  # its end is told after all others
+    time.sleep(1)
+    for n in range(last + 1, store.executionsList().last().executionId()):
+        values, nodes = store.executionMetrics(n), store.planGraph(n).allNodes()
+        for node in (nodes.apply(i) for i in range(nodes.size())):
+            if re.search(r"Join \[k#", node.desc()):
+                own = (node.metrics().apply(i) for i in range(node.metrics().size()))
+                told = (values.get(m.accumulatorId()) for m in own if m.name() == "number of output rows")
+                rows += sum(int(x.get().replace(",", "")) for x in told if x.isDefined())
+    return found, rows
+
+
+def test_jaccard_joins_no_row_for_each_shingle_of_near_copies(spark):
+    """What many near copies share is looked up in their lists: rows of joins are for rare shingles and for the few that group points."""
+    r, made = random.Random(6), {}
+    for many in (200, 400):
+        base, rows = [f"w{i}" for i in range(150)], []
+        for i in range(many):
+            words = list(base)
+            for p in r.sample(range(150), 4):
+                words[p] = f"v{r.randrange(10**6)}"
+            rows.append((i, " ".join(words), "x", 1, "y"))
+        sets, links = shingle_links(rows, 5, 80)
+        got, made[many] = joined_rows(spark, lambda rows=rows: jaccard_components(spark.createDataFrame(rows, DOCS), 5, 80, 64, 3).collect())
+        want = roots(range(many), links)
+        assert {x.doc_id: (x.n_shingles, x.component_id) for x in got} == {i: (len(sets[i]), want[i]) for i in range(many)}
+    assert 0 < made[200] < 200 * 150
+    assert made[400] < 2.2 * made[200]
+
+
 def test_jaccard_of_null_and_repeated_ids(spark):
     """Each row is a document of its own; a component has the least id that any of its rows has."""
     r = random.Random(4)

@@ -42,6 +42,7 @@ ODD = 0x9E3779B97F4A7C15
 BINS = 18  # bits of a word's hash by which words are counted: at most 2**18 counts, whatever the data
 CROWD = 16  # shingles that more than 2**CROWD documents could share are dealt out by document too
 FEW = 64  # pairs of points are counted for shingles that at most so many points show
+FREQUENT = 1 << 14  # fewer shingles than so many are looked up in a table that all tasks have: those with more than this part of all occurrences
 LEAF_WORDS = 1 << 20  # elements of all sets of a block
 
 
@@ -263,6 +264,42 @@ def _stars(rows: DataFrame, key: str) -> DataFrame:
     return lookup_by_key(rows, hubs, key, "g").where("hub < id").select(F.col("hub").alias("a"), F.col("id").alias("b"))
 
 
+def _split(frequent):
+    """(id, keys) to the keys that the table `frequent` has, with their counts in the order of these, and the others."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keys, counts, order = frequent.value  # by key; order: the places by (count, key)
+        rank = np.argsort(order)
+        for batch in batches:
+            flat, lengths = batch.column(1).flatten().to_numpy(), batch.column(1).value_lengths().to_numpy()
+            row, at = np.repeat(np.arange(len(lengths)), lengths), np.searchsorted(keys, flat)
+            known = at < len(keys)
+            known[known] = keys[at[known]] == flat[known]
+            ends = [pa.array(np.concatenate([[0], np.cumsum(np.bincount(row[x], minlength=len(lengths)))]).astype(np.int32)) for x in (known, ~known)]
+            own = order[rank[at[known]][np.lexsort((rank[at[known]], row[known]))]]
+            often = pa.StructArray.from_arrays([pa.array(counts[own]), pa.array(keys[own])], ["g", "k"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(ends[0], often), pa.ListArray.from_arrays(ends[1], pa.array(flat[~known]))], ["id", "often", "rare"])
+
+    return run
+
+
+def _by_frequency(points: DataFrame, counts: DataFrame) -> DataFrame:
+    """points (id, keys): per id those of its keys that counts (k, g, the points that have it) has, as an array `common` of (g, k) in that order.
+
+    Near copies share most of their keys. Keys that many points have are looked up within the points' lists, in a table that goes to all tasks (fewer
+    than FREQUENT rows by arithmetic); only rarer ones become rows of a join.
+    """
+    spark = points.sparkSession
+    line = max((counts.agg(F.sum("g")).first()[0] or 0) // FREQUENT, FEW)
+    table = counts.where(F.col("g") > line).select("k", "g").toPandas().sort_values("k")
+    keys, g = (table[c].to_numpy(np.int64) for c in "kg")
+    parts = points.select("id", "keys").mapInArrow(_split(spark.sparkContext.broadcast((keys, g, np.lexsort((keys, g))))), "id long, often array<struct<g: long, k: long>>, rare array<long>")
+    parts = durable(parts, "split-shingles")
+    rare = parts.select("id", F.explode("rare").alias("k")).join(counts.where(F.col("g") <= line).select("k", "g"), "k")
+    rare = rare.groupBy("id").agg(F.array_sort(F.collect_list(F.struct("g", "k"))).alias("found"))
+    return parts.join(rare, "id", "left").select("id", F.when(F.col("found").isNull(), F.col("often")).otherwise(F.concat("found", "often")).alias("common"))
+
+
 def _could_link(rows: DataFrame) -> DataFrame:
     """rows (k, id, least, g): links (a, b) that join all points which share enough to be linked.
 
@@ -294,9 +331,10 @@ def _sharing(points: DataFrame) -> DataFrame:
     rows = rows.where("g > 1 OR spread IS NOT NULL").select("k", "id", "least")
     enough = F.expr("count(1) over (partition by id)")
     rows = durable(rows.withColumn("m", enough).where("m >= least").select("k", "id", "least"), "shown-shingles")
-    again = rows.groupBy("k").agg(F.count(F.lit(1)).alias("g")).where("g > 1")
-    rows = lookup_by_key(rows, durable(again, "shared-regions"), "k", "g").where("g IS NOT NULL")
-    rows = durable(rows.withColumn("m", enough).where("m >= least").select("k", "id", "least", "g"), "shared-shingles")
+    again = durable(rows.groupBy("k").agg(F.count(F.lit(1)).alias("g")).where("g > 1"), "shared-regions")
+    showing = durable(rows.groupBy("id").agg(F.first("least").alias("least"), F.collect_list("k").alias("keys")), "showing-points")
+    points = showing.select("id", "least").join(_by_frequency(showing, again), "id").where("size(common) >= least")
+    rows = durable(points.select("id", "least", F.explode("common").alias("e")).select("e.k", "id", "least", "e.g"), "shared-shingles")
     return connected_components(_could_link(rows), "sharing").withColumnRenamed("component", "grp")
 
 
@@ -316,14 +354,21 @@ def _compare(rows: DataFrame, keep_per_100: int) -> DataFrame:
     return rows.mapInArrow(_compared(keep_per_100), "a long, b long")
 
 
+def _counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """How many rows have each key, batch by batch; column 1 has each row's keys."""
+    for batch in batches:
+        keys, g = np.unique(batch.column(1).flatten().to_numpy(), return_counts=True)
+        yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(g)], ["k", "g"])
+
+
 def _by_local_counts(rows: DataFrame, keep_per_100: int) -> DataFrame:
     """rows (grp, id, shingles) in smaller groups: points that can share enough within their group, joined by their rarest common shingles there."""
-    each = rows.select("id", F.size("shingles").alias("n"), "grp", F.explode("shingles").alias("k")).select("id", "n", F.xxhash64("grp", "k").alias("k"))
-    count = durable(each.groupBy("k").agg(F.count(F.lit(1)).alias("g")).where("g > 1"), "local-counts")
-    each = lookup_by_key(each, count, "k", "g").where("g IS NOT NULL")
-    each = each.withColumns({"m": F.expr("count(1) over (partition by id)"), "r": F.expr("row_number() over (partition by id order by g, k)")})
-    spare = F.col("n") - F.ceil(F.col("n") * keep_per_100 / 100)  # elements that may be missing
-    shown = durable(each.where(F.col("m") >= F.col("n") - spare).where(F.col("r") <= spare + 1 - (F.col("n") - F.col("m"))).select("k", "id"), "local-shingles")
+    keyed = durable(rows.select("id", F.transform("shingles", lambda k: F.xxhash64("grp", k)).alias("keys")), "local-keys")
+    count = durable(keyed.mapInArrow(_counted, "k long, g long").groupBy("k").agg(F.sum("g").alias("g")).where("g > 1"), "local-counts")
+    each = rows.select("id", F.size("shingles").alias("n")).join(_by_frequency(keyed, count), "id").withColumn("m", F.size("common"))
+    spare = F.expr(f"cast(n - (cast(n as long) * {keep_per_100} + 99) div 100 as int)")  # elements that may be missing
+    show = each.withColumn("show", spare + 1 - (F.col("n") - F.col("m"))).where("show > 0 AND m > 0")
+    shown = durable(show.select("id", F.explode(F.expr("slice(common, 1, show)")["k"]).alias("k")), "local-shingles")
     return rows.drop("grp").join(connected_components(_stars(shown, "k"), "sharing").withColumnRenamed("component", "grp"), "id")
 
 
