@@ -283,6 +283,14 @@ def _split(frequent):
     return run
 
 
+def _with_counts(rows: DataFrame, counts: DataFrame, parts: int = 1000) -> DataFrame:
+    """rows (k, ...) whose k counts (k, g, the rows that have it) has, with g. As `lookup_by_key`, but each row meets one of the two tables only."""
+    line = max((counts.agg(F.sum("g")).first()[0] or 0) // parts, FEW)
+    hot = counts.where(F.col("g") > line)
+    often = F.col("k").isin([x.k for x in hot.select("k").collect()])
+    return rows.where(often).join(F.broadcast(hot), "k").unionByName(rows.where(~often).join(counts.where(F.col("g") <= line), "k"))
+
+
 def _by_frequency(points: DataFrame, counts: DataFrame) -> DataFrame:
     """points (id, keys): per id those of its keys that counts (k, g, the points that have it) has, as an array `common` of (g, k) in that order.
 
@@ -332,9 +340,8 @@ def _sharing(points: DataFrame) -> DataFrame:
     enough = F.expr("count(1) over (partition by id)")
     rows = durable(rows.withColumn("m", enough).where("m >= least").select("k", "id", "least"), "shown-shingles")
     again = durable(rows.groupBy("k").agg(F.count(F.lit(1)).alias("g")).where("g > 1"), "shared-regions")
-    showing = durable(rows.groupBy("id").agg(F.first("least").alias("least"), F.collect_list("k").alias("keys")), "showing-points")
-    points = showing.select("id", "least").join(_by_frequency(showing, again), "id").where("size(common) >= least")
-    rows = durable(points.select("id", "least", F.explode("common").alias("e")).select("e.k", "id", "least", "e.g"), "shared-shingles")
+    rows = _with_counts(rows, again)
+    rows = durable(rows.withColumn("m", enough).where("m >= least").select("k", "id", "least", "g"), "shared-shingles")
     return connected_components(_could_link(rows), "sharing").withColumnRenamed("component", "grp")
 
 
